@@ -43,7 +43,7 @@ def unescape(text: Column) -> Column:
 
 def escape_role(role: Column) -> Column:
     r"""As escape, with `\n` as `<n` and every `<`, backslashes, `n` guarded too."""
-    return F.replace(F.regexp_replace(role, r"<(\\*)([n|])", r"<\\\\$1$2"), F.lit("\n"), F.lit("<n"))
+    return F.replace(F.regexp_replace(role, r"<(\\*)([n|])", r"<\\$1$2"), F.lit("\n"), F.lit("<n"))
 
 
 def unescape_role(role: Column) -> Column:

@@ -2,11 +2,13 @@
 
 from __future__ import annotations
 
-from livemono.llm import chat, linededup, quality
+from livemono.llm import bpe, chat, linededup, quality, rans
 
 QUERIES = {
     "op4_repetition_coverage": quality.op4_repetition_coverage,
     "op5_schema_fingerprint": chat.op5_schema_fingerprint,
+    "op6_rans_token_files": rans.op6_rans_token_files,
+    "op8_backtracking_bpe": bpe.op8_backtracking_bpe,
     "op10_site_relative_lines": linededup.op10_site_relative_lines,
 }
 SQL = {"op5_schema_fingerprint": chat.SQL, "op10_site_relative_lines": linededup.SQL}

@@ -100,6 +100,8 @@ def span_hashes(data: np.ndarray, start: np.ndarray, end: np.ndarray, powers: Po
     """64-bit hash of each byte span (ascending, not empty)."""
     if not len(start):
         return np.zeros(0, U64)
+    if len(start) > 1 << 17:
+        return np.concatenate([span_hashes(data, start[i : i + (1 << 17)], end[i : i + (1 << 17)], powers) for i in range(0, len(start), 1 << 17)])
     size = end - start
     first = np.concatenate(([0], np.cumsum(size)[:-1]))
     within = np.arange(int(size.sum()), dtype=np.int64)
