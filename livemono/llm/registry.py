@@ -2,13 +2,14 @@
 
 from __future__ import annotations
 
-from livemono.llm import bpe, chat, linededup, quality, rans
+from livemono.llm import bpe, chat, linededup, packing, quality, rans
 
 QUERIES = {
     "op4_repetition_coverage": quality.op4_repetition_coverage,
     "op5_schema_fingerprint": chat.op5_schema_fingerprint,
     "op6_rans_token_files": rans.op6_rans_token_files,
     "op8_backtracking_bpe": bpe.op8_backtracking_bpe,
+    "op9_pattern_packing": packing.op9_pattern_packing,
     "op10_site_relative_lines": linededup.op10_site_relative_lines,
 }
 SQL = {"op5_schema_fingerprint": chat.SQL, "op10_site_relative_lines": linededup.SQL}
