@@ -2,9 +2,10 @@
 
 from __future__ import annotations
 
-from livemono.llm import bpe, chat, linededup, packing, quality, rans
+from livemono.llm import bpe, chat, linededup, neardup, packing, quality, rans
 
 QUERIES = {
+    "op1_lsh_forest": neardup.op1_lsh_forest,
     "op4_repetition_coverage": quality.op4_repetition_coverage,
     "op5_schema_fingerprint": chat.op5_schema_fingerprint,
     "op6_rans_token_files": rans.op6_rans_token_files,
