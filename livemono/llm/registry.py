@@ -2,10 +2,11 @@
 
 from __future__ import annotations
 
-from livemono.llm import bpe, chat, linededup, neardup, packing, quality, rans
+from livemono.llm import bpe, chat, linededup, neardup, packing, quality, rans, substrings
 
 QUERIES = {
     "op1_lsh_forest": neardup.op1_lsh_forest,
+    "op2_super_kmers": substrings.op2_super_kmers,
     "op4_repetition_coverage": quality.op4_repetition_coverage,
     "op5_schema_fingerprint": chat.op5_schema_fingerprint,
     "op6_rans_token_files": rans.op6_rans_token_files,
