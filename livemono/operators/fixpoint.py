@@ -46,7 +46,7 @@ class RunLog:
 def messages(frontier: DataFrame, edges: DataFrame, rules: list[MonotoneRule]) -> DataFrame:
     """frontier (v, values) over edges (src, dst, weight, seq) → target and one combined value per rule."""
     over = edges.select(F.col("src").alias("_src"), F.col("dst").alias("_dst"), F.col("weight").alias("_weight"), F.col("seq").alias("_seq"))
-    sent = frontier.join(over, F.col("v") == F.col("_src")).select(F.col("_dst").alias("v"), *[r.along(F.col(r.name), F.col("_weight"), F.col("_seq")).alias(r.name) for r in rules])
+    sent = frontier.join(over, F.col("v") == F.col("_src")).select(F.col("_dst").alias("v"), *[F.when(F.col(r.name).isNotNull(), r.along(F.col(r.name), F.col("_weight"), F.col("_seq"))).alias(r.name) for r in rules])
     return combine(sent, rules)
 
 
