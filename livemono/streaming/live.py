@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import time
 from collections.abc import Iterator
 
 import pandas as pd
@@ -53,11 +54,15 @@ class LiveStream:
 
 
 def as_files(rows: DataFrame, n: int, order: str, label: str) -> str:
-    """rows as n files in order, for a file stream."""
+    """rows as n files for a file stream, one after the other, so that the source (which goes by age) sees them in order."""
     import uuid
 
     path = f"{shared_dir(rows.sparkSession)}/livemono/{label}-{uuid.uuid4().hex[:12]}"
-    rows.repartitionByRange(n, order).sortWithinPartitions(order).write.parquet(path)
+    last = rows.agg(F.max(order)).first()[0] or 0
+    for i in range(n):
+        part = rows.filter((F.col(order) > last * i // n) & (F.col(order) <= last * (i + 1) // n))
+        part.coalesce(1).sortWithinPartitions(order).write.mode("append").parquet(path)
+        time.sleep(0.05)
     return path
 
 
