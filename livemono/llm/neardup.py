@@ -14,7 +14,7 @@ small region gives all of these, a large one a spanning forest of the best and e
 nearest few. Candidates are confirmed on full sets, in three rounds: each document's best
 candidate; then the best between documents not yet connected; then all that are left between
 such. Only pairs that the links already connect are skipped, so no link that matters is lost
-by the rounds.
+by the rounds. Tables of ids are broadcast only after their rows have been counted.
 
 A pair at a similarity of 0.75 shares a region of the first depth in at least one of 16 trees
 with probability 1 - 2e-6, and passes the filter with 1 - 2e-6. Very large regions trade some of
@@ -45,7 +45,7 @@ DEPTHS = (2, 4, 8, 16)
 REGION, SMALL, NEAR = 1500, 24, 4
 AGREE = 32
 SALTS = 64
-BROADCAST_KEYS = 100_000
+BROADCAST_KEYS, BROADCAST_ROWS = 100_000, 1_000_000
 A = constants(HASHES, 11)
 
 
@@ -237,7 +237,6 @@ def confirmed(pairs: DataFrame, sets: DataFrame) -> DataFrame:
     """The pairs whose full sets have 100 |A and B| >= PERCENT |A or B|."""
     left = sets.select(F.col("id").alias("a"), F.col("items").alias("x"), F.col("n").alias("p"))
     right = sets.select(F.col("id").alias("b"), F.col("items").alias("y"), F.col("n").alias("q"))
-    sized = pairs.select("a", "b").join(left.select("a", "p"), "a").join(right.select("b", "q"), "b").filter(F.lit(100) * F.least("p", "q") >= F.lit(PERCENT) * F.greatest("p", "q")).select("a", "b")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -250,8 +249,13 @@ def confirmed(pairs: DataFrame, sets: DataFrame) -> DataFrame:
                 keep.append(100 * both >= PERCENT * (len(held) + len(other) - both))
             yield batch.select(["a", "b"]).filter(pa.array(keep, pa.bool_()))
 
-    joined = sized.join(left.select("a", "x"), "a").join(right.select("b", "y"), "b").select("a", "b", "x", "y")
-    return joined.mapInArrow(run, "a long, b long")
+    sized = F.lit(100) * F.least("p", "q") >= F.lit(PERCENT) * F.greatest("p", "q")
+    return pairs.select("a", "b").join(left, "a").join(right, "b").filter(sized).select("a", "b", "x", "y").mapInArrow(run, "a long, b long")
+
+
+def small(df: DataFrame, rows: int) -> DataFrame:
+    """df, to be broadcast if it is known to have few rows."""
+    return F.broadcast(df) if rows <= BROADCAST_ROWS else df
 
 
 def best_of_each(pairs: DataFrame) -> DataFrame:
@@ -266,23 +270,24 @@ def near_duplicates(docs: DataFrame) -> DataFrame:
     sigs = stored(signatures(docs), "signatures")
     classes = stored(sigs.filter("digest is not null").groupBy("digest", "sig").agg(F.min("doc_id").alias("rep")), "classes")
     pairs = stored(candidates(regions(forest(classes.select("rep", "sig")))), "candidates")
-    wanted = pairs.select(F.explode(F.array("a", "b")).alias("doc_id")).distinct()
+    wanted = stored(pairs.select(F.explode(F.array("a", "b")).alias("doc_id")).distinct(), "wanted")
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), text_of(docs).alias("text"))
-    sets = stored(packed_sets(rows.join(wanted, "doc_id", "left_semi")).dropDuplicates(["id"]), "sets")
-    links, seen, where, rest = None, None, None, pairs
+    sets = stored(packed_sets(rows.join(small(wanted, wanted.count()), "doc_id", "left_semi")), "sets")
+    links, rest = None, pairs
     for last in (False, False, True):
-        if where is not None:
-            side = lambda c, x: where.select(F.col("id").alias(c), F.col("component").alias(x))  # noqa: E731, B023
-            rest = pairs.join(seen, ["a", "b"], "left_anti").join(side("a", "ca"), "a", "left").join(side("b", "cb"), "b", "left")
-            rest = stored(rest.filter(F.coalesce("ca", "a") != F.coalesce("cb", "b")).select("a", "b", "agree"), "apart")
         chosen = stored(rest.select("a", "b") if last else best_of_each(rest), "chosen")
-        new = stored(confirmed(chosen, sets), "confirmed")
-        if last and not new.head(1):
+        n = chosen.count()
+        if links is not None and not n:
             break
-        seen = chosen if seen is None else seen.unionByName(chosen)
+        new = stored(confirmed(chosen, sets), "confirmed")
         links = new if links is None else links.unionByName(new)
-        where = stored(components(links), "components")
-    placed = classes.select("digest", "rep").join(where.withColumnRenamed("id", "rep"), "rep", "left").select("digest", F.coalesce("component", "rep").alias("component_id"))
+        where = components(links)
+        if not last:
+            where_n = where.count()
+            side = lambda c, x: small(where.select(F.col("id").alias(c), F.col("component").alias(x)), where_n)  # noqa: E731, B023
+            rest = rest.join(small(chosen, n), ["a", "b"], "left_anti").join(side("a", "ca"), "a", "left").join(side("b", "cb"), "b", "left")
+            rest = stored(rest.filter(F.coalesce("ca", "a") != F.coalesce("cb", "b")).select("a", "b", "agree"), "apart")
+    placed = classes.select("digest", "rep").join(small(where.withColumnRenamed("id", "rep"), where.count()), "rep", "left").select("digest", F.coalesce("component", "rep").alias("component_id"))
     out = sigs.select("doc_id", "n_shingles", "digest").join(placed, "digest", "left").withColumn("component_id", F.coalesce("component_id", "doc_id"))
     return out.select("doc_id", "n_shingles", "component_id", (F.col("doc_id") == F.col("component_id")).alias("kept"))
 
