@@ -25,7 +25,8 @@ def _as_documents(out: DataFrame, docs: DataFrame) -> DataFrame:
 def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents that the classifier marks toxic go."""
     model = toxicity.fit(docs, table(spark, sf_dir, "labels"))
-    return toxicity.score(docs, model, docs.columns).filter("predicted = 0").select(*docs.columns)
+    marked = toxicity.score(docs, model, docs.columns, ("__lm_score", "__lm_predicted"))
+    return marked.filter("__lm_predicted = 0").select(*docs.columns)
 
 
 def drop_boilerplate(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -60,16 +60,16 @@ def drop_boilerplate_lines(docs: DataFrame, host: str = "source", ratio: float =
     size = bad.agg(F.count(F.lit(1)).alias("hosts"), F.sum(F.size("bad")).alias("lines")).first()
     if size.hosts <= BROADCAST_HOSTS and (size.lines or 0) <= BROADCAST_LINES:
         bad = F.broadcast(bad)
-    joined = docs.alias("d").join(bad.select(F.col("host").alias("_host"), F.col("bad").alias("_bad")).alias("b"), F.col(f"d.{host}").eqNullSafe(F.col("b._host")), "left")
+    joined = docs.alias("d").join(bad.select(F.col("host").alias("__lm_host"), F.col("bad").alias("__lm_bad")).alias("b"), F.col(f"d.{host}").eqNullSafe(F.col("b.__lm_host")), "left")
     lines = _lines(text_of(docs))
-    kept = F.filter(lines, lambda x: ~F.array_contains(F.col("_bad"), _key(x)))
-    known = F.size(F.coalesce(F.col("_bad"), F.array())) > 0
-    out = joined.withColumn("_kept", F.when(known, kept).otherwise(lines))
+    kept = F.filter(lines, lambda x: ~F.array_contains(F.col("__lm_bad"), _key(x)))
+    known = F.size(F.coalesce(F.col("__lm_bad"), F.array())) > 0
+    out = joined.withColumn("__lm_kept", F.when(known, kept).otherwise(lines))
     return (
         out.withColumn("n_lines", F.size(lines).cast("long"))
-        .withColumn("n_dropped", (F.col("n_lines") - F.size("_kept")).cast("long"))
-        .withColumn("text", F.when(F.col("n_dropped") > 0, F.array_join("_kept", "\n")).otherwise(text_of(docs)))
-        .drop("_bad", "_host", "_kept")
+        .withColumn("n_dropped", (F.col("n_lines") - F.size("__lm_kept")).cast("long"))
+        .withColumn("text", F.when(F.col("n_dropped") > 0, F.array_join("__lm_kept", "\n")).otherwise(text_of(docs)))
+        .drop("__lm_bad", "__lm_host", "__lm_kept")
     )
 
 

@@ -208,16 +208,16 @@ def drop_repeats(docs: DataFrame, digest: bool = False) -> DataFrame:
     parts = int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions"))
     rows = docs.select(F.coalesce(F.col("doc_id").cast("long"), F.lit(LAST)).alias("doc_id"), text_of(docs).alias("text"))
     found = repeated_ranges(super_kmers(rows, BUCKETS_PER_PARTITION * parts)).withColumn("r", F.struct("start", "stop"))
-    found = stored(found.groupBy(F.col("doc_id").alias("_id")).agg(F.collect_list("r").alias("_cut")), "repeats")
+    found = stored(found.groupBy(F.col("doc_id").alias("__lm_id")).agg(F.collect_list("r").alias("__lm_cut")), "repeats")
     keep = [c for c in docs.columns if c not in ("n_words", "n_removed")]
     base = docs.select("doc_id", "text") if digest else docs.select(*keep)
-    both = base.join(found, F.coalesce(F.col("doc_id").cast("long"), F.lit(LAST)) == F.col("_id"), "left").withColumn("text", text_of(base))
+    both = base.join(found, F.coalesce(F.col("doc_id").cast("long"), F.lit(LAST)) == F.col("__lm_id"), "left").withColumn("text", text_of(base))
     names = base.columns
-    both = both.select(*names, F.col("_cut.start").alias("_start"), F.col("_cut.stop").alias("_stop"))
+    both = both.select(*names, F.col("__lm_cut.start").alias("__lm_start"), F.col("__lm_cut.stop").alias("__lm_stop"))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            starts, stops = batch.column("_start"), batch.column("_stop")
+            starts, stops = batch.column("__lm_start"), batch.column("__lm_stop")
             for lo, hi, data, off in text_slices(batch, "text"):
                 w = Words(data, off)
                 edge = np.zeros(len(w.start) + 1, np.int64)

@@ -150,22 +150,22 @@ def _logistic(row: np.ndarray, col: np.ndarray, val: np.ndarray, y: np.ndarray,
     return ratio * x[:-1], float(x[-1])
 
 
-def score(docs: DataFrame, model: Model, keep: list[str] | None = None) -> DataFrame:
-    """The columns kept (doc_id), score and predicted of every row of docs."""
-    keep = keep or ["doc_id"]
+def score(docs: DataFrame, model: Model, keep: list[str] | None = None, names: tuple[str, str] = ("score", "predicted")) -> DataFrame:
+    """The columns kept (doc_id), score and predicted of every row of docs; columns of those names give way."""
+    keep = [c for c in keep or ["doc_id"] if c not in names]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         finder = model.finder()
         for batch in batches:
             out = np.empty(len(batch))
-            for i, text in enumerate(batch.column("_text")):
+            for i, text in enumerate(batch.column("__lm_text")):
                 at, v = values(text.as_py(), finder, len(model.places))
                 out[i] = model.bias + float(v @ model.weights[at])
             p = 1 / (1 + np.exp(-np.clip(out, -700, 700)))
-            yield pa.RecordBatch.from_pydict({**{c: batch.column(c) for c in keep}, "score": pa.array(p), "predicted": pa.array((p >= 0.5).astype(np.int32))})
+            yield pa.RecordBatch.from_pydict({**{c: batch.column(c) for c in keep}, names[0]: pa.array(p), names[1]: pa.array((p >= 0.5).astype(np.int32))})
 
     kinds = ", ".join(f"`{c}` {docs.schema[c].dataType.simpleString()}" for c in keep)
-    return docs.select(*keep, text_of(docs).alias("_text")).mapInArrow(run, kinds + ", score double, predicted int")
+    return docs.select(*keep, text_of(docs).alias("__lm_text")).mapInArrow(run, kinds + f", {names[0]} double, {names[1]} int")
 
 
 def op7_nb_char_ngrams(spark: SparkSession, sf_dir: str) -> DataFrame:
