@@ -113,6 +113,8 @@ def decode_block(table: Table, slots: np.ndarray, data: bytes, n: int) -> np.nda
         y[less] = (y[less] << np.uint64(WORD)) | words[at : at + len(less)]
         at += len(less)
         x[: len(y)] = y
+    if at != len(words) or (x != LOW).any():
+        raise ValueError("a block does not end where it began")
     return out
 
 
