@@ -85,6 +85,27 @@ def run(state: DataFrame, edges: DataFrame, rules: list[MonotoneRule], log: RunL
     raise RuntimeError(f"no fixpoint after {max_rounds} rounds")
 
 
+def run_with_cache(state: DataFrame, edges: DataFrame, rule: MonotoneRule, log: RunLog | None = None, max_rounds: int = MAX_ROUNDS) -> DataFrame:
+    """As run, for one rule on edges that lie both ways, with what each edge's source last heard from its other end.
+
+    A message that would not beat what was heard is dropped before the shuffle. The cache rewrites
+    the edges each round, so it pays where messages cost more than edges (hubs), not in general."""
+    log = log if log is not None else RunLog()
+    known = edges.withColumn("heard", F.lit(None).cast(rule.dtype))
+    for _ in range(max_rounds):
+        front = state.filter("fresh").select(F.col("v").alias("_v"), F.col(rule.name).alias("_x"))
+        heard = known.join(front, F.col("dst") == F.col("_v"), "left").select("src", "dst", "weight", "seq", F.coalesce("_x", "heard").alias("heard"))
+        offer = rule.along(F.col("_x"), F.col("weight"), F.col("seq"))
+        sent = known.join(front, F.col("src") == F.col("_v")).filter(F.col("heard").isNull() | rule.better(offer, F.col("heard"))).select(F.col("dst").alias("v"), offer.alias(rule.name))
+        arrived = combine(sent, [rule])
+        state, n, accepted = accept(state, arrived, [rule], "cached")
+        log.add("cached", n, accepted)
+        if not accepted:
+            return state
+        known = written(heard, "heard")
+    raise RuntimeError(f"no fixpoint after {max_rounds} rounds")
+
+
 def start_state(vertices: DataFrame, rules: list[MonotoneRule], sources: DataFrame | None = None) -> DataFrame:
     """v → state with seeds; sources: v and a value per rule that has sources."""
     base = vertices.select("v", *[(r.seed(F.col("v")) if r.seed else F.lit(None)).cast(r.dtype).alias(r.name) for r in rules])

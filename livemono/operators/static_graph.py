@@ -58,6 +58,15 @@ def static_run(rule: MonotoneRule, edges: DataFrame, source: int | None = None,
     return state.filter(F.col(rule.name).isNotNull()).select("v", rule.name)
 
 
+def recompute_each(rule: MonotoneRule, events: DataFrame, source: int, directed: bool = False) -> DataFrame:
+    """seq, v, value after every single event, each from nothing: the worst case, for tiny graphs."""
+    out = None
+    for q in range(1, events.count() + 1):
+        one = static_run(rule, oriented(events.filter(F.col("seq") <= q), directed), source).withColumn("seq", F.lit(q).cast("long"))
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
 def contract(edges: DataFrame) -> DataFrame:
     """v, label (least id): components by star contraction, a number of rounds logarithmic in the longest path."""
     pairs = written(edges.filter("src <> dst").select(F.greatest("src", "dst").alias("u"), F.least("src", "dst").alias("w")).distinct(), "stars")

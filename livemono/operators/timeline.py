@@ -8,7 +8,10 @@ Parallel edges stay apart where weights count: a later, lighter one belongs to t
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession
+from collections.abc import Callable
+from dataclasses import dataclass
+
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
@@ -69,6 +72,28 @@ def as_of(points: DataFrame, history: DataFrame, value: str) -> DataFrame:
     return both.withColumn(value, F.last(value, ignorenulls=True).over(w)).filter("_k = 1").select("v", F.col("seq").alias("at"), value)
 
 
+@dataclass(frozen=True)
+class Trigger:
+    """A named condition on a vertex's own value. `reads` names what the condition looks at."""
+
+    name: str
+    condition: Callable[[Column], Column]
+    reads: tuple[str, ...] = ("own",)
+
+    def validate(self) -> Trigger:
+        """Local state can only answer for its own vertex; what needs others is to be accumulated at one (all_connected)."""
+        if set(self.reads) - {"own"}:
+            raise ValueError(f"{self.name} reads {', '.join(self.reads)}: a condition on other vertices needs an accumulating query, such as all_connected")
+        return self
+
+
+def audit(fired: DataFrame, now: DataFrame, value: str, condition: Callable[[Column], Column]) -> DataFrame:
+    """fired, repeated, false, missed: trigger rows held against the state they speak of."""
+    both = fired.groupBy("v").agg(F.count(F.lit(1)).alias("n")).join(now.select("v", condition(F.col(value)).alias("met")), "v", "full_outer")
+    count = lambda c: F.sum(F.coalesce(c.cast("long"), F.lit(0))).cast("long")
+    return both.agg(count(F.col("n")).alias("fired"), count(F.col("n") > 1).alias("repeated"), count(F.col("n").isNotNull() & ~F.coalesce("met", F.lit(False))).alias("false"), count(F.col("n").isNull() & F.col("met")).alias("missed"))
+
+
 def fire(history: DataFrame, value: str, name: str, condition) -> DataFrame:
     """Trigger rows (trigger, v, value, seq): the first improvement that meets a condition monotone in the value. Once per vertex, never false."""
     met = history.filter(condition(F.col(value)))

@@ -73,9 +73,10 @@ def randomise(events: DataFrame, seed: int) -> DataFrame:
 
 
 def expand_vertex_events(vertex_events: DataFrame, edges: DataFrame) -> DataFrame:
-    """Removal of a vertex as removals of its edges. vertex_events: v, seq, op."""
+    """Removal of a vertex as removals of its edges. vertex_events: v, seq, op. Two joins by key, one for each end."""
     gone = vertex_events.filter("op = 'del'").select("v", F.col("seq").alias("_seq"))
-    return edges.join(gone, (F.col("src") == F.col("v")) | (F.col("dst") == F.col("v"))).select(F.col("_seq").alias("seq"), "src", "dst", "weight", F.lit("del").alias("op")).distinct()
+    at = lambda end: edges.join(gone.withColumnRenamed("v", end), end).select(F.col("_seq").alias("seq"), "src", "dst", "weight", F.lit("del").alias("op"))
+    return at("src").unionByName(at("dst")).distinct()
 
 
 def write_bucketed(edges: DataFrame, name: str, buckets: int) -> None:

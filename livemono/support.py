@@ -9,10 +9,11 @@ from pyspark.sql import types as T
 from pyspark.sql.window import Window
 
 from livemono.functions.ids import KINDS, owner, text_vertex
-from livemono.operators import rules
-from livemono.operators.graph import LiveGraph
+from livemono.operators import fixpoint, rules, static_graph, topology
+from livemono.operators import timeline as tl
+from livemono.operators.graph import LiveGraph, lightest
 from livemono.oracles import BFS, FIRST, LABEL, SSSP, VIEWS, With
-from livemono.plans.lineage import once, shared_dir
+from livemono.plans.lineage import once, shared_dir, written
 from livemono.queries import ENDS, HALF, MD5, cost, edges_of, first, history, history_sql, label, level, masks, query, reach_sql, source_of
 from livemono.sources.views import html_links, load_view, table
 from livemono.streaming import live as st
@@ -314,6 +315,46 @@ def _(s, d):
     return out
 
 
+# ---- variants and worst cases -------------------------------------------------------------
+
+
+@query("suppressed_bfs_links", state_sql("SELECT v, x AS level FROM r", view="links"))
+def _(s, d):
+    """Messages that a neighbour is known not to need are dropped before the shuffle."""
+    plain = written(lightest(edges_of(s, d, "links")), "topology")
+    ends = plain.select(F.explode(F.array("src", "dst")).alias("v")).distinct()
+    start = fixpoint.start_state(ends, [rules.bfs()], s.createDataFrame([(source_of(s, d, "links"), 1)], "v long, level long"))
+    return fixpoint.run_with_cache(start, plain, rules.bfs()).filter("level is not null").select("v", "level")
+
+
+@query("recompute_each_event", " UNION ALL ".join("(" + With(VIEWS["activity"], where=f"seq <= {q}").fix("r", BFS).select(f"SELECT {q}::BIGINT AS seq, v, x AS level FROM r") + ")" for q in range(1, 5)))
+def _(s, d):
+    return static_graph.recompute_each(rules.bfs(), load_view(s, d, "activity").filter("seq <= 4"), source_of(s, d, "activity")).select("seq", "v", "level")
+
+
+@query("trigger_audit", history_sql("SELECT count(DISTINCT v)::BIGINT AS fired, 0::BIGINT AS repeated, 0::BIGINT AS \"false\", 0::BIGINT AS missed FROM hist WHERE level <= 2"))
+def _(s, d):
+    near = tl.Trigger("near", lambda x: x <= 2).validate()
+    return tl.audit(tl.fire(history(s, d), "level", near.name, near.condition), level(s, d), "level", near.condition)
+
+
+@query("vertex_removal_events", f"WITH ev AS ({VIEWS['talk']}) SELECT 1000000::BIGINT AS seq, src, dst, weight, 'del' AS op FROM ev WHERE src IN (SELECT src FROM ev WHERE seq <= 3) GROUP BY src, dst, weight")
+def _(s, d):
+    ev = load_view(s, d, "talk")
+    gone = ev.filter("seq <= 3").select(F.col("src").alias("v"), F.lit(1_000_000).cast("long").alias("seq"), F.lit("del").alias("op")).distinct()
+    return topology.expand_vertex_events(gone, ev)
+
+
+@query("adversarial_cascade_talk", With(VIEWS["talk"]).fix("r", BFS).select("SELECT v, x AS level FROM r"))
+def _(s, d):
+    """The source's own edges come last and set off the whole cascade at once."""
+    ev, v = load_view(s, d, "talk"), source_of(s, d, "talk")
+    g = LiveGraph(s, hops=4).register(rules.bfs()).init("level", v)
+    g.ingest(ev.filter(F.col("src") != v))
+    g.ingest(ev.filter(F.col("src") == v))
+    return g.state()
+
+
 # ---- streams ------------------------------------------------------------------------------
 
 
