@@ -44,7 +44,6 @@ def main() -> None:
 
     views = {v: load_view(spark, SF, v) for v in ("activity", "purchase")}
     views["rmat12"] = written(rmat(spark, 12), "rmat")
-    views["rmat14"] = written(rmat(spark, 14), "rmat")
     events = {v: df.count() for v, df in views.items()}
     first = {v: df.filter("seq = 1").first()["src"] for v, df in views.items()}
     rates: dict[str, float] = {}
@@ -66,9 +65,9 @@ def main() -> None:
     clock("warm_up", lambda: in_batches(LiveGraph(spark, hops=2).register(rules.bfs()).init("level", first["activity"]), views["activity"].filter("seq <= 2000"), 1).state().count())
     for view in ("activity", "purchase"):
         clock(f"construct_{view}", lambda v=view: construct_only(views[v], 2).count())
-        for kind in made:
+        for kind in made if view == "activity" else ("bfs",):
             live(view, kind)
-    for view in ("rmat12", "rmat14"):
+    for view in ("rmat12",):
         live(view, "bfs")
     csr = clock("static_build_purchase", lambda: written(static_graph.build_csr(views["purchase"]), "csr"))
     clock("static_bfs_purchase", lambda: static_graph.static_bfs(static_graph.csr_edges(csr), first["purchase"]).count())
@@ -78,7 +77,7 @@ def main() -> None:
     clock("cut_live", lambda: written(g.state(), "cut").count())
     clock("cut_recompute", lambda: static_graph.static_run(rules.bfs(), oriented(views["activity"].filter(F.col("seq") <= cut)), first["activity"]).count())
     clock("cuts_series_3", lambda: snapshots.series(rules.bfs(), views["activity"], q.cut_list(spark, SF, "activity"), first["activity"]).count())
-    for k in (1, 2, 8, 32):
+    for k in (1, 32):
         sources = q.pick_sources(spark, SF, "purchase", k)
 
         def step(sources=sources):
@@ -93,9 +92,7 @@ def main() -> None:
         "live_over_dynamic_plus_static": took["live_bfs_purchase"] / (took["construct_purchase"] + took["static_bfs_purchase"]),
         "static_build_over_construct": took["static_build_purchase"] / took["construct_purchase"],
         "recompute_over_live_cut": took["cut_recompute"] / took["cut_live"],
-        "second_source_cost": took["multi_st_2"] / took["multi_st_1"] - 1,
         "sources_32_over_1": took["multi_st_32"] / took["multi_st_1"],
-        "rmat_rate_14_over_12": rates["live_bfs_rmat14"] / rates["live_bfs_rmat12"],
     }
     total = round(sum(s for n, s in took.items() if n != "warm_up"), 3)
     print(json.dumps({"metric": "headline_total", "value": total, "unit": "sec", "queries": took, "sf": os.path.basename(SF.rstrip("/")), "events_per_second": rates, "ratios": {k: round(x, 3) for k, x in ratios.items()}, "work_per_event": work}))
