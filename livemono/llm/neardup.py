@@ -6,7 +6,8 @@ MinHash values; tree t of the forest orders all representatives by the values fr
 round the end. Representatives that agree on the first DEPTH values of a tree share a region of
 it. A region of more than REGION of them goes on to the next depth, 4, 8, then 16 values, in
 that region alone; a region still larger at the last depth holds nearly equal sets and is dealt
-to salted parts, whose first members meet in a part of their own.
+to salted parts, differently in every tree, whose first members are dealt again until one part
+holds them.
 
 Inside a region, in sorted order, neighbours of the longest common prefix come first; candidates
 are the pairs that agree in at least half of all 64 values (64 bytes of them travel along). A
@@ -14,11 +15,13 @@ small region gives all of these, a large one a spanning forest of the best and e
 nearest few. Candidates are confirmed on full sets, in three rounds: each document's best
 candidate; then the best between documents not yet connected; then all that are left between
 such. Only pairs that the links already connect are skipped, so no link that matters is lost
-by the rounds. Tables of ids are broadcast only after their rows have been counted.
+by the rounds. Members of a large region that are still apart from its largest component then
+give more of their candidates, pass by pass, until none has more. Tables of ids are broadcast
+only after their rows have been counted.
 
 A pair at a similarity of 0.75 shares a region of the first depth in at least one of 16 trees
-with probability 1 - 2e-6, and passes the filter with 1 - 2e-6. Very large regions trade some of
-this for bounded work, as the method does.
+with probability 1 - 2e-6, and passes the filter with 1 - 2e-6. Regions that go deeper, or to
+salted parts, trade some of this for bounded work, as the method does.
 
 Defined results: a null or empty text, or one of white space, has no set: n_shingles 0, linked
 with nothing. Under five words the whole sequence is the one shingle. Equal doc_ids are one
@@ -44,7 +47,9 @@ HASHES, TREES, STEP = 64, 16, 4
 DEPTHS = (2, 4, 8, 16)
 REGION, SMALL, NEAR = 1500, 24, 4
 AGREE = 32
-SALTS = 64
+PART = 1000
+#: Nearest candidates that a member still apart from its region gives, pass by pass; the last pass gives all.
+WIDER = (16, 64, 256, None)
 BROADCAST_KEYS, BROADCAST_ROWS = 100_000, 1_000_000
 A = constants(HASHES, 11)
 
@@ -117,22 +122,38 @@ def regions(trees: DataFrame) -> DataFrame:
     key, hot = F.col("k0"), None
     for i in range(len(DEPTHS)):
         wide = trees if hot is None else trees.join(hot, f"k{i - 1}", "left_semi")
-        crowd = stored(wide.groupBy(f"k{i}").agg(F.count(F.lit(1)).alias("n")).filter(F.col("n") > REGION).select(f"k{i}"), "crowded")
-        n = crowd.count()
+        crowd = stored(wide.groupBy(f"k{i}").agg(F.count(F.lit(1)).alias("n")).filter(F.col("n") > REGION).select(f"k{i}", "n"), "crowded")
+        n, most = crowd.agg(F.count(F.lit(1)), F.max("n")).first()
         if not n:
             break
         hot = F.broadcast(crowd) if n <= BROADCAST_KEYS else crowd
-        trees = trees.join(hot.withColumn(f"h{i}", F.lit(True)), f"k{i}", "left")
-        last = i == len(DEPTHS) - 1
-        deeper = F.xxhash64(F.lit("salt"), f"k{i}", F.pmod(F.xxhash64("rep"), F.lit(SALTS))) if last else F.col(f"k{i + 1}")
-        key = F.when(F.col(f"h{i}") & (key == F.col(f"k{i}")), deeper).otherwise(key)
-        if last:
-            firsts = trees.filter(f"h{i}").groupBy(f"k{i}", F.pmod(F.xxhash64("rep"), F.lit(SALTS)).alias("s")).agg(F.min(F.struct("rep", "tail", "sketch")).alias("x"))
-            firsts = firsts.select(F.xxhash64(F.lit("firsts"), f"k{i}").alias("key"), "x.tail", "x.rep", "x.sketch")
-            return trees.select(key.alias("key"), "tail", "rep", "sketch").unionByName(firsts)
+        trees = trees.join(hot.withColumnRenamed("n", f"h{i}"), f"k{i}", "left")
+        crowded = F.col(f"h{i}").isNotNull()
+        if i == len(DEPTHS) - 1:
+            return salted(trees.select("*", key.alias("key")), f"k{i}", f"h{i}", most)
+        key = F.when(crowded & (key == F.col(f"k{i}")), F.col(f"k{i + 1}")).otherwise(key)
     return trees.select(key.alias("key"), "tail", "rep", "sketch")
 
 
+def salted(trees: DataFrame, k: str, size: str, most: int) -> DataFrame:
+    """Rows whose region k is crowded go to parts of about PART rows, another dealing in every tree; the
+    first members of parts go to parts again, level by level, until one part holds all that are left."""
+    wanted = ("key", "tail", "rep", "sketch")
+    out = trees.filter(F.col(size).isNull()).select(*wanted)
+    rows = trees.filter(F.col(size).isNotNull()).select(F.col(k).alias("k"), F.col(size).alias("n"), "tail", "rep", "sketch")
+    level = 0
+    while True:
+        parts = F.ceil(F.col("n") / PART)
+        rows = rows.withColumn("parts", parts).withColumn("s", F.pmod(F.xxhash64("rep", "k", F.lit(level)), F.col("parts")))
+        out = out.unionByName(rows.select(F.xxhash64(F.lit("salt"), "k", "s", F.lit(level)).alias("key"), "tail", "rep", "sketch"))
+        most = -(-most // PART)
+        if most <= 1:
+            return out
+        firsts = rows.groupBy("k", "parts", "s").agg(F.min(F.struct("rep", "tail", "sketch")).alias("x"))
+        rows = firsts.filter("parts > 1").select("k", F.col("parts").alias("n"), "x.tail", "x.rep", "x.sketch")
+        level += 1
+
+
 def region_pairs(rep: np.ndarray, sketch: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """Candidate pairs (places, agreement) of one region's rows in sorted order."""
     m = len(rep)
@@ -170,18 +191,40 @@ def region_pairs(rep: np.ndarray, sketch: np.ndarray) -> tuple[np.ndarray, np.nd
     return np.concatenate(out_i), np.concatenate(out_j), np.concatenate(out_n)
 
 
-def candidates(rows: DataFrame) -> DataFrame:
-    """a < b, agree: distinct candidate pairs of all regions."""
+def pairs_apart(rep: np.ndarray, sketch: np.ndarray, comp: np.ndarray, near: int | None) -> tuple[np.ndarray, np.ndarray, np.ndarray, bool]:
+    """Candidate pairs (places, agreement) between different components of a region, of every row outside its
+    largest: the near best of a row, or all. Last: whether some row has more."""
+    names, size = np.unique(comp, return_counts=True)
+    out: list[tuple[np.ndarray, np.ndarray, np.ndarray]] = []
+    more = False
+    for cur in np.flatnonzero(comp != names[np.argmax(size)]).tolist():
+        n = (sketch == sketch[cur]).sum(axis=1)
+        good = np.flatnonzero((n >= AGREE) & (comp != comp[cur]))
+        if near is not None and len(good) > near:
+            good, more = good[np.argsort(-n[good], kind="stable")[:near]], True
+        out.append((np.full(len(good), cur), good, n[good]))
+    i, j, n = (np.concatenate(x) for x in zip(*out, strict=True)) if out else (np.zeros(0, int),) * 3
+    return i, j, n, more
+
+
+def candidates(rows: DataFrame, near: int | None = None) -> DataFrame:
+    """a < b, agree, more: distinct candidate pairs of all regions. With a column component the pairs are
+    those of `pairs_apart` with near; more marks that some region has further ones."""
+    apart = "component" in rows.columns
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        key, rep, sketch = np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros((0, HASHES), np.uint8)
+        key, rep, sketch, comp = np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros((0, HASHES), np.uint8), np.zeros(0, np.int64)
 
         def flush(upto: int) -> pa.RecordBatch:
             cut = np.flatnonzero(np.concatenate(([True], key[1:upto] != key[: upto - 1], [True])))
-            a, b, n = [], [], []
+            a, b, n, more = [], [], [], False
             size = np.diff(cut)
             for c, m in zip(cut[:-1][size > 1].tolist(), size[size > 1].tolist(), strict=True):
-                i, j, k = region_pairs(rep[c : c + m], sketch[c : c + m])
+                if apart:
+                    i, j, k, cut_off = pairs_apart(rep[c : c + m], sketch[c : c + m], comp[c : c + m], near)
+                    more |= cut_off
+                else:
+                    i, j, k = region_pairs(rep[c : c + m], sketch[c : c + m])
                 a.append(rep[c + i])
                 b.append(rep[c + j])
                 n.append(k)
@@ -189,7 +232,7 @@ def candidates(rows: DataFrame) -> DataFrame:
             lo, hi = np.minimum(a, b), np.maximum(a, b)
             _, first = np.unique(np.stack((lo, hi)), axis=1, return_index=True) if len(lo) else (None, np.zeros(0, int))
             first = first[lo[first] < hi[first]]
-            return pa.RecordBatch.from_pydict({"a": pa.array(lo[first], pa.int64()), "b": pa.array(hi[first], pa.int64()), "agree": pa.array(n[first], pa.int64())})
+            return pa.RecordBatch.from_pydict({"a": pa.array(lo[first], pa.int64()), "b": pa.array(hi[first], pa.int64()), "agree": pa.array(n[first], pa.int64()), "more": pa.array(np.full(len(first), more))})
 
         for batch in batches:
             if not len(batch):
@@ -197,16 +240,18 @@ def candidates(rows: DataFrame) -> DataFrame:
             key = np.concatenate((key, batch.column("key").to_numpy()))
             rep = np.concatenate((rep, batch.column("rep").to_numpy()))
             sketch = np.concatenate((sketch, np.frombuffer(b"".join(batch.column("sketch").to_pylist()), np.uint8).reshape(-1, HASHES)))
+            if apart:
+                comp = np.concatenate((comp, batch.column("component").to_numpy()))
             upto = int(np.searchsorted(key, key[-1]))  # the last region may go on
             if upto:
                 yield flush(upto)
-                key, rep, sketch = key[upto:], rep[upto:], sketch[upto:]
+                key, rep, sketch, comp = key[upto:], rep[upto:], sketch[upto:], comp[upto:]
         if len(key):
             yield flush(len(key))
 
     parts = int(rows.sparkSession.conf.get("spark.sql.shuffle.partitions"))
     dealt = rows.repartition(parts, "key").sortWithinPartitions("key", "tail", "rep")
-    return dealt.mapInArrow(run, "a long, b long, agree long").groupBy("a", "b").agg(F.max("agree").alias("agree"))
+    return dealt.mapInArrow(run, "a long, b long, agree long, more boolean").groupBy("a", "b").agg(F.max("agree").alias("agree"), F.max("more").alias("more"))
 
 
 WIDE = 6  # bytes of a shingle hash that travel
@@ -265,11 +310,40 @@ def best_of_each(pairs: DataFrame) -> DataFrame:
     return ends.groupBy("d").agg(F.max(order).alias("o")).select((-F.col("o.i")).alias("a"), (-F.col("o.j")).alias("b")).distinct()
 
 
+def crowded_regions(rows: DataFrame) -> DataFrame | None:
+    """The rows of regions with more than SMALL members: those whose members gave their nearest few only."""
+    keys = stored(rows.groupBy("key").agg(F.count(F.lit(1)).alias("n")).filter(F.col("n") > SMALL).select("key"), "wide")
+    n = keys.count()
+    return stored(rows.join(small(keys, n), "key", "left_semi"), "wide-rows") if n else None
+
+
+def join_apart(crowds: DataFrame, sets: DataFrame, tested: DataFrame, where: DataFrame) -> DataFrame:
+    """where (id, component) after all candidates between different components of a crowded region are confirmed.
+
+    The rows outside a region's largest component give more of their candidates in every pass, until none has
+    more, so no link between documents that share a region is lost. Passes are few: most rows are in the largest.
+    """
+    for near in WIDER:
+        placed = crowds.join(small(where.withColumnRenamed("id", "rep"), where.count()), "rep", "left")
+        placed = placed.select("key", "tail", "rep", "sketch", F.coalesce("component", "rep").alias("component"))
+        found = stored(candidates(placed, near), "apart")
+        more = found.agg(F.max("more")).first()[0]
+        fresh = stored(found.select("a", "b").join(tested, ["a", "b"], "left_anti"), "fresh")
+        if fresh.count():
+            new = stored(confirmed(fresh, sets), "confirmed")
+            where = components(where.select(F.col("id").alias("a"), F.col("component").alias("b")).unionByName(new)) if new.count() else where
+            tested = tested.unionByName(fresh)
+        if not more:
+            break
+    return where
+
+
 def near_duplicates(docs: DataFrame) -> DataFrame:
     """doc_id, n_shingles, component_id, kept for every document."""
     sigs = stored(signatures(docs), "signatures")
     classes = stored(sigs.filter("digest is not null").groupBy("digest", "sig").agg(F.min("doc_id").alias("rep")), "classes")
-    pairs = stored(candidates(regions(forest(classes.select("rep", "sig")))), "candidates")
+    placed_in = regions(forest(classes.select("rep", "sig")))
+    pairs = stored(candidates(placed_in).select("a", "b", "agree"), "candidates")
     wanted = stored(pairs.select(F.explode(F.array("a", "b")).alias("doc_id")).distinct(), "wanted")
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), text_of(docs).alias("text"))
     sets = stored(packed_sets(rows.join(small(wanted, wanted.count()), "doc_id", "left_semi")), "sets")
@@ -287,6 +361,8 @@ def near_duplicates(docs: DataFrame) -> DataFrame:
             side = lambda c, x: small(where.select(F.col("id").alias(c), F.col("component").alias(x)), where_n)  # noqa: E731, B023
             rest = rest.join(small(chosen, n), ["a", "b"], "left_anti").join(side("a", "ca"), "a", "left").join(side("b", "cb"), "b", "left")
             rest = stored(rest.filter(F.coalesce("ca", "a") != F.coalesce("cb", "b")).select("a", "b", "agree"), "apart")
+    if (crowds := crowded_regions(placed_in)) is not None:
+        where = join_apart(crowds, sets, pairs.select("a", "b"), where)
     placed = classes.select("digest", "rep").join(small(where.withColumnRenamed("id", "rep"), where.count()), "rep", "left").select("digest", F.coalesce("component", "rep").alias("component_id"))
     out = sigs.select("doc_id", "n_shingles", "digest").join(placed, "digest", "left").withColumn("component_id", F.coalesce("component_id", "doc_id"))
     return out.select("doc_id", "n_shingles", "component_id", (F.col("doc_id") == F.col("component_id")).alias("kept"))

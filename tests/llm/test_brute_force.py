@@ -92,6 +92,32 @@ def test_crowded_regions(spark, monkeypatch):
     assert {r["component_id"] for r in got} == {0}
 
 
+def test_members_apart_give_all_their_candidates(spark, monkeypatch):
+    """A crowd whose pairs lie around the threshold: with one nearest candidate first, the passes find every class."""
+    rng = np.random.default_rng(5)
+    base = [f"w{k}" for k in range(240)]
+    texts = {}
+    for i in range(120):
+        w = list(base)
+        for k in rng.choice(240, int(rng.integers(3, 9)), replace=False):
+            w[k] = f"x{i}_{k}"
+        texts[i] = " ".join(w)
+    for name, value in (("SMALL", 4), ("NEAR", 1), ("WIDER", (2, 4, None))):
+        monkeypatch.setattr(neardup, name, value)
+    got = neardup.near_duplicates(spark.createDataFrame(list(texts.items()), "doc_id long, text string")).collect()
+    assert {r["doc_id"]: r["component_id"] for r in got} == near_classes(texts)[1]
+
+
+def test_salted_parts_meet_again(spark, monkeypatch):
+    """Regions that stay crowded at the last depth are dealt to parts over several levels."""
+    monkeypatch.setattr(neardup, "REGION", 8)
+    monkeypatch.setattr(neardup, "PART", 4)
+    words = [f"w{k}" for k in range(4000)]
+    rows = [(i, " ".join([*words, f"end{i}"])) for i in range(60)]
+    got = neardup.near_duplicates(spark.createDataFrame(rows, "doc_id long, text string")).collect()
+    assert {r["component_id"] for r in got} == {0}
+
+
 def test_components_meet(spark, monkeypatch):
     monkeypatch.setattr(components, "LOCAL", 50)
     rng = np.random.default_rng(0)
