@@ -49,9 +49,12 @@ REGION, SMALL, NEAR = 1500, 24, 4
 AGREE = 32
 PART = 1000
 #: Nearest candidates that a member still apart from its region gives, pass by pass; the last pass gives all.
-WIDER = (16, 64, 256, None)
+WIDER = (16, 128, None)
+#: Bits of the finer sketch of members apart, and how many agree at least: 1792 are expected at 0.75, with a deviation of 15.
+BITS, AGREE_BITS = 2048, 1720
 BROADCAST_KEYS, BROADCAST_ROWS = 100_000, 1_000_000
 A = constants(HASHES, 11)
+FINE = constants(BITS, 12)
 
 
 def shingle_sets(data: np.ndarray, off: np.ndarray) -> Iterator[np.ndarray]:
@@ -63,12 +66,13 @@ def shingle_sets(data: np.ndarray, off: np.ndarray) -> Iterator[np.ndarray]:
         yield np.unique(window_hashes(own, SHINGLE)) if len(own) >= SHINGLE else window_hashes(own, len(own), 100 + len(own))[:1] if len(own) else own
 
 
-def signature(s: np.ndarray) -> np.ndarray:
-    """HASHES least values of a set under multiply-shift hashes."""
-    out = np.full(HASHES, 0xFFFFFFFF, np.uint32)
+def signature(s: np.ndarray, by: np.ndarray = A) -> np.ndarray:
+    """Least values of a set under multiply-shift hashes, one for each constant."""
+    out = np.full(len(by), 0xFFFFFFFF, np.uint32)
+    step = (1 << 16) // len(by)
     with np.errstate(over="ignore"):
-        for lo in range(0, len(s), 1024):
-            np.minimum(out, ((s[lo : lo + 1024, None] * A) >> np.uint64(32)).min(axis=0).astype(np.uint32), out=out)
+        for lo in range(0, len(s), step):
+            np.minimum(out, ((s[lo : lo + step, None] * by) >> np.uint64(32)).min(axis=0).astype(np.uint32), out=out)
     return out
 
 
@@ -191,15 +195,16 @@ def region_pairs(rep: np.ndarray, sketch: np.ndarray) -> tuple[np.ndarray, np.nd
     return np.concatenate(out_i), np.concatenate(out_j), np.concatenate(out_n)
 
 
-def pairs_apart(rep: np.ndarray, sketch: np.ndarray, comp: np.ndarray, near: int | None) -> tuple[np.ndarray, np.ndarray, np.ndarray, bool]:
+def pairs_apart(rep: np.ndarray, bits: np.ndarray, comp: np.ndarray, near: int | None) -> tuple[np.ndarray, np.ndarray, np.ndarray, bool]:
     """Candidate pairs (places, agreement) between different components of a region, of every row outside its
     largest: the near best of a row, or all. Last: whether some row has more."""
+    bits = np.ascontiguousarray(bits).view(np.uint64)
     names, size = np.unique(comp, return_counts=True)
     out: list[tuple[np.ndarray, np.ndarray, np.ndarray]] = []
     more = False
     for cur in np.flatnonzero(comp != names[np.argmax(size)]).tolist():
-        n = (sketch == sketch[cur]).sum(axis=1)
-        good = np.flatnonzero((n >= AGREE) & (comp != comp[cur]))
+        n = BITS - np.bitwise_count(bits ^ bits[cur]).sum(axis=1, dtype=np.int64)
+        good = np.flatnonzero((n >= AGREE_BITS) & (comp != comp[cur]))
         if near is not None and len(good) > near:
             good, more = good[np.argsort(-n[good], kind="stable")[:near]], True
         out.append((np.full(len(good), cur), good, n[good]))
@@ -211,9 +216,10 @@ def candidates(rows: DataFrame, near: int | None = None) -> DataFrame:
     """a < b, agree, more: distinct candidate pairs of all regions. With a column component the pairs are
     those of `pairs_apart` with near; more marks that some region has further ones."""
     apart = "component" in rows.columns
+    width = BITS // 8 if apart else HASHES
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        key, rep, sketch, comp = np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros((0, HASHES), np.uint8), np.zeros(0, np.int64)
+        key, rep, sketch, comp = np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros((0, width), np.uint8), np.zeros(0, np.int64)
 
         def flush(upto: int) -> pa.RecordBatch:
             cut = np.flatnonzero(np.concatenate(([True], key[1:upto] != key[: upto - 1], [True])))
@@ -239,7 +245,7 @@ def candidates(rows: DataFrame, near: int | None = None) -> DataFrame:
                 continue
             key = np.concatenate((key, batch.column("key").to_numpy()))
             rep = np.concatenate((rep, batch.column("rep").to_numpy()))
-            sketch = np.concatenate((sketch, np.frombuffer(b"".join(batch.column("sketch").to_pylist()), np.uint8).reshape(-1, HASHES)))
+            sketch = np.concatenate((sketch, np.frombuffer(b"".join(batch.column("sketch").to_pylist()), np.uint8).reshape(-1, width)))
             if apart:
                 comp = np.concatenate((comp, batch.column("component").to_numpy()))
             upto = int(np.searchsorted(key, key[-1]))  # the last region may go on
@@ -310,6 +316,17 @@ def best_of_each(pairs: DataFrame) -> DataFrame:
     return ends.groupBy("d").agg(F.max(order).alias("o")).select((-F.col("o.i")).alias("a"), (-F.col("o.j")).alias("b")).distinct()
 
 
+def fine_sketches(sets: DataFrame) -> DataFrame:
+    """id, items → rep, sketch: BITS bits, each the hash of a MinHash value to one bit."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            bits = [np.packbits((mix(signature(wide(x.as_py()), FINE).astype(np.uint64)) & np.uint64(1)).astype(np.uint8)).tobytes() for x in batch.column("items")]
+            yield pa.RecordBatch.from_pydict({"rep": batch.column("id"), "sketch": pa.array(bits, pa.binary())})
+
+    return sets.select("id", "items").mapInArrow(run, "rep long, sketch binary")
+
+
 def crowded_regions(rows: DataFrame) -> DataFrame | None:
     """The rows of regions with more than SMALL members: those whose members gave their nearest few only."""
     keys = stored(rows.groupBy("key").agg(F.count(F.lit(1)).alias("n")).filter(F.col("n") > SMALL).select("key"), "wide")
@@ -321,11 +338,17 @@ def join_apart(crowds: DataFrame, sets: DataFrame, tested: DataFrame, where: Dat
     """where (id, component) after all candidates between different components of a crowded region are confirmed.
 
     The rows outside a region's largest component give more of their candidates in every pass, until none has
-    more, so no link between documents that share a region is lost. Passes are few: most rows are in the largest.
+    more. Candidates agree in a sketch of BITS bits, sharp enough to leave out pairs well below the threshold,
+    which a crowd is full of; a pair at the threshold passes with 1 - 1e-6.
     """
+    members = crowds.select(F.col("rep").alias("id")).distinct()
+    fine = stored(fine_sketches(sets.join(members, "id", "left_semi")), "fine")
     for near in WIDER:
         placed = crowds.join(small(where.withColumnRenamed("id", "rep"), where.count()), "rep", "left")
-        placed = placed.select("key", "tail", "rep", "sketch", F.coalesce("component", "rep").alias("component"))
+        placed = placed.withColumn("component", F.coalesce("component", "rep"))
+        # a region of one component has no pairs to give
+        mixed = placed.groupBy("key").agg(F.min("component").alias("lo"), F.max("component").alias("hi")).filter("lo < hi").select("key")
+        placed = placed.join(mixed, "key", "left_semi").select("key", "tail", "rep", "component").join(fine, "rep")
         found = stored(candidates(placed, near), "apart")
         more = found.agg(F.max("more")).first()[0]
         fresh = stored(found.select("a", "b").join(tested, ["a", "b"], "left_anti"), "fresh")
