@@ -52,6 +52,8 @@ PART = 1000
 WIDER = (16, 128, None)
 #: Bits of the finer sketch of members apart, and how many agree at least: 1792 are expected at 0.75, with a deviation of 15.
 BITS, AGREE_BITS = 2048, 1720
+#: Keys of regions that travel with a member, least first: those of all trees, and of parts on four levels.
+KEYS = 4 * TREES
 BROADCAST_KEYS, BROADCAST_ROWS = 100_000, 1_000_000
 A = constants(HASHES, 11)
 FINE = constants(BITS, 12)
@@ -195,9 +197,10 @@ def region_pairs(rep: np.ndarray, sketch: np.ndarray) -> tuple[np.ndarray, np.nd
     return np.concatenate(out_i), np.concatenate(out_j), np.concatenate(out_n)
 
 
-def pairs_apart(rep: np.ndarray, bits: np.ndarray, comp: np.ndarray, near: int | None) -> tuple[np.ndarray, np.ndarray, np.ndarray, bool]:
+def pairs_apart(key: int, keys: np.ndarray, bits: np.ndarray, comp: np.ndarray, near: int | None) -> tuple[np.ndarray, np.ndarray, np.ndarray, bool]:
     """Candidate pairs (places, agreement) between different components of a region, of every row outside its
-    largest: the near best of a row, or all. Last: whether some row has more."""
+    largest: the near best of a row, or all. Last: whether some row has more. Of the regions that two rows share
+    (keys, padded with key), the one of least key gives the pair."""
     bits = np.ascontiguousarray(bits).view(np.uint64)
     names, size = np.unique(comp, return_counts=True)
     out: list[tuple[np.ndarray, np.ndarray, np.ndarray]] = []
@@ -205,6 +208,9 @@ def pairs_apart(rep: np.ndarray, bits: np.ndarray, comp: np.ndarray, near: int |
     for cur in np.flatnonzero(comp != names[np.argmax(size)]).tolist():
         n = BITS - np.bitwise_count(bits ^ bits[cur]).sum(axis=1, dtype=np.int64)
         good = np.flatnonzero((n >= AGREE_BITS) & (comp != comp[cur]))
+        lower = keys[cur][keys[cur] < key]
+        if len(lower) and len(good):
+            good = good[~np.isin(keys[good], lower).any(axis=1)]
         if near is not None and len(good) > near:
             good, more = good[np.argsort(-n[good], kind="stable")[:near]], True
         out.append((np.full(len(good), cur), good, n[good]))
@@ -212,6 +218,14 @@ def pairs_apart(rep: np.ndarray, bits: np.ndarray, comp: np.ndarray, near: int |
     return i, j, n, more
 
 
+def padded(lists: pa.ListArray, fill: np.ndarray) -> np.ndarray:
+    """Lists of at most KEYS numbers as rows of a matrix, filled up with each row's own."""
+    size = lists.value_lengths().to_numpy()
+    out = np.repeat(fill[:, None], KEYS, axis=1)
+    out[np.arange(KEYS) < size[:, None]] = lists.flatten().to_numpy()
+    return out
+
+
 def candidates(rows: DataFrame, near: int | None = None) -> DataFrame:
     """a < b, agree, more: distinct candidate pairs of all regions. With a column component the pairs are
     those of `pairs_apart` with near; more marks that some region has further ones."""
@@ -220,6 +234,7 @@ def candidates(rows: DataFrame, near: int | None = None) -> DataFrame:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         key, rep, sketch, comp = np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros((0, width), np.uint8), np.zeros(0, np.int64)
+        keys = np.zeros((0, KEYS), np.int64)
 
         def flush(upto: int) -> pa.RecordBatch:
             cut = np.flatnonzero(np.concatenate(([True], key[1:upto] != key[: upto - 1], [True])))
@@ -227,7 +242,7 @@ def candidates(rows: DataFrame, near: int | None = None) -> DataFrame:
             size = np.diff(cut)
             for c, m in zip(cut[:-1][size > 1].tolist(), size[size > 1].tolist(), strict=True):
                 if apart:
-                    i, j, k, cut_off = pairs_apart(rep[c : c + m], sketch[c : c + m], comp[c : c + m], near)
+                    i, j, k, cut_off = pairs_apart(int(key[c]), keys[c : c + m], sketch[c : c + m], comp[c : c + m], near)
                     more |= cut_off
                 else:
                     i, j, k = region_pairs(rep[c : c + m], sketch[c : c + m])
@@ -248,10 +263,11 @@ def candidates(rows: DataFrame, near: int | None = None) -> DataFrame:
             sketch = np.concatenate((sketch, np.frombuffer(b"".join(batch.column("sketch").to_pylist()), np.uint8).reshape(-1, width)))
             if apart:
                 comp = np.concatenate((comp, batch.column("component").to_numpy()))
+                keys = np.concatenate((keys, padded(batch.column("keys"), batch.column("key").to_numpy())))
             upto = int(np.searchsorted(key, key[-1]))  # the last region may go on
             if upto:
                 yield flush(upto)
-                key, rep, sketch, comp = key[upto:], rep[upto:], sketch[upto:], comp[upto:]
+                key, rep, sketch, comp, keys = key[upto:], rep[upto:], sketch[upto:], comp[upto:], keys[upto:]
         if len(key):
             yield flush(len(key))
 
@@ -341,8 +357,9 @@ def join_apart(crowds: DataFrame, sets: DataFrame, tested: DataFrame, where: Dat
     more. Candidates agree in a sketch of BITS bits, sharp enough to leave out pairs well below the threshold,
     which a crowd is full of; a pair at the threshold passes with 1 - 1e-6.
     """
-    members = crowds.select(F.col("rep").alias("id")).distinct()
-    fine = stored(fine_sketches(sets.join(members, "id", "left_semi")), "fine")
+    members = stored(crowds.groupBy("rep").agg(F.slice(F.array_sort(F.collect_set("key")), 1, KEYS).alias("keys")), "members")
+    fine = fine_sketches(sets.join(members.select(F.col("rep").alias("id")), "id", "left_semi"))
+    fine = stored(fine.join(members, "rep"), "fine")
     for near in WIDER:
         placed = crowds.join(small(where.withColumnRenamed("id", "rep"), where.count()), "rep", "left")
         placed = placed.withColumn("component", F.coalesce("component", "rep"))
