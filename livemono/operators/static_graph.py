@@ -2,6 +2,9 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
+import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
@@ -67,6 +70,35 @@ def recompute_each(rule: MonotoneRule, events: DataFrame, source: int, directed:
     return out
 
 
+def recompute_levels_each(events: DataFrame, source: int) -> DataFrame:
+    """seq, v, level after every single event of the whole stream, each searched from nothing. Tasks share the
+    events, deal out the places among them and search one prefix after another; the result has a row per event
+    and reached vertex, so this stays the worst case: work and rows grow with the square of the stream."""
+    rows = events.select("seq", "src", "dst").orderBy("seq").collect()
+    ends = [(r["src"], r["dst"]) for r in rows]
+
+    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        near: dict[int, set[int]] = {}
+        done = 0
+        for batch in batches:
+            for q in sorted(batch["id"].tolist()):
+                for u, w in ends[done:q]:
+                    near.setdefault(u, set()).add(w)
+                    near.setdefault(w, set()).add(u)
+                done = q
+                level, front, depth = {source: 1}, {source}, 1
+                while front:
+                    depth += 1
+                    front = set().union(*(near.get(u, ()) for u in front)) - level.keys()
+                    level.update(dict.fromkeys(front, depth))
+                yield pd.DataFrame({"seq": q, "v": list(level), "level": list(level.values())})
+
+    # neighbouring places go to different tasks, as later ones cost more
+    parts = events.sparkSession.sparkContext.defaultParallelism * 4
+    places = events.sparkSession.range(1, len(ends) + 1).repartition(parts, "id").sortWithinPartitions("id")
+    return places.mapInPandas(run, "seq long, v long, level long")
+
+
 def contract(edges: DataFrame) -> DataFrame:
     """v, label (least id): components by star contraction, a number of rounds logarithmic in the longest path."""
     pairs = written(edges.filter("src <> dst").select(F.greatest("src", "dst").alias("u"), F.least("src", "dst").alias("w")).distinct(), "stars")

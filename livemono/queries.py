@@ -602,6 +602,7 @@ def _(s, d):
 
 
 def small_graph(s, d) -> DataFrame:
+    """A prefix, for the fixtures whose SQL has the same one; the queries named _whole and the order test run on all events."""
     return load_view(s, d, "activity").filter("seq <= 60")
 
 
@@ -610,7 +611,7 @@ def _(s, d):
     """Twenty interleavings of each algorithm end in one state."""
     v = source_of(s, d, "activity")
     trials = s.createDataFrame([(a, 1 + i % 4, i) for a in visitor.PROGRAMS for i in range(20)], "algorithm string, ranks long, seed long")
-    runs = visitor.visitor_runs(small_graph(s, d), trials, {"level": {v: 1}, "cost": {v: 1}, "mask": {v: 1}})
+    runs = visitor.visitor_runs(load_view(s, d, "activity"), trials, {"level": {v: 1}, "cost": {v: 1}, "mask": {v: 1}})
     states = runs.groupBy("algorithm", "seed").agg(F.md5(F.array_join(F.sort_array(F.collect_list(F.concat_ws(":", "v", "value"))), ",").cast("binary")).alias("state"))
     return states.groupBy("algorithm").agg(F.countDistinct("state").alias("distinct_states"), F.count(F.lit(1)).alias("trials"))
 
@@ -642,6 +643,24 @@ def _(s, d):
     return visitor.visitor_runs(small_graph(s, d), trials, {"cost": {source_of(s, d, "activity"): 1}}).select("v", F.col("value").alias("cost"))
 
 
+@query("visitor_equals_bulk_whole", With(VIEWS["activity"]).fix("r", BFS).select("SELECT v, x AS level FROM r"))
+def _(s, d):
+    trials = s.createDataFrame([("level", 4, 5)], "algorithm string, ranks long, seed long")
+    return visitor.visitor_runs(load_view(s, d, "activity"), trials, {"level": {source_of(s, d, "activity"): 1}}).select("v", F.col("value").alias("level"))
+
+
+@query("python_vertex_program_whole", With(VIEWS["activity"]).fix("r", BFS).select("SELECT v, 2 * x - 1 AS value FROM r"))
+def _(s, d):
+    trials = s.createDataFrame([("even", 2, 1)], "algorithm string, ranks long, seed long")
+    return visitor.visitor_runs(load_view(s, d, "activity"), trials, {"even": {source_of(s, d, "activity"): 1}}, {"even": EvenLevels}).select("v", "value")
+
+
+@query("sequential_online_whole", With(VIEWS["activity"]).fix("r", SSSP).select("SELECT v, x AS cost FROM r"))
+def _(s, d):
+    trials = s.createDataFrame([("cost", 1, 0)], "algorithm string, ranks long, seed long")
+    return visitor.visitor_runs(load_view(s, d, "activity"), trials, {"cost": {source_of(s, d, "activity"): 1}}).select("v", F.col("value").alias("cost"))
+
+
 # ---- generated graphs and catalogue -------------------------------------------------------
 
 

@@ -332,6 +332,12 @@ def _(s, d):
     return static_graph.recompute_each(rules.bfs(), load_view(s, d, "activity").filter("seq <= 4"), source_of(s, d, "activity")).select("seq", "v", "level")
 
 
+@query("recompute_each_event_whole")
+def _(s, d):
+    """After every event of the whole view; no SQL, as a row per event and reached vertex by recursion takes too long."""
+    return static_graph.recompute_levels_each(load_view(s, d, "activity"), source_of(s, d, "activity"))
+
+
 @query("trigger_audit", history_sql("SELECT count(DISTINCT v)::BIGINT AS fired, 0::BIGINT AS repeated, 0::BIGINT AS \"false\", 0::BIGINT AS missed FROM hist WHERE level <= 2"))
 def _(s, d):
     near = tl.Trigger("near", lambda x: x <= 2).validate()
