@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -72,6 +73,44 @@ def _(s, d):
     return pairs.filter(dot(F.col("a.embedding"), F.col("b.embedding")) / (F.col("a.norm") * F.col("b.norm")) >= 0.3).select(F.col("a.vec_id").alias("left"), F.col("b.vec_id").alias("right"))
 
 
+#: Vectors of a block; a task holds two blocks and their products.
+BLOCK = 1000
+
+
+def cosine_pairs(e: DataFrame, least: float) -> DataFrame:
+    """left < right: all pairs of vec_id, embedding at a cosine of `least` or more, by products of blocks against
+    blocks. Vectors that are null, hold a null or have no length have no cosine."""
+    n = -(-e.count() // BLOCK) or 1
+    block = F.pmod(F.xxhash64("vec_id"), F.lit(n))
+    dealt = e.select("vec_id", F.col("embedding").cast("array<double>").alias("x"), block.alias("own"), F.explode(F.sequence(F.lit(0), F.lit(n - 1)).cast("array<long>")).alias("other"))
+    dealt = dealt.filter("x is not null and not exists(x, y -> y is null)").select("vec_id", "x", "own", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"))
+
+    def run(key: tuple, pdf: pd.DataFrame) -> pd.DataFrame:
+        out = []
+        for _, same in pdf.groupby(pdf["x"].map(len)):
+            x, v, own = np.stack(same["x"].to_list()), same["vec_id"].to_numpy(), same["own"].to_numpy()
+            norm = np.sqrt((x * x).sum(axis=1))
+            x, v, own = x[norm > 0] / norm[norm > 0, None], v[norm > 0], own[norm > 0]
+            a, b = (own == key[0], own == key[1])
+            p, q = np.nonzero(x[a] @ x[b].T >= least)
+            lo, hi = v[a][p], v[b][q]
+            if key[0] == key[1]:
+                lo, hi = lo[lo < hi], hi[lo < hi]
+            else:
+                lo, hi = np.minimum(lo, hi), np.maximum(lo, hi)
+            out.append(pd.DataFrame({"left": lo, "right": hi}))
+        return pd.concat(out)
+
+    kind = e.schema["vec_id"].dataType.simpleString()
+    return dealt.groupBy("i", "j").applyInPandas(run, f"left {kind}, right {kind}")
+
+
+@query("similar_pairs_all", "SELECT a.vec_id AS \"left\", b.vec_id AS \"right\" FROM embeddings a JOIN embeddings b ON a.vec_id < b.vec_id WHERE list_cosine_similarity(a.embedding::DOUBLE[], b.embedding::DOUBLE[]) >= 0.3")
+def _(s, d):
+    """Pairs of all labels; `similar_pairs` stays within a label, as its SQL does."""
+    return cosine_pairs(table(s, d, "embeddings"), 0.3)
+
+
 # ---- joins --------------------------------------------------------------------------------
 
 

@@ -33,3 +33,18 @@ def test_recomputed_after_every_event(spark):
     for r in graph.QUERIES["recompute_each_event"](spark, DATA).collect():
         first.setdefault(r["seq"], {})[r["v"]] = r["level"]
     assert first == {q: got[q] for q in first}
+
+
+def test_similar_pairs_of_all_labels(spark, monkeypatch):
+    import numpy as np
+
+    monkeypatch.setattr(support, "BLOCK", 150)
+    rows = spark.read.parquet(f"{DATA}/embeddings.parquet").orderBy("vec_id").collect()
+    x = np.array([r["embedding"] for r in rows], float)
+    x /= np.linalg.norm(x, axis=1)[:, None]
+    i, j = np.nonzero(np.triu(x @ x.T >= 0.3, 1))
+    want = {(rows[a]["vec_id"], rows[b]["vec_id"]) for a, b in zip(i.tolist(), j.tolist(), strict=True)}
+    got = [tuple(r) for r in graph.QUERIES["similar_pairs_all"](spark, DATA).collect()]
+    assert len(got) == len(set(got)) and set(got) == want
+    same = {tuple(r) for r in graph.QUERIES["similar_pairs"](spark, DATA).collect()}
+    assert same < want
