@@ -21,7 +21,8 @@ only after their rows have been counted.
 
 A pair at a similarity of 0.75 shares a region of the first depth in at least one of 16 trees
 with probability 1 - 2e-6, and passes the filter with 1 - 2e-6. Regions that go deeper, or to
-salted parts, trade some of this for bounded work, as the method does.
+salted parts, part pairs at the threshold; so every region of the first depth that is too large
+is also worked whole, block against block, for members still apart. Its work is quadratic in it.
 
 Defined results: a null or empty text, or one of white space, has no set: n_shingles 0, linked
 with nothing. Under five words the whole sequence is the one shingle. Equal doc_ids are one
@@ -32,6 +33,7 @@ from __future__ import annotations
 
 import hashlib
 from collections.abc import Iterator
+from functools import reduce
 
 import numpy as np
 import pyarrow as pa
@@ -48,6 +50,8 @@ DEPTHS = (2, 4, 8, 16)
 REGION, SMALL, NEAR = 1500, 24, 4
 AGREE = 32
 PART = 1000
+#: Members of a block of a crowded region of the first depth; a task compares two blocks at a time.
+BLOCK = 2000
 #: Nearest candidates that a member still apart from its region gives, pass by pass; the last pass gives all.
 WIDER = (16, 128, None)
 #: Bits of the finer sketch of members apart, and how many agree at least: 1792 are expected at 0.75, with a deviation of 15.
@@ -123,9 +127,19 @@ def forest(reps: DataFrame) -> DataFrame:
     return reps.mapInArrow(run, "rep long, " + ", ".join(f"k{i} long" for i in range(len(DEPTHS))) + ", tail binary, sketch binary")
 
 
-def regions(trees: DataFrame) -> DataFrame:
-    """key, tail, rep, sketch: every row under the key of the first depth at which its region is small enough."""
-    key, hot = F.col("k0"), None
+def blocks(trees: DataFrame, crowd: DataFrame) -> DataFrame:
+    """key, tail, rep: the rows of crowded regions of the first depth, each under the keys of all pairs of blocks that
+    its block is in, so that any two of a region share a key however large it is."""
+    n = F.ceil(F.col("n") / BLOCK)
+    rows = trees.join(crowd, "k0").withColumn("own", F.pmod(F.xxhash64("rep", "k0"), n))
+    rows = rows.withColumn("other", F.explode(F.sequence(F.lit(0).cast("long"), n - 1))).filter((n == 1) | (F.col("own") != F.col("other")))
+    return rows.select(F.xxhash64(F.lit("block"), "k0", F.least("own", "other"), F.greatest("own", "other")).alias("key"), "tail", "rep")
+
+
+def regions(trees: DataFrame) -> tuple[DataFrame, DataFrame | None]:
+    """key, tail, rep, sketch: every row under the key of the first depth at which its region is small enough. And
+    the blocks of the regions that are not small enough at the first depth, whose pairs deeper keys may part."""
+    key, hot, whole = F.col("k0"), None, None
     for i in range(len(DEPTHS)):
         wide = trees if hot is None else trees.join(hot, f"k{i - 1}", "left_semi")
         crowd = stored(wide.groupBy(f"k{i}").agg(F.count(F.lit(1)).alias("n")).filter(F.col("n") > REGION).select(f"k{i}", "n"), "crowded")
@@ -133,12 +147,14 @@ def regions(trees: DataFrame) -> DataFrame:
         if not n:
             break
         hot = F.broadcast(crowd) if n <= BROADCAST_KEYS else crowd
+        if i == 0:
+            whole = stored(blocks(trees.select("k0", "tail", "rep"), hot), "blocks")
         trees = trees.join(hot.withColumnRenamed("n", f"h{i}"), f"k{i}", "left")
         crowded = F.col(f"h{i}").isNotNull()
         if i == len(DEPTHS) - 1:
-            return salted(trees.select("*", key.alias("key")), f"k{i}", f"h{i}", most)
+            return salted(trees.select("*", key.alias("key")), f"k{i}", f"h{i}", most), whole
         key = F.when(crowded & (key == F.col(f"k{i}")), F.col(f"k{i + 1}")).otherwise(key)
-    return trees.select(key.alias("key"), "tail", "rep", "sketch")
+    return trees.select(key.alias("key"), "tail", "rep", "sketch"), whole
 
 
 def salted(trees: DataFrame, k: str, size: str, most: int) -> DataFrame:
@@ -382,9 +398,10 @@ def near_duplicates(docs: DataFrame) -> DataFrame:
     """doc_id, n_shingles, component_id, kept for every document."""
     sigs = stored(signatures(docs), "signatures")
     classes = stored(sigs.filter("digest is not null").groupBy("digest", "sig").agg(F.min("doc_id").alias("rep")), "classes")
-    placed_in = regions(forest(classes.select("rep", "sig")))
+    placed_in, shallow = regions(forest(classes.select("rep", "sig")))
     pairs = stored(candidates(placed_in).select("a", "b", "agree"), "candidates")
-    wanted = stored(pairs.select(F.explode(F.array("a", "b")).alias("doc_id")).distinct(), "wanted")
+    wanted = pairs.select(F.explode(F.array("a", "b")).alias("doc_id"))
+    wanted = stored((wanted if shallow is None else wanted.unionByName(shallow.select(F.col("rep").alias("doc_id")))).distinct(), "wanted")
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), text_of(docs).alias("text"))
     sets = stored(packed_sets(rows.join(small(wanted, wanted.count()), "doc_id", "left_semi")), "sets")
     links, rest = None, pairs
@@ -401,8 +418,9 @@ def near_duplicates(docs: DataFrame) -> DataFrame:
             side = lambda c, x: small(where.select(F.col("id").alias(c), F.col("component").alias(x)), where_n)  # noqa: E731, B023
             rest = rest.join(small(chosen, n), ["a", "b"], "left_anti").join(side("a", "ca"), "a", "left").join(side("b", "cb"), "b", "left")
             rest = stored(rest.filter(F.coalesce("ca", "a") != F.coalesce("cb", "b")).select("a", "b", "agree"), "apart")
-    if (crowds := crowded_regions(placed_in)) is not None:
-        where = join_apart(crowds, sets, pairs.select("a", "b"), where)
+    crowds = [c.select("key", "tail", "rep") for c in (crowded_regions(placed_in), shallow) if c is not None]
+    if crowds:
+        where = join_apart(reduce(DataFrame.unionByName, crowds), sets, pairs.select("a", "b"), where)
     placed = classes.select("digest", "rep").join(small(where.withColumnRenamed("id", "rep"), where.count()), "rep", "left").select("digest", F.coalesce("component", "rep").alias("component_id"))
     out = sigs.select("doc_id", "n_shingles", "digest").join(placed, "digest", "left").withColumn("component_id", F.coalesce("component_id", "doc_id"))
     return out.select("doc_id", "n_shingles", "component_id", (F.col("doc_id") == F.col("component_id")).alias("kept"))
