@@ -36,8 +36,10 @@ def drop_boilerplate(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataF
 
 def drop_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Of each group of near duplicates the document with the least doc_id stays."""
-    gone = neardup.near_duplicates(docs).filter(~F.col("kept")).select("doc_id").distinct()
-    return docs.join(gone, "doc_id", "left_anti").select(*docs.columns)
+    keyed = docs.withColumn("__lm_key", neardup.row_key(docs))
+    found = neardup.near_duplicates(keyed.select(F.col("__lm_key").alias("doc_id"), "text"))
+    gone = found.filter(~F.col("kept")).select(F.col("doc_id").alias("__lm_key")).distinct()
+    return keyed.join(gone, "__lm_key", "left_anti").select(*docs.columns)
 
 
 def drop_repeated_passages(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -26,7 +26,9 @@ is also worked whole, block against block, for members still apart. Its work is
 
 Defined results: a null or empty text, or one of white space, has no set: n_shingles 0, linked
 with nothing. Under five words the whole sequence is the one shingle. Equal doc_ids are one
-document with the union of the rows' links. Other columns are ignored.
+document with the union of the rows' links. A null doc_id counts as larger than all others: null-id
+rows of one text are one document, whose number is a digest of the text from NULL_IDS on. Other
+columns are ignored.
 """
 
 from __future__ import annotations
@@ -37,7 +39,7 @@ from functools import reduce
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from livemono.llm.common import stored, table, text_of
@@ -59,6 +61,7 @@ BITS, AGREE_BITS = 2048, 1720
 #: Keys of regions that travel with a member, least first: those of all trees, and of parts on four levels.
 KEYS = 4 * TREES
 BROADCAST_KEYS, BROADCAST_ROWS = 100_000, 1_000_000
+NULL_IDS = 1 << 62
 A = constants(HASHES, 11)
 FINE = constants(BITS, 12)
 
@@ -83,7 +86,7 @@ def signature(s: np.ndarray, by: np.ndarray = A) -> np.ndarray:
 
 
 def signatures(docs: DataFrame) -> DataFrame:
-    """doc_id, n_shingles, digest (of the set), sig (HASHES 32-bit values)."""
+    """doc_id, nameless (a null doc_id, see `keyed`), n_shingles, digest (of the set), sig (HASHES 32-bit values)."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -93,10 +96,18 @@ def signatures(docs: DataFrame) -> DataFrame:
                     n.append(len(s))
                     digest.append(hashlib.blake2b(s.tobytes(), digest_size=16).digest() if len(s) else None)
                     sig.append(signature(s).tobytes() if len(s) else None)
-                yield pa.RecordBatch.from_pydict({"doc_id": batch.column("doc_id")[lo:hi], "n_shingles": pa.array(n, pa.int64()), "digest": pa.array(digest, pa.binary()), "sig": pa.array(sig, pa.binary())})
+                yield pa.RecordBatch.from_pydict({"doc_id": batch.column("doc_id")[lo:hi], "nameless": batch.column("nameless")[lo:hi], "n_shingles": pa.array(n, pa.int64()), "digest": pa.array(digest, pa.binary()), "sig": pa.array(sig, pa.binary())})
 
-    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), text_of(docs).alias("text"))
-    return rows.mapInArrow(run, "doc_id long, n_shingles long, digest binary, sig binary")
+    return keyed(docs).mapInArrow(run, "doc_id long, nameless boolean, n_shingles long, digest binary, sig binary")
+
+
+def keyed(docs: DataFrame) -> DataFrame:
+    """doc_id, text without nulls: a null doc_id becomes a digest of its text, above the ids of others."""
+    return docs.select(row_key(docs).alias("doc_id"), text_of(docs).alias("text"), F.col("doc_id").isNull().alias("nameless"))
+
+
+def row_key(docs: DataFrame) -> Column:
+    return F.coalesce(F.col("doc_id").cast("long"), F.lit(NULL_IDS) + F.xxhash64(text_of(docs)).bitwiseAND(NULL_IDS - 1))
 
 
 def region_keys(order: np.ndarray, depth: int) -> np.ndarray:
@@ -402,7 +413,7 @@ def near_duplicates(docs: DataFrame) -> DataFrame:
     pairs = stored(candidates(placed_in).select("a", "b", "agree"), "candidates")
     wanted = pairs.select(F.explode(F.array("a", "b")).alias("doc_id"))
     wanted = stored((wanted if shallow is None else wanted.unionByName(shallow.select(F.col("rep").alias("doc_id")))).distinct(), "wanted")
-    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), text_of(docs).alias("text"))
+    rows = keyed(docs)
     sets = stored(packed_sets(rows.join(small(wanted, wanted.count()), "doc_id", "left_semi")), "sets")
     links, rest = None, pairs
     for last in (False, False, True):
@@ -422,8 +433,8 @@ def near_duplicates(docs: DataFrame) -> DataFrame:
     if crowds:
         where = join_apart(reduce(DataFrame.unionByName, crowds), sets, pairs.select("a", "b"), where)
     placed = classes.select("digest", "rep").join(small(where.withColumnRenamed("id", "rep"), where.count()), "rep", "left").select("digest", F.coalesce("component", "rep").alias("component_id"))
-    out = sigs.select("doc_id", "n_shingles", "digest").join(placed, "digest", "left").withColumn("component_id", F.coalesce("component_id", "doc_id"))
-    return out.select("doc_id", "n_shingles", "component_id", (F.col("doc_id") == F.col("component_id")).alias("kept"))
+    out = sigs.select("doc_id", "nameless", "n_shingles", "digest").join(placed, "digest", "left").withColumn("component_id", F.coalesce("component_id", "doc_id"))
+    return out.select(F.when(~F.col("nameless"), F.col("doc_id")).alias("doc_id"), "n_shingles", "component_id", (F.col("doc_id") == F.col("component_id")).alias("kept"))
 
 
 def op1_lsh_forest(spark: SparkSession, sf_dir: str) -> DataFrame:

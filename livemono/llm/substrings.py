@@ -11,9 +11,10 @@ far stay; all others are reported as they lose. So a passage that a third of all
 needs memory for its distinct windows only. Reported windows go back as word ranges per doc_id.
 
 Defined results: null or empty text has no words and nothing removed; texts under WINDOW words
-lose nothing; within one doc_id repeats are kept; rows of one doc_id are taken as one document's
-copies; a null doc_id counts as larger than all others; an empty table gives an empty result;
-other columns are kept by `drop_repeats`.
+lose nothing; within one doc_id repeats are kept, among its rows too, and every row's ranges hold
+for its own text; a null doc_id counts as larger than all others, and null-id rows of different
+texts are documents of their own, in the order of a digest of the text; an empty table gives an
+empty result; other columns are kept by `drop_repeats`.
 """
 
 from __future__ import annotations
@@ -93,31 +94,31 @@ class SuperKmers:
 
 
 def super_kmers(docs: DataFrame, buckets: int) -> DataFrame:
-    """doc_id, text → bucket, block: the bucket's share of a task's super-k-mers, compressed."""
+    """doc_id, row, text → bucket, block: the bucket's share of a task's super-k-mers, compressed."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         import zstandard
 
-        held: dict[int, list[tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]]] = defaultdict(list)
+        held: dict[int, list[tuple[np.ndarray, ...]]] = defaultdict(list)
         pressed, seen = zstandard.ZstdCompressor(level=1), 0
 
         def send() -> pa.RecordBatch:
             names, blocks = sorted(held), []
             for b in names:
-                doc, pos, n, text = (np.concatenate(x) for x in zip(*held[b], strict=True))
-                blocks.append(pressed.compress(struct.pack("<Q", len(doc)) + doc.astype("<i8").tobytes() + pos.tobytes() + n.tobytes() + text.tobytes()))
+                doc, row, pos, n, text = (np.concatenate(x) for x in zip(*held[b], strict=True))
+                blocks.append(pressed.compress(struct.pack("<Q", len(doc)) + doc.astype("<i8").tobytes() + row.astype("<i8").tobytes() + pos.tobytes() + n.tobytes() + text.tobytes()))
             held.clear()
             return pa.RecordBatch.from_pydict({"bucket": pa.array(names, pa.int64()), "block": pa.array(blocks, pa.binary())})
 
         for batch in batches:
-            ids = batch.column("doc_id").to_numpy(zero_copy_only=False)
+            ids, own = (batch.column(c).to_numpy(zero_copy_only=False) for c in ("doc_id", "row"))
             for lo, hi, data, off in text_slices(batch, "text"):
                 k = SuperKmers(data, off, buckets)
                 if len(k.bucket):
                     cut = np.concatenate(([0], np.flatnonzero(np.diff(k.bucket)) + 1, [len(k.bucket)])).tolist()
-                    doc = ids[lo:hi][k.owner]
+                    doc, row = ids[lo:hi][k.owner], own[lo:hi][k.owner]
                     for a, b in zip(cut[:-1], cut[1:], strict=True):
-                        held[int(k.bucket[a])].append((doc[a:b], k.pos[a:b], k.n_windows[a:b], k.text[k.off[a] : k.off[b]].copy()))
+                        held[int(k.bucket[a])].append((doc[a:b], row[a:b], k.pos[a:b], k.n_windows[a:b], k.text[k.off[a] : k.off[b]].copy()))
                 seen += len(data)
                 if seen >= GATHER:
                     yield send()
@@ -128,53 +129,57 @@ def super_kmers(docs: DataFrame, buckets: int) -> DataFrame:
     return docs.mapInArrow(run, "bucket long, block binary")
 
 
-def windows_of(block: bytes) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    """Two hashes, doc and first word of every window of a block."""
+def windows_of(block: bytes) -> tuple[np.ndarray, ...]:
+    """Two hashes, doc, first word and row of every window of a block."""
     (k,) = struct.unpack_from("<Q", block)
-    doc, pos, n = np.frombuffer(block, "<i8", k, 8), np.frombuffer(block, "<u4", k, 8 + 8 * k), np.frombuffer(block, "<u4", k, 8 + 12 * k)
-    text = np.frombuffer(block, np.uint8, offset=8 + 16 * k)
+    doc, row = np.frombuffer(block, "<i8", k, 8), np.frombuffer(block, "<i8", k, 8 + 8 * k)
+    pos, n = np.frombuffer(block, "<u4", k, 8 + 16 * k), np.frombuffer(block, "<u4", k, 8 + 20 * k)
+    text = np.frombuffer(block, np.uint8, offset=8 + 24 * k)
     w = Words(text, np.array([0, len(text)]))
     words = n.astype(np.int64) + WINDOW - 1
     begin = np.cumsum(words) - words
     within = np.arange(int(n.sum())) - np.repeat(np.cumsum(n, dtype=np.int64) - n, n)
     at = np.repeat(begin, n) + within
     h = [window_hashes(w.hashes(p), WINDOW, seed)[at] for p, seed in ((P1, 21), (P2, 22))]
-    return h[0], h[1], np.repeat(doc, n), np.repeat(pos, n).astype(np.int64) + within
+    return h[0], h[1], np.repeat(doc, n), np.repeat(pos, n).astype(np.int64) + within, np.repeat(row, n)
 
 
-def fold(parts: list[tuple[np.ndarray, ...]]) -> tuple[tuple[np.ndarray, ...], tuple[np.ndarray, np.ndarray]]:
-    """Windows → those in the least doc_id of their kind, and (doc, first word) of all others."""
-    h, g, doc, pos = (np.concatenate(x) for x in zip(*parts, strict=True))
+def fold(parts: list[tuple[np.ndarray, ...]]) -> tuple[tuple[np.ndarray, ...], tuple[np.ndarray, ...]]:
+    """Windows → those in the least doc_id of their kind, and (doc, first word, row) of all others. Among
+    null ids (LAST) the least row counts as the least doc_id; without rows they are one document."""
+    h, g, doc, pos, *row = (np.concatenate(x) for x in zip(*parts, strict=True))
     order = np.argsort(h)
     same = h[order[1:]] == h[order[:-1]]
     many = np.zeros(len(h), bool)
     many[order[1:]] |= same
     many[order[:-1]] |= same
     at = np.flatnonzero(many)
-    at = at[np.lexsort((doc[at], g[at], h[at]))]
+    at = at[np.lexsort((*(x[at] for x in row), doc[at], g[at], h[at]))]
     lost = np.zeros(len(h), bool)
     if len(at):
         new = np.ones(len(at), bool)
         new[1:] = (h[at[1:]] != h[at[:-1]]) | (g[at[1:]] != g[at[:-1]])
-        least = doc[at[np.flatnonzero(new)]][np.cumsum(new) - 1]
-        lost[at[doc[at] > least]] = True
+        least = at[np.flatnonzero(new)][np.cumsum(new) - 1]
+        lost[at[doc[at] > doc[least]]] = True
+        for x in row:
+            lost[at[(doc[at] == LAST) & (x[at] > x[least])]] = True
     kept = ~lost
-    return (h[kept], g[kept], doc[kept], pos[kept]), (doc[lost], pos[lost])
+    return tuple(x[kept] for x in (h, g, doc, pos, *row)), tuple(x[lost] for x in (doc, pos, *row))
 
 
-def ranges(doc: np.ndarray, pos: np.ndarray) -> pa.RecordBatch:
-    """Windows → doc_id, start, stop: runs of words they cover."""
-    order = np.lexsort((pos, doc))
-    doc, pos = doc[order], pos[order]
+def ranges(doc: np.ndarray, pos: np.ndarray, row: np.ndarray) -> pa.RecordBatch:
+    """Windows → doc_id, row, start, stop: runs of words they cover."""
+    order = np.lexsort((pos, row, doc))
+    doc, pos, row = doc[order], pos[order], row[order]
     new = np.ones(len(doc), bool)
-    new[1:] = (doc[1:] != doc[:-1]) | (pos[1:] > pos[:-1] + WINDOW)
+    new[1:] = (doc[1:] != doc[:-1]) | (row[1:] != row[:-1]) | (pos[1:] > pos[:-1] + WINDOW)
     first = np.flatnonzero(new)
     last = np.append(first[1:], len(doc)) - 1
-    return pa.RecordBatch.from_pydict({"doc_id": pa.array(doc[first]), "start": pa.array(pos[first]), "stop": pa.array(pos[last] + WINDOW)})
+    return pa.RecordBatch.from_pydict({"doc_id": pa.array(doc[first]), "row": pa.array(row[first]), "start": pa.array(pos[first]), "stop": pa.array(pos[last] + WINDOW)})
 
 
 def repeated_ranges(blocks: DataFrame) -> DataFrame:
-    """bucket, block → doc_id, start, stop of repeated words, by folding each bucket."""
+    """bucket, block → doc_id, row, start, stop of repeated words, by folding each bucket."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         import zstandard
@@ -197,7 +202,7 @@ def repeated_ranges(blocks: DataFrame) -> DataFrame:
                 yield ranges(*lost)
 
     parts = int(blocks.sparkSession.conf.get("spark.sql.shuffle.partitions"))
-    return blocks.repartition(parts, "bucket").sortWithinPartitions("bucket").mapInArrow(run, "doc_id long, start long, stop long")
+    return blocks.repartition(parts, "bucket").sortWithinPartitions("bucket").mapInArrow(run, "doc_id long, row long, start long, stop long")
 
 
 def drop_repeats(docs: DataFrame, digest: bool = False) -> DataFrame:
@@ -206,12 +211,13 @@ def drop_repeats(docs: DataFrame, digest: bool = False) -> DataFrame:
     A text that loses nothing stays as it is; of others the kept words are joined by one space.
     """
     parts = int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions"))
-    rows = docs.select(F.coalesce(F.col("doc_id").cast("long"), F.lit(LAST)).alias("doc_id"), text_of(docs).alias("text"))
+    rows = docs.select(F.coalesce(F.col("doc_id").cast("long"), F.lit(LAST)).alias("doc_id"), text_of(docs).alias("text"), F.xxhash64(text_of(docs)).alias("row"))
     found = repeated_ranges(super_kmers(rows, BUCKETS_PER_PARTITION * parts)).withColumn("r", F.struct("start", "stop"))
-    found = stored(found.groupBy(F.col("doc_id").alias("__lm_id")).agg(F.collect_list("r").alias("__lm_cut")), "repeats")
+    found = stored(found.groupBy(F.col("doc_id").alias("__lm_id"), F.col("row").alias("__lm_row")).agg(F.collect_list("r").alias("__lm_cut")), "repeats")
     keep = [c for c in docs.columns if c not in ("n_words", "n_removed")]
     base = docs.select("doc_id", "text") if digest else docs.select(*keep)
-    both = base.join(found, F.coalesce(F.col("doc_id").cast("long"), F.lit(LAST)) == F.col("__lm_id"), "left").withColumn("text", text_of(base))
+    same = (F.coalesce(F.col("doc_id").cast("long"), F.lit(LAST)) == F.col("__lm_id")) & (F.xxhash64(text_of(base)) == F.col("__lm_row"))
+    both = base.join(found, same, "left").withColumn("text", text_of(base))
     names = base.columns
     both = both.select(*names, F.col("__lm_cut.start").alias("__lm_start"), F.col("__lm_cut.stop").alias("__lm_stop"))
 
