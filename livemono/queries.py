@@ -82,7 +82,7 @@ for _view, _hops in (("activity", 2), ("purchase", 2), ("links", 2), ("session",
     query(f"live_bfs_{_view}", uk(_view, BFS, "level"))(lambda s, d, v=_view, h=_hops: level(s, d, v, h))
 for _view in ("activity", "purchase"):
     query(f"live_sssp_{_view}", uk(_view, SSSP, "cost"))(lambda s, d, v=_view: cost(s, d, v))
-for _view in ("basket", "basket2", "shared_lines", "links", "talk"):
+for _view in ("basket", "basket2", "purchase", "shared_lines", "links", "talk"):
     query(f"live_cc_{_view}", uk(_view, LABEL, "label", None))(lambda s, d, v=_view: label(s, d, v))
 
 

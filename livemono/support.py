@@ -9,10 +9,10 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 from pyspark.sql.window import Window
 
-from livemono.functions.ids import KINDS, owner, text_vertex
+from livemono.functions.ids import KINDS, md5_long, owner, text_vertex
 from livemono.operators import fixpoint, rules, static_graph, topology
 from livemono.operators import timeline as tl
-from livemono.operators.graph import LiveGraph, lightest
+from livemono.operators.graph import LiveGraph, in_batches, lightest
 from livemono.oracles import BFS, FIRST, LABEL, SSSP, VIEWS, With
 from livemono.plans.lineage import once, shared_dir, written
 from livemono.queries import ENDS, HALF, MD5, cost, edges_of, first, history, history_sql, label, level, masks, query, reach_sql, source_of
@@ -354,6 +354,25 @@ def _(s, d):
     return out
 
 
+@query("source_scaling_reach_purchase")
+def _(s, d):
+    """64 sources inside the largest component of all purchases; no SQL: 64 reach sets by recursion take too long."""
+    labels = label(s, d, "purchase")
+    largest = labels.groupBy("label").agg(F.count(F.lit(1)).alias("n")).orderBy(F.desc("n"), "label").limit(1).select("label")
+    inside = labels.join(F.broadcast(largest), "label", "left_semi").orderBy(md5_long(F.col("v").cast("string")), "v").limit(64)
+    g = LiveGraph(s, hops=2).register(rules.reach_mask("m0"), rules.reach_mask("m1"))
+    for i, r in enumerate(inside.collect()):
+        g.init(f"m{i // 60}", r["v"], 1 << (i % 60))
+    reach = written(in_batches(g, load_view(s, d, "purchase"), 2).state(), "reach")
+    out = None
+    for k in (1, 2, 4, 8, 16, 32, 64):
+        words = [((1 << min(k, 60)) - 1, "m0"), ((1 << max(k - 60, 0)) - 1, "m1")]
+        hit = [F.coalesce(F.col(m), F.lit(0)).bitwiseAND(F.lit(bits).cast("long")) != 0 for bits, m in words]
+        one = reach.filter(hit[0] | hit[1]).agg(F.lit(k).cast("long").alias("k"), F.count(F.lit(1)).alias("reached"))
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
 # ---- variants and worst cases -------------------------------------------------------------
 
 

@@ -48,3 +48,13 @@ def test_similar_pairs_of_all_labels(spark, monkeypatch):
     assert len(got) == len(set(got)) and set(got) == want
     same = {tuple(r) for r in graph.QUERIES["similar_pairs"](spark, DATA).collect()}
     assert same < want
+
+
+def test_components_and_sources_on_all_purchases(spark):
+    sizes = {}
+    for r in graph.QUERIES["live_cc_purchase"](spark, DATA).collect():
+        sizes[r["label"]] = sizes.get(r["label"], 0) + 1
+    ends = load_view(spark, DATA, "purchase").selectExpr("explode(array(src, dst)) AS v").distinct().count()
+    assert sum(sizes.values()) == ends
+    got = {r["k"]: r["reached"] for r in graph.QUERIES["source_scaling_reach_purchase"](spark, DATA).collect()}
+    assert got == dict.fromkeys((1, 2, 4, 8, 16, 32, 64), max(sizes.values()))
