@@ -3,39 +3,42 @@
 A text's set is its distinct 5-word shingles, lower-cased A-Z, as 64-bit hashes. Equal sets are
 one class, found by a digest, with its least doc_id as representative. A representative has 64
 MinHash values; tree t of the forest orders all representatives by the values from place 4 t on,
-round the end. Representatives that agree on the first DEPTH values of a tree share a region of
-it. A region of more than REGION of them goes on to the next depth, 4, 8, then 16 values, in
-that region alone; a region still larger at the last depth holds nearly equal sets and is dealt
-to salted parts, differently in every tree, whose first members are dealt again until one part
+round the end. Representatives that agree on the first DEPTHS[0] values of a tree share a region
+of it. A region of more than `region` of them goes on to the next depth, 4, 8, then 16 values,
+in that region alone; one still larger at the last depth holds nearly equal sets and is dealt to
+salted parts, differently in every tree, whose first members are dealt again until one part
 holds them.
 
-Inside a region, in sorted order, neighbours of the longest common prefix come first; candidates
-are the pairs that agree in at least half of all 64 values (64 bytes of them travel along). A
-small region gives all of these, a large one a spanning forest of the best and each member's
-nearest few. Candidates are confirmed on full sets, in three rounds: each document's best
-candidate; then the best between documents not yet connected; then all that are left between
-such. Only pairs that the links already connect are skipped, so no link that matters is lost
-by the rounds. Members of a large region that are still apart from its largest component then
-give more of their candidates, pass by pass, until none has more. Tables of ids are broadcast
-only after their rows have been counted.
+Each region is read in the tree's order. There the neighbours of a row are those with the longest
+common prefix, so candidates are a row's next `near` neighbours on either side, or the whole region
+where it has at most `small` members, if they agree in at least half of all 64 values (64 bytes of
+them travel along). Candidates are confirmed on full sets, in rounds: each document's best
+candidate; then the best between documents not yet connected; then all that are left between such.
+
+A wide region, one of more than `small` members at the first depth, however deep its rows have gone,
+is then worked whole: members outside its largest component against all members, tile by tile.
+Tiles are tasks of bounded size. A first pass over the 64 bytes finds the members that agree with
+one of another component; a second one counts exact intersections of full sets of these, by matrix
+products for shingles that many share and by posting lists for the others, and hands on a star for
+each component that its links form. Nothing is left out by a region's size; only pairs that are
+connected already are skipped, and a pair's rows never leave a task.
 
 A pair at a similarity of 0.75 shares a region of the first depth in at least one of 16 trees
-with probability 1 - 2e-6, and passes the filter with 1 - 2e-6. Regions that go deeper, or to
-salted parts, part pairs at the threshold; so every region of the first depth that is too large
-is also worked whole, block against block, for members still apart. Its work is quadratic in it.
+with probability 1 - 2e-6, and passes the 64 bytes with 1 - 2e-6. Work in a wide region is its
+members outside the largest component times all its members, at 10 to 200 ns each.
 
 Defined results: a null or empty text, or one of white space, has no set: n_shingles 0, linked
 with nothing. Under five words the whole sequence is the one shingle. Equal doc_ids are one
 document with the union of the rows' links. A null doc_id counts as larger than all others: null-id
-rows of one text are one document, whose number is a digest of the text from NULL_IDS on. Other
-columns are ignored.
+rows of one text are one document, whose number is a digest of the text from NULL_IDS on; kept is
+never null. Other columns are ignored.
 """
 
 from __future__ import annotations
 
 import hashlib
 from collections.abc import Iterator
-from functools import reduce
+from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
@@ -43,27 +46,34 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from livemono.llm.common import stored, table, text_of
-from livemono.llm.components import components
+from livemono.llm.components import components, local_roots
 from livemono.llm.textkit import LOWER, Words, constants, mix, text_slices, window_hashes
 
 SHINGLE, PERCENT = 5, 75
 HASHES, TREES, STEP = 64, 16, 4
 DEPTHS = (2, 4, 8, 16)
-REGION, SMALL, NEAR = 1500, 24, 4
 AGREE = 32
-PART = 1000
-#: Members of a block of a crowded region of the first depth; a task compares two blocks at a time.
-BLOCK = 2000
-#: Nearest candidates that a member still apart from its region gives, pass by pass; the last pass gives all.
-WIDER = (16, 128, None)
-#: Bits of the finer sketch of members apart, and how many agree at least: 1792 are expected at 0.75, with a deviation of 15.
-BITS, AGREE_BITS = 2048, 1720
-#: Keys of regions that travel with a member, least first: those of all trees, and of parts on four levels.
-KEYS = 4 * TREES
 BROADCAST_KEYS, BROADCAST_ROWS = 100_000, 1_000_000
 NULL_IDS = 1 << 62
 A = constants(HASHES, 11)
-FINE = constants(BITS, 12)
+
+
+@dataclass(frozen=True)
+class Limits:
+    """Sizes that steer the work; classes do not depend on them."""
+
+    #: Members of a region that gives all its pairs, and neighbours on either side that a member of a wider one gives.
+    small: int = 24
+    near: int = 4
+    #: Members with which a region goes on to the next depth, and of a salted part at the last.
+    region: int = 400
+    #: Least and most members of a side of a tile (between them a third of the region), and shingles of a side.
+    block: tuple[int, int] = (512, 2048)
+    weight: int = 1_000_000
+
+
+def tree_turns() -> np.ndarray:
+    return (np.arange(TREES)[:, None] * STEP + np.arange(max(DEPTHS))) % HASHES
 
 
 def shingle_sets(data: np.ndarray, off: np.ndarray) -> Iterator[np.ndarray]:
@@ -75,13 +85,13 @@ def shingle_sets(data: np.ndarray, off: np.ndarray) -> Iterator[np.ndarray]:
         yield np.unique(window_hashes(own, SHINGLE)) if len(own) >= SHINGLE else window_hashes(own, len(own), 100 + len(own))[:1] if len(own) else own
 
 
-def signature(s: np.ndarray, by: np.ndarray = A) -> np.ndarray:
+def signature(s: np.ndarray) -> np.ndarray:
     """Least values of a set under multiply-shift hashes, one for each constant."""
-    out = np.full(len(by), 0xFFFFFFFF, np.uint32)
-    step = (1 << 16) // len(by)
+    out = np.full(HASHES, 0xFFFFFFFF, np.uint32)
+    step = (1 << 16) // HASHES
     with np.errstate(over="ignore"):
         for lo in range(0, len(s), step):
-            np.minimum(out, ((s[lo : lo + step, None] * by) >> np.uint64(32)).min(axis=0).astype(np.uint32), out=out)
+            np.minimum(out, ((s[lo : lo + step, None] * A) >> np.uint64(32)).min(axis=0).astype(np.uint32), out=out)
     return out
 
 
@@ -119,188 +129,152 @@ def region_keys(order: np.ndarray, depth: int) -> np.ndarray:
     return key.view(np.int64)
 
 
+def sketches(batch: pa.RecordBatch) -> tuple[np.ndarray, np.ndarray]:
+    """The values of a batch's column sig, and a byte of each."""
+    sig = np.frombuffer(b"".join(batch.column("sig").to_pylist()), np.uint32).reshape(-1, HASHES)
+    return sig, (sig & 0xFF).astype(np.uint8)
+
+
+def rows_of(matrix: np.ndarray) -> pa.Array:
+    return pa.array([r.tobytes() for r in matrix], pa.binary())
+
+
 def forest(reps: DataFrame) -> DataFrame:
     """rep, sig → one row per tree: k0 ... k3 (region keys by depth), tail (the next values' bytes, the order within a region), rep, sketch."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        turns = (np.arange(TREES)[:, None] * STEP + np.arange(max(DEPTHS))) % HASHES
+        turns = tree_turns()
         for batch in batches:
             for lo in range(0, len(batch), 4096):
                 part = batch.slice(lo, 4096)
-                sig = np.frombuffer(b"".join(part.column("sig").to_pylist()), np.uint32).reshape(-1, HASHES)
-                sketch = pa.array([r.tobytes() for r in (sig & 0xFF).astype(np.uint8)], pa.binary())
+                sig, bytes_ = sketches(part)
+                sketch = rows_of(bytes_)
                 for t in range(TREES):
                     order = np.concatenate((np.full((len(sig), 1), t, np.uint32), sig[:, turns[t]]), axis=1)
-                    tail = np.ascontiguousarray(order[:, 1 + DEPTHS[0] : 5 + DEPTHS[0]], ">u4")
+                    tail = np.ascontiguousarray(order[:, 1 + DEPTHS[0] : 7 + DEPTHS[0]], ">u4")
                     columns = {f"k{i}": pa.array(region_keys(order, d)) for i, d in enumerate(DEPTHS)}
-                    yield pa.RecordBatch.from_pydict({"rep": part.column("rep"), **columns, "tail": pa.array([r.tobytes() for r in tail], pa.binary()), "sketch": sketch})
+                    yield pa.RecordBatch.from_pydict({"rep": part.column("rep"), **columns, "tail": rows_of(tail), "sketch": sketch})
 
     return reps.mapInArrow(run, "rep long, " + ", ".join(f"k{i} long" for i in range(len(DEPTHS))) + ", tail binary, sketch binary")
 
 
-def blocks(trees: DataFrame, crowd: DataFrame) -> DataFrame:
-    """key, tail, rep: the rows of crowded regions of the first depth, each under the keys of all pairs of blocks that
-    its block is in, so that any two of a region share a key however large it is."""
-    n = F.ceil(F.col("n") / BLOCK)
-    rows = trees.join(crowd, "k0").withColumn("own", F.pmod(F.xxhash64("rep", "k0"), n))
-    rows = rows.withColumn("other", F.explode(F.sequence(F.lit(0).cast("long"), n - 1))).filter((n == 1) | (F.col("own") != F.col("other")))
-    return rows.select(F.xxhash64(F.lit("block"), "k0", F.least("own", "other"), F.greatest("own", "other")).alias("key"), "tail", "rep")
-
-
-def regions(trees: DataFrame) -> tuple[DataFrame, DataFrame | None]:
-    """key, tail, rep, sketch: every row under the key of the first depth at which its region is small enough. And
-    the blocks of the regions that are not small enough at the first depth, whose pairs deeper keys may part."""
-    key, hot, whole = F.col("k0"), None, None
+def regions(trees: DataFrame, limits: Limits) -> DataFrame:
+    """key, k0, tail, rep, sketch: every row under the key of the first depth at which its region is small enough."""
+    key, hot = F.col("k0"), None
     for i in range(len(DEPTHS)):
-        wide = trees if hot is None else trees.join(hot, f"k{i - 1}", "left_semi")
-        crowd = stored(wide.groupBy(f"k{i}").agg(F.count(F.lit(1)).alias("n")).filter(F.col("n") > REGION).select(f"k{i}", "n"), "crowded")
+        rows = trees if hot is None else trees.join(hot, f"k{i - 1}", "left_semi")
+        crowd = stored(rows.groupBy(f"k{i}").agg(F.count(F.lit(1)).alias("n")).filter(F.col("n") > limits.region), "crowded")
         n, most = crowd.agg(F.count(F.lit(1)), F.max("n")).first()
         if not n:
             break
         hot = F.broadcast(crowd) if n <= BROADCAST_KEYS else crowd
-        if i == 0:
-            whole = stored(blocks(trees.select("k0", "tail", "rep"), hot), "blocks")
         trees = trees.join(hot.withColumnRenamed("n", f"h{i}"), f"k{i}", "left")
-        crowded = F.col(f"h{i}").isNotNull()
         if i == len(DEPTHS) - 1:
-            return salted(trees.select("*", key.alias("key")), f"k{i}", f"h{i}", most), whole
-        key = F.when(crowded & (key == F.col(f"k{i}")), F.col(f"k{i + 1}")).otherwise(key)
-    return trees.select(key.alias("key"), "tail", "rep", "sketch"), whole
+            return salted(trees.select("*", key.alias("key")), f"k{i}", f"h{i}", most, limits.region)
+        key = F.when(F.col(f"h{i}").isNotNull() & (key == F.col(f"k{i}")), F.col(f"k{i + 1}")).otherwise(key)
+    return trees.select(key.alias("key"), "k0", "tail", "rep", "sketch")
 
 
-def salted(trees: DataFrame, k: str, size: str, most: int) -> DataFrame:
-    """Rows whose region k is crowded go to parts of about PART rows, another dealing in every tree; the
+def salted(trees: DataFrame, k: str, size: str, most: int, part: int) -> DataFrame:
+    """Rows whose region k is crowded go to parts of about `part` rows, another dealing in every tree; the
     first members of parts go to parts again, level by level, until one part holds all that are left."""
-    wanted = ("key", "tail", "rep", "sketch")
+    wanted = ("key", "k0", "tail", "rep", "sketch")
     out = trees.filter(F.col(size).isNull()).select(*wanted)
-    rows = trees.filter(F.col(size).isNotNull()).select(F.col(k).alias("k"), F.col(size).alias("n"), "tail", "rep", "sketch")
+    rows = trees.filter(F.col(size).isNotNull()).select(F.col(k).alias("k"), F.col(size).alias("n"), "k0", "tail", "rep", "sketch")
     level = 0
     while True:
-        parts = F.ceil(F.col("n") / PART)
-        rows = rows.withColumn("parts", parts).withColumn("s", F.pmod(F.xxhash64("rep", "k", F.lit(level)), F.col("parts")))
-        out = out.unionByName(rows.select(F.xxhash64(F.lit("salt"), "k", "s", F.lit(level)).alias("key"), "tail", "rep", "sketch"))
-        most = -(-most // PART)
+        rows = rows.withColumn("parts", F.ceil(F.col("n") / part)).withColumn("s", F.pmod(F.xxhash64("rep", "k", F.lit(level)), F.col("parts")))
+        out = out.unionByName(rows.select(F.xxhash64(F.lit("salt"), "k", "s", F.lit(level)).alias("key"), "k0", "tail", "rep", "sketch"))
+        most = -(-most // part)
         if most <= 1:
             return out
-        firsts = rows.groupBy("k", "parts", "s").agg(F.min(F.struct("rep", "tail", "sketch")).alias("x"))
-        rows = firsts.filter("parts > 1").select("k", F.col("parts").alias("n"), "x.tail", "x.rep", "x.sketch")
+        firsts = rows.groupBy("k", "parts", "s").agg(F.min(F.struct("rep", "k0", "tail", "sketch")).alias("x"))
+        rows = firsts.filter("parts > 1").select("k", F.col("parts").alias("n"), "x.k0", "x.tail", "x.rep", "x.sketch")
         level += 1
 
 
-def region_pairs(rep: np.ndarray, sketch: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Candidate pairs (places, agreement) of one region's rows in sorted order."""
-    m = len(rep)
-    if m == 2:
-        n = int((sketch[0] == sketch[1]).sum())
-        return (np.array([0]), np.array([1]), np.array([n])) if n >= AGREE else (np.zeros(0, int),) * 3
-    if m <= SMALL:
+def neighbours(sketch: np.ndarray, limits: Limits) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Candidate pairs (places, agreement) of one region's rows in the tree's order."""
+    m = len(sketch)
+    if m <= limits.small:
         i, j = np.triu_indices(m, 1)
-        n = (sketch[i] == sketch[j]).sum(axis=1)
-        good = n >= AGREE
-        return i[good], j[good], n[good]
-    # Prim's algorithm for a spanning forest of the best, and each row's nearest few on the way
-    best, to = np.full(m, -1), np.zeros(m, int)
-    out_i, out_j, out_n = [], [], []
-    open_, cur = np.ones(m, bool), 0
-    for _ in range(m):
-        open_[cur] = False
-        n = (sketch == sketch[cur]).sum(axis=1)
-        n[cur] = -1
-        near = np.argpartition(-n, NEAR)[:NEAR]
-        near = near[n[near] >= AGREE]
-        out_i.append(np.full(len(near), cur))
-        out_j.append(near)
-        out_n.append(n[near])
-        better = open_ & (n > best)
-        best[better], to[better] = n[better], cur
-        nxt = int(np.argmax(np.where(open_, best, -2)))
-        if not open_[nxt]:
-            break
-        if best[nxt] >= AGREE:
-            out_i.append(np.array([nxt]))
-            out_j.append(np.array([to[nxt]]))
-            out_n.append(np.array([best[nxt]]))
-        cur = nxt
-    return np.concatenate(out_i), np.concatenate(out_j), np.concatenate(out_n)
-
-
-def pairs_apart(key: int, keys: np.ndarray, bits: np.ndarray, comp: np.ndarray, near: int | None) -> tuple[np.ndarray, np.ndarray, np.ndarray, bool]:
-    """Candidate pairs (places, agreement) between different components of a region, of every row outside its
-    largest: the near best of a row, or all. Last: whether some row has more. Of the regions that two rows share
-    (keys, padded with key), the one of least key gives the pair."""
-    bits = np.ascontiguousarray(bits).view(np.uint64)
-    names, size = np.unique(comp, return_counts=True)
-    out: list[tuple[np.ndarray, np.ndarray, np.ndarray]] = []
-    more = False
-    for cur in np.flatnonzero(comp != names[np.argmax(size)]).tolist():
-        n = BITS - np.bitwise_count(bits ^ bits[cur]).sum(axis=1, dtype=np.int64)
-        good = np.flatnonzero((n >= AGREE_BITS) & (comp != comp[cur]))
-        lower = keys[cur][keys[cur] < key]
-        if len(lower) and len(good):
-            good = good[~np.isin(keys[good], lower).any(axis=1)]
-        if near is not None and len(good) > near:
-            good, more = good[np.argsort(-n[good], kind="stable")[:near]], True
-        out.append((np.full(len(good), cur), good, n[good]))
-    i, j, n = (np.concatenate(x) for x in zip(*out, strict=True)) if out else (np.zeros(0, int),) * 3
-    return i, j, n, more
-
-
-def padded(lists: pa.ListArray, fill: np.ndarray) -> np.ndarray:
-    """Lists of at most KEYS numbers as rows of a matrix, filled up with each row's own."""
-    size = lists.value_lengths().to_numpy()
-    out = np.repeat(fill[:, None], KEYS, axis=1)
-    out[np.arange(KEYS) < size[:, None]] = lists.flatten().to_numpy()
-    return out
-
-
-def candidates(rows: DataFrame, near: int | None = None) -> DataFrame:
-    """a < b, agree, more: distinct candidate pairs of all regions. With a column component the pairs are
-    those of `pairs_apart` with near; more marks that some region has further ones."""
-    apart = "component" in rows.columns
-    width = BITS // 8 if apart else HASHES
+    else:
+        i = np.concatenate([np.arange(m - d) for d in range(1, limits.near + 1)])
+        j = i + np.repeat(np.arange(1, limits.near + 1), m - np.arange(1, limits.near + 1))
+    n = (sketch[i] == sketch[j]).sum(axis=1)
+    good = n >= AGREE
+    return i[good], j[good], n[good]
+
+
+def groups(batches: Iterator[pa.RecordBatch], key: str) -> Iterator[pa.Table]:
+    """Runs of equal keys of sorted batches."""
+    held: list[pa.RecordBatch] = []
+    for batch in batches:
+        if not len(batch):
+            continue
+        own = batch.column(key).to_numpy()
+        cut = [0, *(np.flatnonzero(own[1:] != own[:-1]) + 1).tolist(), len(own)]
+        for lo, hi in zip(cut[:-1], cut[1:], strict=True):
+            if held and held[-1].column(key)[0].as_py() != own[lo]:
+                yield pa.Table.from_batches(held)
+                held = []
+            held.append(batch.slice(lo, hi - lo))
+    if held:
+        yield pa.Table.from_batches(held)
+
+
+PAIR, MEMBER = 0, 1
+
+
+def candidates(rows: DataFrame, limits: Limits) -> DataFrame:
+    """kind, a, b, agree, wide. PAIR: candidates a < b, wide if all their regions are parts of wide ones.
+    MEMBER: rep b belongs to the wide region a."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        key, rep, sketch, comp = np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros((0, width), np.uint8), np.zeros(0, np.int64)
-        keys = np.zeros((0, KEYS), np.int64)
+        columns = ("key", "k0", "rep")
+        held = {c: np.zeros(0, np.int64) for c in columns}
+        sketch = np.zeros((0, HASHES), np.uint8)
 
         def flush(upto: int) -> pa.RecordBatch:
-            cut = np.flatnonzero(np.concatenate(([True], key[1:upto] != key[: upto - 1], [True])))
-            a, b, n, more = [], [], [], False
+            key, k0, rep = (held[c][:upto] for c in columns)
+            cut = np.flatnonzero(np.concatenate(([True], key[1:] != key[:-1], [True])))
             size = np.diff(cut)
+            wide = np.repeat((size > limits.small) | (key[cut[:-1]] != k0[cut[:-1]]), size)
+            a, b, n, w = [], [], [], []
             for c, m in zip(cut[:-1][size > 1].tolist(), size[size > 1].tolist(), strict=True):
-                if apart:
-                    i, j, k, cut_off = pairs_apart(int(key[c]), keys[c : c + m], sketch[c : c + m], comp[c : c + m], near)
-                    more |= cut_off
-                else:
-                    i, j, k = region_pairs(rep[c : c + m], sketch[c : c + m])
+                i, j, k = neighbours(sketch[c : c + m], limits)
                 a.append(rep[c + i])
                 b.append(rep[c + j])
                 n.append(k)
-            a, b, n = (np.concatenate(x) if x else np.zeros(0, np.int64) for x in (a, b, n))
+                w.append(wide[c + i])
+            a, b, n, w = (np.concatenate(x) if x else np.zeros(0, np.int64) for x in (a, b, n, w))
             lo, hi = np.minimum(a, b), np.maximum(a, b)
-            _, first = np.unique(np.stack((lo, hi)), axis=1, return_index=True) if len(lo) else (None, np.zeros(0, int))
+            order = np.lexsort((w, hi, lo))
+            first = order[np.concatenate(([True], (lo[order[1:]] != lo[order[:-1]]) | (hi[order[1:]] != hi[order[:-1]])))] if len(order) else order
             first = first[lo[first] < hi[first]]
-            return pa.RecordBatch.from_pydict({"a": pa.array(lo[first], pa.int64()), "b": pa.array(hi[first], pa.int64()), "agree": pa.array(n[first], pa.int64()), "more": pa.array(np.full(len(first), more))})
+            kind = np.repeat([PAIR, MEMBER], [len(first), int(wide.sum())])
+            return pa.RecordBatch.from_pydict({
+                "kind": pa.array(kind, pa.int32()), "a": pa.array(np.concatenate((lo[first], k0[wide])), pa.int64()), "b": pa.array(np.concatenate((hi[first], rep[wide])), pa.int64()),
+                "agree": pa.array(np.concatenate((n[first], np.zeros(int(wide.sum())))), pa.int64()), "wide": pa.array(np.concatenate((w[first], wide[wide])).astype(bool)),
+            })
 
         for batch in batches:
             if not len(batch):
                 continue
-            key = np.concatenate((key, batch.column("key").to_numpy()))
-            rep = np.concatenate((rep, batch.column("rep").to_numpy()))
-            sketch = np.concatenate((sketch, np.frombuffer(b"".join(batch.column("sketch").to_pylist()), np.uint8).reshape(-1, width)))
-            if apart:
-                comp = np.concatenate((comp, batch.column("component").to_numpy()))
-                keys = np.concatenate((keys, padded(batch.column("keys"), batch.column("key").to_numpy())))
-            upto = int(np.searchsorted(key, key[-1]))  # the last region may go on
+            for c in columns:
+                held[c] = np.concatenate((held[c], batch.column(c).to_numpy()))
+            sketch = np.concatenate((sketch, np.frombuffer(b"".join(batch.column("sketch").to_pylist()), np.uint8).reshape(-1, HASHES)))
+            upto = int(np.searchsorted(held["key"], held["key"][-1]))  # the last region may go on
             if upto:
                 yield flush(upto)
-                key, rep, sketch, comp, keys = key[upto:], rep[upto:], sketch[upto:], comp[upto:], keys[upto:]
-        if len(key):
-            yield flush(len(key))
+                held, sketch = {c: x[upto:] for c, x in held.items()}, sketch[upto:]
+        if len(sketch):
+            yield flush(len(sketch))
 
     parts = int(rows.sparkSession.conf.get("spark.sql.shuffle.partitions"))
     dealt = rows.repartition(parts, "key").sortWithinPartitions("key", "tail", "rep")
-    return dealt.mapInArrow(run, "a long, b long, agree long, more boolean").groupBy("a", "b").agg(F.max("agree").alias("agree"), F.max("more").alias("more"))
+    found = dealt.mapInArrow(run, "kind int, a long, b long, agree long, wide boolean")
+    return found.groupBy("kind", "a", "b").agg(F.max("agree").alias("agree"), F.min("wide").alias("wide"))
 
 
 WIDE = 6  # bytes of a shingle hash that travel
@@ -359,68 +333,172 @@ def best_of_each(pairs: DataFrame) -> DataFrame:
     return ends.groupBy("d").agg(F.max(order).alias("o")).select((-F.col("o.i")).alias("a"), (-F.col("o.j")).alias("b")).distinct()
 
 
-def fine_sketches(sets: DataFrame) -> DataFrame:
-    """id, items → rep, sketch: BITS bits, each the hash of a MinHash value to one bit."""
+# ---- wide regions, tile by tile -----------------------------------------------------------
+
+TARGET, PROBE, BOTH = 0, 1, 2
+
+
+def tiles(rows: DataFrame, limits: Limits) -> DataFrame | None:
+    """rows (k0, rep, component, n, ...) of regions with several components, with tile and role.
+
+    Members outside their region's largest component are probes, all members are targets, and every
+    probe meets every target in one tile: blocks of probes times blocks of targets, whose number follows
+    from the region's members and shingles. None if no region has two components."""
+    per = rows.groupBy("k0", "component").agg(F.count(F.lit(1)).alias("c"), F.sum("n").alias("s"))
+    whole = per.groupBy("k0").agg(F.max(F.struct("c", "component", "s")).alias("top"), F.count(F.lit(1)).alias("k"), F.sum("c").alias("m"), F.sum("s").alias("w")).filter("k > 1")
+    least, most = limits.block
+    block = F.least(F.greatest(F.ceil(F.col("m") / 3), F.lit(least)), F.lit(most))
+    count = lambda m, w: F.greatest(F.ceil(m / block), F.ceil(w / F.lit(limits.weight)), F.lit(1)).cast("long")
+    shape = stored(whole.select("k0", F.col("top.component").alias("_top"), count(F.col("m") - F.col("top.c"), F.col("w") - F.col("top.s")).alias("_p"), count(F.col("m"), F.col("w")).alias("_t")), "shapes")
+    regions_ = shape.count()
+    if not regions_:
+        return None
+    place = lambda role, n: F.pmod(F.xxhash64("rep", "k0", F.lit(role)), F.col(n))
+    cell = lambda i, j, role: F.struct(i.cast("long").alias("i"), j.cast("long").alias("j"), role.cast("int").alias("role"))
+    probe = F.col("component") != F.col("_top")
+    as_target = F.transform(F.sequence(F.lit(0).cast("long"), F.col("_p") - 1), lambda i: cell(i, F.col("_own_t"), F.lit(TARGET)))
+    as_probe = F.transform(F.sequence(F.lit(0).cast("long"), F.col("_t") - 1), lambda j: cell(F.col("_own_p"), j, F.lit(PROBE)))
+    alone = F.array(cell(F.lit(0), F.lit(0), F.when(probe, BOTH).otherwise(TARGET)))
+    cells = F.when((F.col("_p") == 1) & (F.col("_t") == 1), alone).when(probe, F.concat(as_target, as_probe)).otherwise(as_target)
+    out = rows.join(small(shape, regions_), "k0").withColumn("_own_t", place(TARGET, "_t")).withColumn("_own_p", place(PROBE, "_p"))
+    out = out.withColumn("_c", F.explode(cells)).withColumn("tile", F.xxhash64("k0", "_c.i", "_c.j")).withColumn("role", F.col("_c.role"))
+    return out.drop("_top", "_p", "_t", "_own_t", "_own_p", "_c")
+
+
+def in_order(rows: DataFrame) -> DataFrame:
+    parts = int(rows.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    return rows.repartition(parts, "tile").sortWithinPartitions("tile")
+
+
+def sides(tile: pa.Table) -> tuple[np.ndarray, np.ndarray]:
+    """Places of the probes and of the targets of a tile."""
+    role = tile.column("role").to_numpy()
+    return np.flatnonzero(role != TARGET), np.flatnonzero(role != PROBE)
+
+
+def agreement(x: np.ndarray, y: np.ndarray) -> np.ndarray:
+    """How many bytes each row of x shares with each of y."""
+    out = np.zeros((len(x), len(y)), np.uint8)
+    for lo in range(0, len(x), 128):
+        part = out[lo : lo + 128]
+        for j in range(x.shape[1]):
+            part += x[lo : lo + 128, j, None] == y[None, :, j]
+    return out
+
+
+def lively(members: DataFrame) -> DataFrame:
+    """tiles with sketch → k0, rep of members that agree with one of another component."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            bits = [np.packbits((mix(signature(wide(x.as_py()), FINE).astype(np.uint64)) & np.uint64(1)).astype(np.uint8)).tobytes() for x in batch.column("items")]
-            yield pa.RecordBatch.from_pydict({"rep": batch.column("id"), "sketch": pa.array(bits, pa.binary())})
-
-    return sets.select("id", "items").mapInArrow(run, "rep long, sketch binary")
-
-
-def crowded_regions(rows: DataFrame) -> DataFrame | None:
-    """The rows of regions with more than SMALL members: those whose members gave their nearest few only."""
-    keys = stored(rows.groupBy("key").agg(F.count(F.lit(1)).alias("n")).filter(F.col("n") > SMALL).select("key"), "wide")
-    n = keys.count()
-    return stored(rows.join(small(keys, n), "key", "left_semi"), "wide-rows") if n else None
-
-
-def join_apart(crowds: DataFrame, sets: DataFrame, tested: DataFrame, where: DataFrame) -> DataFrame:
-    """where (id, component) after all candidates between different components of a crowded region are confirmed.
-
-    The rows outside a region's largest component give more of their candidates in every pass, until none has
-    more. Candidates agree in a sketch of BITS bits, sharp enough to leave out pairs well below the threshold,
-    which a crowd is full of; a pair at the threshold passes with 1 - 1e-6.
-    """
-    members = stored(crowds.groupBy("rep").agg(F.slice(F.array_sort(F.collect_set("key")), 1, KEYS).alias("keys")), "members")
-    fine = fine_sketches(sets.join(members.select(F.col("rep").alias("id")), "id", "left_semi"))
-    fine = stored(fine.join(members, "rep"), "fine")
-    for near in WIDER:
-        placed = crowds.join(small(where.withColumnRenamed("id", "rep"), where.count()), "rep", "left")
-        placed = placed.withColumn("component", F.coalesce("component", "rep"))
-        # a region of one component has no pairs to give
-        mixed = placed.groupBy("key").agg(F.min("component").alias("lo"), F.max("component").alias("hi")).filter("lo < hi").select("key")
-        placed = placed.join(mixed, "key", "left_semi").select("key", "tail", "rep", "component").join(fine, "rep")
-        found = stored(candidates(placed, near), "apart")
-        more = found.agg(F.max("more")).first()[0]
-        fresh = stored(found.select("a", "b").join(tested, ["a", "b"], "left_anti"), "fresh")
-        if fresh.count():
-            new = stored(confirmed(fresh, sets), "confirmed")
-            where = components(where.select(F.col("id").alias("a"), F.col("component").alias("b")).unionByName(new)) if new.count() else where
-            tested = tested.unionByName(fresh)
-        if not more:
-            break
-    return where
+        for tile in groups(batches, "tile"):
+            p, t = sides(tile)
+            rep, comp = tile.column("rep").to_numpy(), tile.column("component").to_numpy()
+            sketch = np.frombuffer(b"".join(tile.column("sketch").to_pylist()), np.uint8).reshape(-1, HASHES)
+            met = (agreement(sketch[p], sketch[t]) >= AGREE) & (comp[p, None] != comp[None, t])
+            found = np.unique(np.concatenate((p[met.any(axis=1)], t[met.any(axis=0)])))
+            yield pa.RecordBatch.from_pydict({"k0": pa.array(tile.column("k0").to_numpy()[found]), "rep": pa.array(rep[found])})
+
+    return in_order(members).mapInArrow(run, "k0 long, rep long").distinct()
+
+
+def intersections(x: list[np.ndarray], y: list[np.ndarray]) -> np.ndarray:
+    """Sizes of the intersections of each set of x with each of y."""
+    p, t = len(x), len(y)
+    n = np.array([len(s) for s in (*x, *y)])
+    own = np.repeat(np.arange(p + t), n)
+    name, item = np.unique(np.concatenate((*x, *y)), return_inverse=True)
+    left = own < p
+    f, g = np.bincount(item[left], minlength=len(name)), np.bincount(item[~left], minlength=len(name))
+    out = np.zeros((p, t), np.float32)
+    often = f * g * 64 > p * t
+    for dims in np.array_split(np.flatnonzero(often), max(1, -(-int(often.sum()) // 2048))):
+        if len(dims):
+            at = np.full(len(name), -1)
+            at[dims] = np.arange(len(dims))
+            hit = at[item] >= 0
+            one = np.zeros((p + t, len(dims)), np.float32)
+            one[own[hit], at[item[hit]]] = 1
+            out += one[:p] @ one[p:].T
+    seldom = ~often & (f > 0) & (g > 0)
+    mine, theirs = left & seldom[item], ~left & seldom[item]
+    row, what = own[mine], item[mine]
+    order = np.argsort(item[theirs], kind="stable")
+    column, begin = (own[theirs] - p)[order], np.searchsorted(item[theirs][order], what)
+    many = g[what]
+    step = np.searchsorted(np.cumsum(many), np.arange(0, int(many.sum()), 4_000_000), "left").tolist()
+    for lo, hi in zip(step, [*step[1:], len(many)][: len(step)], strict=True):
+        k = many[lo:hi]
+        within = np.arange(int(k.sum())) - np.repeat(np.cumsum(k) - k, k)
+        np.add.at(out.reshape(-1), np.repeat(row[lo:hi], k) * t + column[np.repeat(begin[lo:hi], k) + within], 1)
+    return out
 
 
-def near_duplicates(docs: DataFrame) -> DataFrame:
+def linked(members: DataFrame) -> DataFrame:
+    """tiles with items (full sets) → a, b: a star for each component that the links of a tile form."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for tile in groups(batches, "tile"):
+            p, t = sides(tile)
+            if not len(p):
+                continue
+            rep, comp = tile.column("rep").to_numpy(), tile.column("component").to_numpy()
+            sets = [wide(x.as_py()) for x in tile.column("items")]
+            n = np.array([len(s) for s in sets])
+            both = intersections([sets[i] for i in p], [sets[i] for i in t]).astype(np.int64)
+            i, j = np.nonzero((both * (100 + PERCENT) >= PERCENT * (n[p, None] + n[None, t])) & (comp[p, None] != comp[None, t]))
+            if len(i):
+                ids, root = local_roots(rep[p[i]], rep[t[j]])
+                yield pa.RecordBatch.from_pydict({"a": pa.array(ids[ids != root]), "b": pa.array(root[ids != root])})
+
+    return in_order(members).mapInArrow(run, "a long, b long")
+
+
+def join_wide(members: DataFrame, classes: DataFrame, docs: DataFrame, sets: DataFrame, where: DataFrame, limits: Limits) -> DataFrame:
+    """where (id, component) after all pairs between different components of a wide region (members: k0, rep) have been tested."""
+    placed = members.join(small(where.withColumnRenamed("id", "rep"), where.count()), "rep", "left").withColumn("component", F.coalesce("component", "rep"))
+    faces = classes.select("rep", F.col("n_shingles").alias("n"), "sig").join(members.select("rep").distinct(), "rep", "left_semi")
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            if len(batch):
+                yield pa.RecordBatch.from_pydict({"rep": batch.column("rep"), "n": batch.column("n"), "sketch": rows_of(sketches(batch)[1])})
+
+    faces = faces.mapInArrow(run, "rep long, n long, sketch binary")
+    placed = stored(placed.join(faces, "rep"), "placed")
+    dealt = tiles(placed, limits)
+    live = None if dealt is None else stored(lively(dealt), "lively")
+    wanted = 0 if live is None else live.select("rep").distinct().count()
+    if not wanted:
+        return where
+    lively_ids = live.select(F.col("rep").alias("id")).distinct()
+    missing = stored(lively_ids.join(sets.select("id"), "id", "left_anti").withColumnRenamed("id", "doc_id"), "wanted")
+    more = packed_sets(docs.join(small(missing, missing.count()), "doc_id", "left_semi"))
+    own = sets.join(small(lively_ids, wanted), "id", "left_semi").unionByName(more)
+    dealt = tiles(placed.drop("sketch").join(small(live, live.count()), ["k0", "rep"], "left_semi"), limits)
+    if dealt is None:
+        return where
+    dealt = dealt.join(own.select(F.col("id").alias("rep"), "items"), "rep")
+    new = stored(linked(dealt), "linked")
+    return components(where.select(F.col("id").alias("a"), F.col("component").alias("b")).unionByName(new)) if new.count() else where
+
+
+def near_duplicates(docs: DataFrame, limits: Limits = Limits()) -> DataFrame:  # noqa: B008
     """doc_id, n_shingles, component_id, kept for every document."""
     sigs = stored(signatures(docs), "signatures")
-    classes = stored(sigs.filter("digest is not null").groupBy("digest", "sig").agg(F.min("doc_id").alias("rep")), "classes")
-    placed_in, shallow = regions(forest(classes.select("rep", "sig")))
-    pairs = stored(candidates(placed_in).select("a", "b", "agree"), "candidates")
-    wanted = pairs.select(F.explode(F.array("a", "b")).alias("doc_id"))
-    wanted = stored((wanted if shallow is None else wanted.unionByName(shallow.select(F.col("rep").alias("doc_id")))).distinct(), "wanted")
+    classes = stored(sigs.filter("digest is not null").groupBy("digest", "sig", "n_shingles").agg(F.min("doc_id").alias("rep")), "classes")
+    found = stored(candidates(regions(forest(classes.select("rep", "sig")), limits), limits), "candidates")
+    pairs = found.filter(F.col("kind") == PAIR).select("a", "b", "agree", "wide")
+    members = found.filter(F.col("kind") == MEMBER).select(F.col("a").alias("k0"), F.col("b").alias("rep"))
     rows = keyed(docs)
+    wanted = stored(pairs.select(F.explode(F.array("a", "b")).alias("doc_id")).distinct(), "wanted")
     sets = stored(packed_sets(rows.join(small(wanted, wanted.count()), "doc_id", "left_semi")), "sets")
     links, rest = None, pairs
     for last in (False, False, True):
-        chosen = stored(rest.select("a", "b") if last else best_of_each(rest), "chosen")
+        # pairs of wide regions alone are not tested one by one: those regions are worked whole
+        chosen = stored(rest.filter(~F.col("wide")).select("a", "b") if last else best_of_each(rest), "chosen")
         n = chosen.count()
         if links is not None and not n:
-            break
+            continue
         new = stored(confirmed(chosen, sets), "confirmed")
         links = new if links is None else links.unionByName(new)
         where = components(links)
@@ -428,10 +506,8 @@ def near_duplicates(docs: DataFrame) -> DataFrame:
             where_n = where.count()
             side = lambda c, x: small(where.select(F.col("id").alias(c), F.col("component").alias(x)), where_n)  # noqa: E731, B023
             rest = rest.join(small(chosen, n), ["a", "b"], "left_anti").join(side("a", "ca"), "a", "left").join(side("b", "cb"), "b", "left")
-            rest = stored(rest.filter(F.coalesce("ca", "a") != F.coalesce("cb", "b")).select("a", "b", "agree"), "apart")
-    crowds = [c.select("key", "tail", "rep") for c in (crowded_regions(placed_in), shallow) if c is not None]
-    if crowds:
-        where = join_apart(reduce(DataFrame.unionByName, crowds), sets, pairs.select("a", "b"), where)
+            rest = stored(rest.filter(F.coalesce("ca", "a") != F.coalesce("cb", "b")).select("a", "b", "agree", "wide"), "apart")
+    where = join_wide(members, classes, rows, sets, where, limits)
     placed = classes.select("digest", "rep").join(small(where.withColumnRenamed("id", "rep"), where.count()), "rep", "left").select("digest", F.coalesce("component", "rep").alias("component_id"))
     out = sigs.select("doc_id", "nameless", "n_shingles", "digest").join(placed, "digest", "left").withColumn("component_id", F.coalesce("component_id", "doc_id"))
     return out.select(F.when(~F.col("nameless"), F.col("doc_id")).alias("doc_id"), "n_shingles", "component_id", (F.col("doc_id") == F.col("component_id")).alias("kept"))
