@@ -6,9 +6,12 @@ travel once, as one packed string, to the minimiser's bucket, where equal window
 Super-k-mers of a task go out per bucket in compressed blocks. In a bucket all windows are
 sorted by 128 bits of hash; a window also found in a text with a smaller doc_id is removed.
 
-A bucket is folded block by block: of each window only the occurrences in the least doc_id so
-far stay; all others are reported as they lose. So a passage that a third of all texts repeat
-needs memory for its distinct windows only. Reported windows go back as word ranges per doc_id.
+Buckets follow from the bytes of all texts, so a bucket stays the same size however large the
+table is. It is folded run by run: of each window only the occurrences in the least doc_id of a run
+stay, all others are reported as they lose; runs of like size are folded together, so each window is
+sorted a number of times that is logarithmic in the bucket. A passage that a third of all texts repeat
+thus needs memory for its distinct windows only; the distinct windows around one minimiser, however,
+are held by one task (about 40 bytes each). Reported windows go back as word ranges per doc_id.
 
 Defined results: null or empty text has no words and nothing removed; texts under WINDOW words
 lose nothing; within one doc_id repeats are kept, among its rows too, and every row's ranges hold
@@ -34,10 +37,12 @@ from livemono.llm.textkit import P1, P2, Words, mix, text_slices, window_hashes
 
 WINDOW, MER = 13, 3
 #: Bytes of text whose super-k-mers are gathered before they are sent.
-GATHER = 16 << 20
+GATHER = 32 << 20
 #: Windows of a bucket sorted at once.
 FOLD = 1_000_000
-BUCKETS_PER_PARTITION = 4
+#: Bytes of text for which there is a partition of buckets, at least; and buckets of a partition.
+PART_BYTES = 4 << 20
+BUCKETS_PER_PARTITION = 2
 LAST = (1 << 63) - 1
 
 
@@ -178,30 +183,46 @@ def ranges(doc: np.ndarray, pos: np.ndarray, row: np.ndarray) -> pa.RecordBatch:
     return pa.RecordBatch.from_pydict({"doc_id": pa.array(doc[first]), "row": pa.array(row[first]), "start": pa.array(pos[first]), "stop": pa.array(pos[last] + WINDOW)})
 
 
-def repeated_ranges(blocks: DataFrame) -> DataFrame:
+class Runs:
+    """A bucket's windows so far, as runs without repeats, each less than half as large as the one before it."""
+
+    def __init__(self):
+        self.runs: list[tuple[np.ndarray, ...]] = []
+
+    def add(self, parts: list[tuple[np.ndarray, ...]], last: bool = False) -> list[tuple[np.ndarray, ...]]:
+        """Fold parts in; → the windows that lose. last: no more will come."""
+        lost = []
+        if parts:
+            kept, gone = fold(parts)
+            self.runs.append(kept)
+            lost.append(gone)
+        while len(self.runs) > 1 and (last or 2 * len(self.runs[-1][0]) >= len(self.runs[-2][0])):
+            pair = [self.runs.pop(), self.runs.pop()]
+            kept, gone = fold(pair)
+            self.runs.append(kept)
+            lost.append(gone)
+        return [x for x in lost if len(x[0])]
+
+
+def repeated_ranges(blocks: DataFrame, parts: int) -> DataFrame:
     """bucket, block → doc_id, row, start, stop of repeated words, by folding each bucket."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         import zstandard
 
-        opened, bucket, parts, n = zstandard.ZstdDecompressor(), None, [], 0
+        opened, bucket, runs, held, n = zstandard.ZstdDecompressor(), None, Runs(), [], 0
         for batch in batches:
             for b, block in zip(batch.column("bucket").to_pylist(), batch.column("block"), strict=True):
-                if parts and (b != bucket or n >= FOLD):
-                    kept, lost = fold(parts)
-                    if len(lost[0]):
-                        yield ranges(*lost)
-                    parts = [kept] if b == bucket else []
-                    n = 0
-                bucket = b
-                parts.append(windows_of(opened.decompress(block.as_py())))
-                n += len(parts[-1][0])
-        if parts:
-            lost = fold(parts)[1]
-            if len(lost[0]):
-                yield ranges(*lost)
+                if held and (b != bucket or n >= FOLD):
+                    yield from (ranges(*x) for x in runs.add(held, b != bucket))
+                    held, n = [], 0
+                if b != bucket:
+                    yield from (ranges(*x) for x in runs.add([], True))
+                    bucket, runs = b, Runs()
+                held.append(windows_of(opened.decompress(block.as_py())))
+                n += len(held[-1][0])
+        yield from (ranges(*x) for x in runs.add(held, True))
 
-    parts = int(blocks.sparkSession.conf.get("spark.sql.shuffle.partitions"))
     return blocks.repartition(parts, "bucket").sortWithinPartitions("bucket").mapInArrow(run, "doc_id long, row long, start long, stop long")
 
 
@@ -210,9 +231,10 @@ def drop_repeats(docs: DataFrame, digest: bool = False) -> DataFrame:
 
     A text that loses nothing stays as it is; of others the kept words are joined by one space.
     """
-    parts = int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    size = docs.agg(F.coalesce(F.sum(F.octet_length(text_of(docs))), F.lit(0))).first()[0]
+    parts = max(int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions")), -(-size // PART_BYTES))
     rows = docs.select(F.coalesce(F.col("doc_id").cast("long"), F.lit(LAST)).alias("doc_id"), text_of(docs).alias("text"), F.xxhash64(text_of(docs)).alias("row"))
-    found = repeated_ranges(super_kmers(rows, BUCKETS_PER_PARTITION * parts)).withColumn("r", F.struct("start", "stop"))
+    found = repeated_ranges(super_kmers(rows, BUCKETS_PER_PARTITION * parts), parts).withColumn("r", F.struct("start", "stop"))
     found = stored(found.groupBy(F.col("doc_id").alias("__lm_id"), F.col("row").alias("__lm_row")).agg(F.collect_list("r").alias("__lm_cut")), "repeats")
     keep = [c for c in docs.columns if c not in ("n_words", "n_removed")]
     base = docs.select("doc_id", "text") if digest else docs.select(*keep)
