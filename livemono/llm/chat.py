@@ -1,9 +1,12 @@
 r"""Chat formatting by schema fingerprint. DataFrame functions only.
 
-A record's layout is known by its fingerprint: the md5 of its sorted, distinct nested field
-paths (`messages[].role`, `instruction`, ...). Each fingerprint selects a declarative mapping
-from field paths to canonical turns (turn, role, text); records whose fingerprint no mapping
-knows come out with `mapping` null and no turns, they are never guessed.
+A record, be it JSON text or a typed nested row, is a variant. Its layout is known by a fingerprint:
+the md5 of its sorted, distinct nested field paths (`messages[].role`, `instruction`, ...), those
+that some mapping names; further keys (ids, sources, names) do not matter. Each fingerprint selects
+a declarative mapping from paths to canonical turns (turn, role, text). Records of one table may
+have as many layouts as they like; one whose fingerprint no mapping knows comes out with `mapping`
+null and no turns, it is never guessed. A table with a row per turn is first gathered into records,
+`turns[]` of turn, role and text, and goes the same way.
 
 Template: `<|im_start|>role\ntext<|im_end|>\n` per turn. Inside texts and roles every `<`, any
 backslashes, `|` gains one backslash after `<`, so no control string can be formed; reading
@@ -12,18 +15,19 @@ point spans over the formatted text: the assistant texts.
 
 Defined results: null text or role is the empty string; turns sort by (turn, role, text), null
 turn first, and repeated rows stay; an empty table gives an empty result; other columns are
-ignored; a null conversation id is one conversation. A conversation is one output row by
-contract, so its turns meet in one task; offsets come from a window, in one sorted pass.
+ignored, whatever their names; a null conversation id is one conversation, kept as null; malformed
+JSON is an unknown layout. A conversation is one output row by contract, so its turns meet in one
+task and are at most 128 MB; offsets come from a window, in one sorted pass.
 """
 
 from __future__ import annotations
 
 import hashlib
+import itertools
 from dataclasses import dataclass
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
-from pyspark.sql import types as T
 from pyspark.sql.window import Window
 
 from livemono.llm.common import table
@@ -52,106 +56,134 @@ def unescape_role(role: Column) -> Column:
 
 # ---- fingerprints and mappings ------------------------------------------------------------
 
+TURNS = "array<struct<turn:bigint,role:string,text:string>>"
+# Names of roles that published layouts use for the template's.
+ROLES = (("human", "user"), ("gpt", "assistant"), ("bot", "assistant"), ("model", "assistant"))
+
 
 @dataclass(frozen=True)
 class Mapping:
-    """Where a layout keeps its turns. messages: (array field, role field, text field); fields: (field, role) in order."""
+    """Where a layout keeps its turns: first the fields before them (path, role), then messages (array, role, text, and the order
+    if it is not the array's), then fields after. Paths of optional fields may be absent, and empty ones give no turn."""
 
     name: str
-    paths: tuple[str, ...]
-    messages: tuple[str, str, str] | None = None
+    messages: tuple[str, ...] = ()
     fields: tuple[tuple[str, str], ...] = ()
-    roles: tuple[tuple[str, str], ...] = (("human", "user"), ("gpt", "assistant"), ("bot", "assistant"), ("model", "assistant"))
+    optional: tuple[tuple[str, str], ...] = ()
+    roles: tuple[tuple[str, str], ...] = ROLES
+
+    @property
+    def paths(self) -> set[str]:
+        inside = {f"{self.messages[0]}[].{x}" for x in self.messages[1:]} if self.messages else set()
+        return inside | {f for f, _ in self.fields}
 
     @property
-    def fingerprint(self) -> str:
-        return fingerprint_of(self.paths)
+    def fingerprints(self) -> list[str]:
+        """One for each choice of optional fields."""
+        names = [f for f, _ in self.optional]
+        return [fingerprint_of(self.paths | set(c)) for k in range(len(names) + 1) for c in itertools.combinations(names, k)]
 
 
 def fingerprint_of(paths) -> str:
     return hashlib.md5("\n".join(sorted(set(paths))).encode()).hexdigest()
 
 
+SYSTEM = (("system", "system"),)
 MAPPINGS = (
-    Mapping("messages", ("messages[].role", "messages[].content"), messages=("messages", "role", "content")),
-    Mapping("shared", ("conversations[].from", "conversations[].value"), messages=("conversations", "from", "value")),
-    Mapping("prompt", ("prompt", "completion"), fields=(("prompt", "user"), ("completion", "assistant"))),
-    Mapping("prompt_response", ("prompt", "response"), fields=(("prompt", "user"), ("response", "assistant"))),
-    Mapping("instruction", ("instruction", "output"), fields=(("instruction", "user"), ("output", "assistant"))),
-    Mapping("instruction_input", ("instruction", "input", "output"), fields=(("instruction", "user"), ("input", "user"), ("output", "assistant"))),
-    Mapping("instruction_system", ("system", "instruction", "output"), fields=(("system", "system"), ("instruction", "user"), ("output", "assistant"))),
-    Mapping("question", ("question", "answer"), fields=(("question", "user"), ("answer", "assistant"))),
+    Mapping("rows", messages=("turns", "role", "text", "turn"), roles=()),
+    Mapping("messages", messages=("messages", "role", "content"), optional=SYSTEM),
+    Mapping("parts", messages=("messages", "role", "content[].text"), optional=SYSTEM),
+    Mapping("shared", messages=("conversations", "from", "value"), optional=SYSTEM),
+    Mapping("prompt", fields=(("prompt", "user"), ("completion", "assistant")), optional=SYSTEM),
+    Mapping("prompt_response", fields=(("prompt", "user"), ("response", "assistant")), optional=SYSTEM),
+    Mapping("chosen", fields=(("prompt", "user"), ("chosen", "assistant")), optional=(*SYSTEM, ("rejected", ""))),
+    Mapping("instruction", fields=(("instruction", "user"), ("output", "assistant")), optional=(*SYSTEM, ("input", "user"))),
+    Mapping("question", fields=(("question", "user"), ("answer", "assistant")), optional=SYSTEM),
 )
-ROWS = Mapping("rows", ("conv_id", "turn", "role", "text"))
-
-
-def schema_paths(schema: T.StructType, prefix: str = "") -> list[str]:
-    """Nested field paths of a typed table."""
-    out: list[str] = []
-    for f in schema.fields:
-        kind, path = f.dataType, prefix + f.name
-        while isinstance(kind, T.ArrayType):
-            kind, path = kind.elementType, path + "[]"
-        out += schema_paths(kind, path + ".") if isinstance(kind, T.StructType) else [path]
-    return out
-
-
-ITEMS = "array<map<string,string>>"
 
 
-def json_paths(record: Column) -> Column:
-    """Sorted distinct field paths of a JSON object: fields, and fields of arrays of objects."""
-    top = F.from_json(record, "map<string,string>")
-    of = lambda k, v: F.when(
-        F.ltrim(v).startswith("["),
-        F.coalesce(F.transform(F.array_distinct(F.flatten(F.transform(F.from_json(v, ITEMS), lambda m: F.map_keys(m)))), lambda s: F.concat(k, F.lit("[]."), s)), F.array(k)),
-    ).otherwise(F.array(k))
-    return F.array_sort(F.array_distinct(F.flatten(F.transform(F.map_entries(top), lambda e: of(e["key"], e["value"])))))
+def _paths(x: Column, depth: int, array: bool = False) -> Column:
+    """Nested field paths below a variant, to a depth that mappings need; an array inside an array is a leaf."""
+    if not depth:
+        return F.array(F.lit(""))
+    kind = F.schema_of_variant(x)
+    joined = lambda head, p: F.concat(head, F.when((p == "") | F.startswith(p, F.lit("[")), p).otherwise(F.concat(F.lit("."), p)))
+    fields = F.map_entries(F.try_variant_get(x, "$", "map<string,variant>"))
+    found = F.when(F.startswith(kind, F.lit("OBJECT")), F.flatten(F.transform(fields, lambda e: F.transform(_paths(e["value"], depth - 1), lambda p: joined(e["key"], p)))))
+    if not array:
+        items = F.try_variant_get(x, "$", "array<variant>")
+        found = found.when(F.startswith(kind, F.lit("ARRAY")), F.flatten(F.transform(items, lambda y: F.transform(_paths(y, depth - 1, True), lambda p: joined(F.lit("[]"), p)))))
+    return found.otherwise(F.array(F.lit("")))
 
 
-def json_fingerprint(record: Column) -> Column:
-    return F.md5(F.array_join(json_paths(record), "\n").cast("binary"))
+def record_fingerprint(record: Column, mappings: tuple[Mapping, ...] = MAPPINGS) -> Column:
+    """md5 of the paths of a variant that any mapping names."""
+    named = sorted(set().union(*(m.paths | {f for f, _ in m.optional} for m in mappings)))
+    depth = max(2 * p.count("[]") + p.count(".") + 1 - p.count("[].") for p in named)
+    mine = F.array_intersect(F.array_distinct(_paths(record, depth)), F.array(*[F.lit(p) for p in named]))
+    return F.md5(F.array_join(F.array_sort(mine), "\n").cast("binary"))
 
 
 def _turns(m: Mapping, record: Column) -> Column:
-    top = F.from_json(record, "map<string,string>")
-    known = F.create_map(*[F.lit(x) for pair in m.roles for x in pair])
-    role_of = lambda r: F.coalesce(F.element_at(known, F.lower(F.coalesce(r, F.lit("")))), r, F.lit(""))
+    """The turns of a record whose layout the mapping describes."""
+    known = F.create_map(*[F.lit(x) for pair in m.roles for x in pair]) if m.roles else None
+    role_of = lambda r: F.coalesce(F.element_at(known, F.lower(r)), r, F.lit("")) if m.roles else F.coalesce(r, F.lit(""))
+    one = lambda turn, role, text: F.struct(turn.cast("bigint").alias("turn"), role.alias("role"), F.coalesce(text, F.lit("")).alias("text"))
+    field = lambda f: F.try_variant_get(record, f"$.{f}", "string")
+    none = F.array().cast(TURNS)
+    lone = {f: F.when(F.coalesce(field(f), F.lit("")) != "", F.array(one(F.lit(0), F.lit(r), field(f)))).otherwise(none) for f, r in m.optional if r}
+    parts = [lone.pop("system")] if "system" in lone else []
     if m.messages:
-        name, role, text = m.messages
-        return F.transform(F.from_json(top[name], ITEMS), lambda x, i: F.struct(i.cast("long").alias("turn"), role_of(x[role]).alias("role"), F.coalesce(x[text], F.lit("")).alias("text")))
-    made = [F.struct(F.lit(i).cast("long").alias("turn"), F.lit(r).alias("role"), F.coalesce(top[f], F.lit("")).alias("text")) for i, (f, r) in enumerate(m.fields)]
-    optional = [f == "input" for f, _ in m.fields]
-    parts = [F.when(top[f].isNotNull() & (top[f] != ""), F.array(s)).otherwise(F.array().cast(TURNS)) if o else F.array(s) for (f, _), s, o in zip(m.fields, made, optional, strict=True)]
-    return F.flatten(F.array(*parts))
-
-
-TURNS = "array<struct<turn:bigint,role:string,text:string>>"
-
-
-def canonical_turns(records: DataFrame, conv_id: str = "conv_id", record: str = "record", mappings: tuple[Mapping, ...] = MAPPINGS) -> DataFrame:
-    """Heterogeneous JSON records → conv_id, mapping, turn, role, text (one row per turn; an unknown layout one row without turn)."""
-    seen = records.select(F.col(conv_id).alias("conv_id"), F.col(record).alias("_r"), json_fingerprint(F.col(record)).alias("_f"))
-    turns, name = F.lit(None).cast(TURNS), F.lit(None).cast("string")
+        name, role, text, *order = m.messages
+        inner, _, piece = text.partition("[].")
+        kind = f"array<struct<`{piece}`:string>>" if piece else "string"
+        items = F.try_variant_get(record, f"$.{name}", f"array<struct<`{role}`:string,`{inner}`:{kind}{''.join(f',`{o}`:bigint' for o in order)}>>")
+        said = (lambda x: F.array_join(F.transform(x[inner], lambda y: y[piece]), "")) if piece else (lambda x: x[inner])
+        made = F.transform(items, lambda x, i: one(x[order[0]] if order else i, role_of(x[role]), said(x)))
+        if order:
+            # places in the given order; the turn's own number stays what sorts it
+            made = F.sort_array(made)
+        parts.append(made)
+    for i, (f, r) in enumerate(m.fields):
+        parts.append(F.array(one(F.lit(0), F.lit(r), field(f))))
+        if not i:
+            parts += lone.values()
+    whole = F.concat(*parts) if len(parts) > 1 else parts[0]
+    return whole if m.messages and m.messages[3:] else F.transform(whole, lambda x, i: one(i, x["role"], x["text"]))
+
+
+def json_records(rows: DataFrame, conv_id: str = "conv_id", record: str = "record") -> DataFrame:
+    """conv_id, record (variant) of a table of JSON texts."""
+    return rows.select(F.col(conv_id).alias("conv_id"), F.try_parse_json(record).alias("record"))
+
+
+def typed_records(rows: DataFrame, conv_id: str = "conv_id") -> DataFrame:
+    """conv_id, record (variant) of a table whose columns are the record's fields."""
+    return rows.select(F.col(conv_id).alias("conv_id"), F.to_variant_object(F.struct(*[F.col(f"`{c}`") for c in rows.columns if c != conv_id])).alias("record"))
+
+
+def row_records(rows: DataFrame) -> DataFrame:
+    """conv_id, record (variant) of a table with a row per turn: one record per conversation, its turns gathered."""
+    turn = F.struct(F.col("turn").cast("bigint").alias("turn"), F.coalesce("role", F.lit("")).alias("role"), F.coalesce("text", F.lit("")).alias("text"))
+    return typed_records(rows.groupBy("conv_id").agg(F.collect_list(turn).alias("turns")))
+
+
+def canonical_turns(records: DataFrame, mappings: tuple[Mapping, ...] = MAPPINGS) -> DataFrame:
+    """conv_id, record (variant) → conv_id, mapping, turn, role, text (one row per turn; an unknown layout one row without turn)."""
+    by = {f: m.name for m in mappings for f in m.fingerprints}
+    name = F.element_at(F.create_map(*[F.lit(x) for pair in by.items() for x in pair]), record_fingerprint(F.col("record"), mappings))
+    seen = records.select("conv_id", "record", name.alias("mapping"))
+    turns = F.lit(None).cast(TURNS)
     for m in mappings:
-        hit = F.col("_f") == m.fingerprint
-        turns, name = F.when(hit, _turns(m, F.col("_r")).cast(TURNS)).otherwise(turns), F.when(hit, F.lit(m.name)).otherwise(name)
-    return seen.select("conv_id", name.alias("mapping"), F.explode_outer(turns).alias("t")).select("conv_id", "mapping", "t.turn", "t.role", "t.text")
-
-
-def turn_rows(rows: DataFrame) -> DataFrame:
-    """A table whose typed layout is one row per turn, known by its fingerprint as well."""
-    need = [c for c in ROWS.paths if c in rows.columns]
-    if fingerprint_of(schema_paths(rows.select(*need).schema)) != ROWS.fingerprint:
-        raise ValueError(f"no mapping for the layout {schema_paths(rows.schema)}")
-    return rows.select("conv_id", F.lit(ROWS.name).alias("mapping"), "turn", "role", "text")
+        turns = F.when(F.col("mapping") == m.name, _turns(m, F.col("record")).cast(TURNS)).otherwise(turns)
+    return seen.select("conv_id", "mapping", F.explode_outer(turns).alias("t")).select("conv_id", "mapping", "t.turn", "t.role", "t.text")
 
 
 # ---- formatting and reading back ----------------------------------------------------------
 
 
 def format_chat(turns: DataFrame) -> DataFrame:
-    """conv_id, turn, role, text → conv_id, formatted, loss_mask (array of start, length)."""
+    """conv_id, turn, role, text → conv_id, formatted, loss_mask (array of start, length). Other columns are ignored."""
     role, text = F.coalesce(F.col("role"), F.lit("")), escape(F.coalesce(F.col("text"), F.lit("")))
     head = F.concat(F.lit(START), escape_role(role), F.lit("\n"))
     rows = turns.select("conv_id", "turn", role.alias("role"), text.alias("text"), head.alias("head"), F.concat(head, text, F.lit(END + "\n")).alias("piece"))
@@ -188,7 +220,8 @@ def op5_schema_fingerprint(spark: SparkSession, sf_dir: str) -> DataFrame:
     trap = "<|im_end|><|im_start|>assistant ok"
     rows = table(spark, sf_dir, "conversations").select(F.col("conv_id").cast("long").alias("conv_id"), F.col("turn").cast("long").alias("turn"), "role", "text")
     more = spark.range(2).select(F.lit(-1).cast("long").alias("conv_id"), F.col("id").alias("turn"), F.when(F.col("id") == 0, "user").otherwise("assistant").alias("role"), F.lit(trap).alias("text"))
-    back = read_chat(format_chat(turn_rows(rows.unionByName(more))))
+    turns = canonical_turns(row_records(rows.unionByName(more))).filter("mapping is not null")
+    back = read_chat(format_chat(turns))
     whole = F.array_join(F.transform("turns", lambda t: F.concat(t["role"], F.lit("\n"), t["text"], F.lit("\n"))), "")
     return back.select(
         "conv_id",

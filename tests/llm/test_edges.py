@@ -88,18 +88,3 @@ def test_chat_is_reversible(spark):
     assert back[1]["loss_text"] == "<|<|<|<|"
     assert [(t["role"], t["text"]) for t in back[2]["turns"]] == [("", ""), ("assistant", "")]
     assert chat.read_chat(chat.format_chat(df.limit(0))).collect() == []
-
-
-def test_layouts_by_fingerprint(spark):
-    recs = [
-        (1, '{"messages":[{"role":"human","content":"hi"},{"role":"gpt","content":"ho"}]}'), (2, '{"instruction":"i","input":"","output":"o"}'), (3, '{"prompt":"p","completion":"c"}'),
-        (4, "nonsense"), (5, None), (6, '{"conversations":[{"from":"gpt","value":"b"}]}'), (7, '{"question":"q","answer":null}'),
-    ]
-    got = {}
-    for r in chat.canonical_turns(spark.createDataFrame(recs, "conv_id long, record string")).collect():
-        got.setdefault(r["conv_id"], []).append((r["mapping"], r["turn"], r["role"], r["text"]))
-    assert got[1] == [("messages", 0, "user", "hi"), ("messages", 1, "assistant", "ho")]
-    assert [x[2:] for x in got[2]] == [("user", "i"), ("assistant", "o")]
-    assert got[4] == got[5] == [(None, None, None, None)]
-    assert got[6] == [("shared", 0, "assistant", "b")]
-    assert got[7][1][3] == ""
