@@ -1,5 +1,6 @@
 """Near duplicates whose links lie in crowded regions of the forest, held against exact joins."""
 
+import os
 import random
 
 import numpy as np
@@ -76,7 +77,11 @@ def test_small_limits_change_nothing(spark):
     assert found(spark, rows, Limits(small=3, near=1, region=25, block=(20, 40), weight=9000)) == exact_classes(rows)
 
 
-@pytest.mark.parametrize("n", [6000, 20000])
+#: The larger family takes minutes; it runs where LIVEMONO_LONG is set.
+SIZES = [6000, 20000] if os.environ.get("LIVEMONO_LONG") else [6000]
+
+
+@pytest.mark.parametrize("n", SIZES)
 def test_family_around_the_threshold(spark, n):
     rows = family(n)
     got, want = found(spark, rows), exact_classes(rows)
