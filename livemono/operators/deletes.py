@@ -29,13 +29,15 @@ def remaining(events: DataFrame, deletes: DataFrame) -> DataFrame:
 
 
 def classify(state: DataFrame, events: DataFrame, deletes: DataFrame) -> DataFrame:
-    """seq, class of each deleted pair: `noop` (no best path lost), `leaf` (its child has no edge left), `cut`. state: v, value, parent."""
+    """seq, class of each deleted pair: `noop` (no best path lost), `singleton` (neither end has an edge left), `leaf` (its child has none left), `cut`. state: v, value, parent."""
     rest = lightest(oriented(remaining(events, deletes)))
     pairs = deletes.filter("src <> dst").select("seq", "src", "dst").withColumn("u", F.col("src")).withColumn("w", F.col("dst"))
     both = pairs.select("seq", "u", "w").unionByName(pairs.select("seq", F.col("w").alias("u"), F.col("u").alias("w")))
     used = both.join(state.select(F.col("v").alias("w"), "parent"), "w").filter("parent = u").join(rest.select(F.col("src").alias("u"), F.col("dst").alias("w"), F.lit(1).alias("_still")), ["u", "w"], "left").filter("_still is null")
     left = rest.groupBy(F.col("src").alias("w")).agg(F.count(F.lit(1)).alias("_d"))
-    kind = used.join(left, "w", "left").select("seq", F.when(F.col("_d").isNull(), "leaf").otherwise("cut").alias("class"))
+    up = left.select(F.col("w").alias("u"), F.col("_d").alias("_e"))
+    alone = F.when(F.col("_d").isNull() & F.col("_e").isNull(), "singleton").when(F.col("_d").isNull(), "leaf").otherwise("cut")
+    kind = used.join(left, "w", "left").join(up, "u", "left").select("seq", alone.alias("class"))
     return deletes.select("seq").join(kind, "seq", "left").select("seq", F.coalesce("class", F.lit("noop")).alias("class"))
 
 
@@ -74,6 +76,9 @@ def generational(rule: MonotoneRule, state: DataFrame, events: DataFrame, delete
     given = events.sparkSession.createDataFrame([(source, rule.start - shift)], f"v long, {value} long")
     out, _, _ = fixpoint.accept(old, given, [rule], "generation")
     out = fixpoint.run(out, edges, [rule], hops=hops)
+    between = (F.col(value) >= -GENERATION * generation - GENERATION // 2) & (F.col(value) < -GENERATION * generation)
+    if out.filter(between).limit(1).count():
+        raise OverflowError(f"a {value} of {GENERATION // 2} or more does not fit into a generation")
     return out.filter(F.col(value) < F.lit(-GENERATION * generation - GENERATION // 2)).select("v", (F.col(value) + shift).alias(value))
 
 

@@ -19,7 +19,9 @@ from livemono.functions.ids import md5_long
 @dataclass(frozen=True)
 class MonotoneRule:
     """name: the state's column. seed: value of a vertex when it is first seen (None: only sources have one).
-    along(value, weight, seq): what a neighbour gets. merge: aggregate. better(new, old): strict order."""
+    along(value, weight, seq): what a neighbour gets. merge: aggregate. better(new, old): strict order.
+    holds(offered, own): an offer that the own value may rest on. strict: a value is always worse than what it
+    rests on, so that a vertex with another support keeps its value when an edge goes."""
 
     name: str
     dtype: str
@@ -29,6 +31,8 @@ class MonotoneRule:
     joined: Callable[[Column, Column], Column]
     seed: Callable[[Column], Column] | None = None
     start: int = 1
+    holds: Callable[[Column, Column], Column] = lambda offered, own: offered == own
+    strict: bool = False
 
     def validate(self) -> MonotoneRule:
         if self.dtype not in ("bigint", "array<bigint>"):
@@ -36,18 +40,18 @@ class MonotoneRule:
         return self
 
 
-def _least(name: str, along, seed=None, start: int = 1) -> MonotoneRule:
-    return MonotoneRule(name, "bigint", along, F.min, lambda new, old: new < old, lambda a, b: F.least(a, b), seed, start).validate()
+def _least(name: str, along, seed=None, start: int = 1, strict: bool = False) -> MonotoneRule:
+    return MonotoneRule(name, "bigint", along, F.min, lambda new, old: new < old, lambda a, b: F.least(a, b), seed, start, strict=strict).validate()
 
 
 def bfs(base: int = 1) -> MonotoneRule:
     """Level: base at the source, one more per hop, least wins."""
-    return _least("level", lambda x, w, q: x + 1, start=base)
+    return _least("level", lambda x, w, q: x + 1, start=base, strict=True)
 
 
 def sssp(base: int = 1) -> MonotoneRule:
     """Cost: base at the source, plus weights on the way, least wins. Weights are positive."""
-    return _least("cost", lambda x, w, q: x + w, start=base)
+    return _least("cost", lambda x, w, q: x + w, start=base, strict=True)
 
 
 def components(label: str = "min_id") -> MonotoneRule:
@@ -64,4 +68,4 @@ def first_connection() -> MonotoneRule:
 
 def reach_mask(name: str = "mask") -> MonotoneRule:
     """Bits of the sources that reach a vertex (up to 63); sets only grow."""
-    return MonotoneRule(name, "bigint", lambda x, w, q: x, F.bit_or, lambda new, old: new.bitwiseOR(old) != old, lambda a, b: F.coalesce(a, F.lit(0)).bitwiseOR(F.coalesce(b, F.lit(0)))).validate()
+    return MonotoneRule(name, "bigint", lambda x, w, q: x, F.bit_or, lambda new, old: new.bitwiseOR(old) != old, lambda a, b: F.coalesce(a, F.lit(0)).bitwiseOR(F.coalesce(b, F.lit(0))), holds=lambda offered, own: offered.bitwiseAND(own) != 0).validate()

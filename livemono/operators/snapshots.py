@@ -24,8 +24,9 @@ def cut_positions(streams: DataFrame, cut_seq: int) -> DataFrame:
 
 
 def tag_versions(events: DataFrame, cuts: DataFrame) -> DataFrame:
-    """events (stream_id, pos) with version 0 up to the stream's cut, 1 after. The cut table has one row per stream."""
-    return events.join(F.broadcast(cuts), "stream_id", "left").withColumn("version", F.when(F.col("pos") <= F.coalesce("last_pos", F.lit(-1)), 0).otherwise(1)).drop("last_pos")
+    """events (stream_id, pos) with version 0 up to the stream's cut, 1 after. The cut table has one row per stream; Spark
+    broadcasts it if its size is known to be small."""
+    return events.join(cuts, "stream_id", "left").withColumn("version", F.when(F.col("pos") <= F.coalesce("last_pos", F.lit(-1)), 0).otherwise(1)).drop("last_pos")
 
 
 def quiescent(graph: LiveGraph, events: DataFrame, cut_seq: int) -> DataFrame:
@@ -53,10 +54,8 @@ def _many(rule: MonotoneRule, tagged: DataFrame, k: int, source: int | None, dir
     """K rules in one state, the i-th on edges of version <= i."""
     name = [f"x{i}" for i in range(k)]
     rules = [MonotoneRule(n, rule.dtype, _bounded(rule, i), rule.merge, rule.better, rule.joined, rule.seed, rule.start) for i, n in enumerate(name)]
-    one = oriented(tagged, directed)
     # the version rides in seq: an edge's version decides for which cuts it counts
-    by = tagged.select("seq", "version")
-    edges = written(one.join(by, "seq").groupBy("src", "dst", "version").agg(F.min("weight").alias("weight")).withColumnRenamed("version", "seq"), "tagged-edges")
+    edges = written(oriented(tagged, directed, "version").groupBy("src", "dst", "version").agg(F.min("weight").alias("weight")).withColumnRenamed("version", "seq"), "tagged-edges")
     ends = edges.select(F.col("src").alias("v"), "seq").unionByName(edges.select(F.col("dst").alias("v"), "seq"))
     known = written(ends.groupBy("v").agg(F.min("seq").alias("since")), "tagged-vertices")
     spark = tagged.sparkSession

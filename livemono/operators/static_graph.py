@@ -130,6 +130,12 @@ def pagerank(edges: DataFrame, rounds: int = 10, damping: float = 0.85) -> DataF
     return rank.select("v", "rank")
 
 
+def harmonic(levels: DataFrame) -> DataFrame:
+    """v, harmonic, reached: closeness to pivots, the sum of 1 / hops. levels: source, v, level (1 at the source)."""
+    hops = F.col("level") - 1
+    return levels.groupBy("v").agg(F.round(F.sum(F.when(hops > 0, F.lit(1.0) / hops)), 9).alias("harmonic"), F.count(F.lit(1)).alias("reached"))
+
+
 def triangles(edges: DataFrame) -> DataFrame:
     """v, triangles: edges point from the lower to the higher degree, so a hub opens few pairs."""
     one = edges.filter("src <> dst").select(F.least("src", "dst").alias("a"), F.greatest("src", "dst").alias("b")).distinct()

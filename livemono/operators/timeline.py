@@ -10,16 +10,21 @@ from __future__ import annotations
 
 from collections.abc import Callable
 from dataclasses import dataclass
+from functools import reduce
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from livemono.operators.fixpoint import RunLog
+from livemono.operators.fixpoint import FOLD, RunLog
+from livemono.operators.graph import lightest
 from livemono.operators.rules import MonotoneRule
 from livemono.plans.lineage import written, written_counting
 
 
+MOST_CUTS = 1000
+
+
 def front(pairs: DataFrame, value: str) -> DataFrame:
     """Pairs (v, seq, value, fresh) without those that an earlier event had reached as well; of equal pairs an old one stays."""
     one = pairs.groupBy("v", "seq").agg(F.min(F.struct(value, "fresh")).alias("p")).select("v", "seq", f"p.{value}", "p.fresh")
@@ -36,12 +41,18 @@ def event_edges(edges: DataFrame, weighted: bool) -> DataFrame:
     return front(named, "weight").select("v.src", "v.dst", "seq", "weight")
 
 
-def timeline(rule: MonotoneRule, edges: DataFrame, sources: list[tuple[int, int]], log: RunLog | None = None, weighted: bool = False, hops: int = 1) -> DataFrame:
-    """v, seq, value of every improvement; sources: (vertex, event from which it counts). Least-wins rules only."""
+def timeline(rule: MonotoneRule, edges: DataFrame, sources: list[tuple[int, int]] | None, log: RunLog | None = None, weighted: bool = False, hops: int = 1) -> DataFrame:
+    """v, seq, value of every improvement; sources: (vertex, event from which it counts), or None for rules with a seed, whose
+    vertices hold it from their first event on. Least-wins rules only; `flows` and `mask_history` serve sets of sources."""
     spark, value = edges.sparkSession, rule.name
     log = log if log is not None else RunLog()
     over = written(event_edges(edges, weighted).select(F.col("src").alias("_src"), F.col("dst").alias("_dst"), F.col("seq").alias("_seq"), F.col("weight").alias("_weight")), "history-edges")
-    state = written(spark.createDataFrame([(v, q, rule.start, True) for v, q in sources], f"v long, seq long, {value} long, fresh boolean"), "history")
+    if sources is None:
+        own = over.groupBy(F.col("_src").alias("v")).agg(F.min("_seq").alias("seq"))
+        begin = own.select("v", "seq", rule.seed(F.col("v")).cast("long").alias(value), F.lit(True).alias("fresh"))
+    else:
+        begin = spark.createDataFrame([(v, q, rule.start, True) for v, q in sources], f"v long, seq long, {value} long, fresh boolean")
+    state = written(begin, "history")
     while True:
         sent, out = state.filter("fresh"), None
         for _ in range(hops):
@@ -53,10 +64,45 @@ def timeline(rule: MonotoneRule, edges: DataFrame, sources: list[tuple[int, int]
             return state.drop("fresh")
 
 
+def flows(rule: MonotoneRule, edges: DataFrame, sources: list[int], log: RunLog | None = None) -> DataFrame:
+    """source (its place in the list), v, value: independent flows in one state keyed by source and vertex. Least-wins rules."""
+    value = rule.name
+    log = log if log is not None else RunLog()
+    over = written(lightest(edges).select(F.col("src").alias("_src"), F.col("dst").alias("_dst"), F.col("weight").alias("_weight"), F.col("seq").alias("_seq")), "flow-edges")
+    front = edges.sparkSession.createDataFrame([(i, v, rule.start) for i, v in enumerate(sources)], f"source long, v long, {value} long")
+    parts = [front]
+    best = lambda rows: rows.groupBy("source", "v").agg(F.min(value).alias(value))
+    while True:
+        sent = front.join(over, F.col("v") == F.col("_src")).select("source", F.col("_dst").alias("v"), rule.along(F.col(value), F.col("_weight"), F.col("_seq")).alias(value))
+        known = best(reduce(DataFrame.unionByName, parts)).withColumnRenamed(value, "_old")
+        new = best(sent).join(known, ["source", "v"], "left").filter(F.col("_old").isNull() | rule.better(F.col(value), F.col("_old"))).drop("_old")
+        front, n = written_counting(new, "flow", accepted=F.lit(1))
+        log.add("flow", n["accepted"], n["accepted"])
+        if not n["accepted"]:
+            return best(reduce(DataFrame.unionByName, parts))
+        parts.append(front)
+        if len(parts) >= FOLD:
+            parts = [written(best(reduce(DataFrame.unionByName, parts)), "flows")]
+
+
+def mask_history(first: DataFrame) -> DataFrame:
+    """v, seq, mask: how a vertex's set of sources grew. first: source, v, seq of the first connection, at most 63 sources."""
+    got = first.groupBy("v", "seq").agg(F.bit_or(F.expr("shiftleft(1L, cast(source as int))")).alias("bits"))
+    grown = Window.partitionBy("v").orderBy("seq").rowsBetween(Window.unboundedPreceding, 0)  # at most a row per source
+    return got.select("v", "seq", F.bit_or("bits").over(grown).alias("mask"))
+
+
 def at_cuts(history: DataFrame, cuts: DataFrame, value: str) -> DataFrame:
-    """cut_id, v, value: the state at each cut (cut_id, last_seq; a small table)."""
-    seen = history.join(F.broadcast(cuts), F.col("seq") <= F.col("last_seq"))
-    return seen.groupBy("cut_id", "v").agg(F.min(value).alias(value))
+    """cut_id, v, value: the state at each cut (cut_id, last_seq). The cuts travel as one literal array, so they are few: more
+    than MOST_CUTS are refused, and as_of answers for any number of points."""
+    rows = cuts.limit(MOST_CUTS + 1).collect()
+    if len(rows) > MOST_CUTS:
+        raise ValueError(f"more than {MOST_CUTS} cuts; as_of takes any number")
+    every = F.array(*[F.struct(F.lit(r["cut_id"]).cast("long").alias("cut_id"), F.lit(r["last_seq"]).cast("long").alias("last")) for r in rows])
+    if not rows:
+        return history.limit(0).select(F.lit(0).cast("long").alias("cut_id"), "v", value)
+    seen = history.withColumn("c", F.explode(F.filter(every, lambda c: c["last"] >= F.col("seq"))))
+    return seen.groupBy("c.cut_id", "v").agg(F.min(value).alias(value))
 
 
 def when(history: DataFrame, value: str, most: int) -> DataFrame:

@@ -4,10 +4,10 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
-from pyspark.sql.window import Window
 
 from livemono.functions.ids import md5_long, owner
 from livemono.operators.graph import oriented
+from livemono.plans.lineage import numbered, numbered_within
 
 
 def insert_edges(edges: DataFrame, delta: DataFrame) -> DataFrame:
@@ -27,8 +27,7 @@ def degrees(events: DataFrame, distinct: bool = False) -> DataFrame:
 def degree_trigger(events: DataFrame, threshold: int) -> DataFrame:
     """v, seq of the event at which a degree first exceeds the threshold."""
     ends = events.select("seq", F.explode(F.array_distinct(F.array("src", "dst"))).alias("v"))
-    n = F.row_number().over(Window.partitionBy("v").orderBy("seq"))
-    return ends.withColumn("n", n).filter(F.col("n") == threshold + 1).select("v", "seq")
+    return numbered_within(ends, "v", "seq", "n").filter(F.col("n") == threshold + 1).select("v", "seq")
 
 
 def degree_aware(edges: DataFrame, hub_threshold: int, salts: int = 16) -> tuple[DataFrame, DataFrame]:
@@ -64,7 +63,7 @@ def imbalance(per_rank: DataFrame) -> DataFrame:
 def split_streams(events: DataFrame, n: int, mode: str = "hash") -> DataFrame:
     """events with stream_id and pos (the order inside the stream)."""
     stream = {"hash": F.pmod(md5_long(F.col("src").cast("string")), F.lit(n)), "round_robin": F.pmod(F.col("seq"), F.lit(n)), "random": F.pmod(md5_long(F.concat(F.lit("s"), F.col("seq").cast("string"))), F.lit(n))}[mode]
-    return events.withColumn("stream_id", stream.cast("int")).withColumn("pos", F.row_number().over(Window.partitionBy("stream_id").orderBy("seq")).cast("long"))
+    return numbered_within(events.withColumn("stream_id", stream.cast("int")), "stream_id", "seq", "pos")
 
 
 def randomise(events: DataFrame, seed: int) -> DataFrame:
@@ -72,6 +71,18 @@ def randomise(events: DataFrame, seed: int) -> DataFrame:
     return events.withColumn("place", F.md5(F.concat_ws(":", F.lit(seed), F.col("seq")).cast("binary")))
 
 
+def shuffled(events: DataFrame, seed: int) -> DataFrame:
+    """events in a pseudo-random order, as a new seq."""
+    return numbered(randomise(events, seed).drop("seq"), "place", "src", "dst").drop("place")
+
+
+def sources_inside(labels: DataFrame, k: int) -> list[int]:
+    """k vertices of the largest component (v, label), in the order of their md5: the same in any engine."""
+    top = labels.groupBy("label").agg(F.count(F.lit(1)).alias("n")).orderBy(F.desc("n"), "label").first()
+    inside = labels.filter(F.col("label") == top["label"]) if top else labels.limit(0)
+    return [r["v"] for r in inside.orderBy(md5_long(F.col("v").cast("string")), "v").limit(k).collect()]
+
+
 def expand_vertex_events(vertex_events: DataFrame, edges: DataFrame) -> DataFrame:
     """Removal of a vertex as removals of its edges. vertex_events: v, seq, op. Two joins by key, one for each end."""
     gone = vertex_events.filter("op = 'del'").select("v", F.col("seq").alias("_seq"))
@@ -79,6 +90,8 @@ def expand_vertex_events(vertex_events: DataFrame, edges: DataFrame) -> DataFram
     return at("src").unionByName(at("dst")).distinct()
 
 
-def write_bucketed(edges: DataFrame, name: str, buckets: int) -> None:
-    """Edges as a table bucketed and sorted by source: joins with a frontier by vertex need no shuffle of them."""
-    edges.write.bucketBy(buckets, "src").sortBy("src", "dst").mode("overwrite").saveAsTable(name)
+def interleave(streams: DataFrame, seed: int) -> DataFrame:
+    """streams (stream_id, pos, ...) in one legal order, as a new seq: every stream keeps its own, and how fast each goes
+    is drawn from the seed."""
+    speed = F.pmod(md5_long(F.concat_ws(":", F.lit("speed"), F.lit(seed), "stream_id")), F.lit(97)) + 3
+    return numbered(streams.drop("seq").withColumn("_at", F.col("pos") * speed), "_at", "stream_id", "pos").drop("_at")

@@ -282,7 +282,20 @@ def _(s, d):
     return static_graph.static_run(rules.reach_mask(), edges_of(s, d, "purchase"), pick_sources(s, d, "purchase", 1)[0], 1)
 
 
-@query("static_pagerank_trade")
+PAGERANK = (
+    "l AS MATERIALIZED (SELECT DISTINCT a, b FROM sy), n AS (SELECT count(*)::DOUBLE AS n FROM (SELECT a FROM l UNION SELECT b FROM l)), o AS MATERIALIZED (SELECT a AS v, count(*) AS d FROM l GROUP BY a), "
+    "r0 AS (SELECT v, 1.0 / n AS x FROM o, n), "
+    + ", ".join(f"r{i} AS MATERIALIZED (SELECT l.b AS v, 0.15 / any_value(n.n) + 0.85 * sum(r.x / o.d) AS x FROM r{i - 1} r JOIN l ON l.a = r.v JOIN o ON o.v = r.v, n GROUP BY l.b)" for i in range(1, 11))
+)
+
+
+def pagerank_sql(view: str) -> str:
+    w = With(VIEWS[view])
+    w.parts.append(PAGERANK)
+    return w.select("SELECT v, round(x, 9) AS rank FROM r10")
+
+
+@query("static_pagerank_trade", pagerank_sql("trade"))
 def _(s, d):
     return static_graph.pagerank(edges_of(s, d, "trade")).select("v", F.round("rank", 9).alias("rank"))
 
@@ -580,9 +593,10 @@ def _(s, d):
 
 CLASSIFY = (
     "SELECT seq, CASE WHEN max(CASE WHEN p.parent = g.u AND rest.a IS NULL THEN 1 ELSE 0 END) = 0 THEN 'noop' "
+    "WHEN max(CASE WHEN p.parent = g.u AND rest.a IS NULL AND dg.n IS NULL AND du.n IS NULL THEN 1 ELSE 0 END) = 1 THEN 'singleton' "
     "WHEN max(CASE WHEN p.parent = g.u AND rest.a IS NULL AND dg.n IS NULL THEN 1 ELSE 0 END) = 1 THEN 'leaf' ELSE 'cut' END AS class "
     "FROM (SELECT seq, src AS u, dst AS w FROM gone UNION ALL SELECT seq, dst, src FROM gone) g LEFT JOIN p ON p.v = g.w LEFT JOIN sr AS rest ON rest.a = g.u AND rest.b = g.w "
-    "LEFT JOIN (SELECT a, count(*) AS n FROM sr GROUP BY a) dg ON dg.a = g.w GROUP BY seq"
+    "LEFT JOIN (SELECT a, count(*) AS n FROM sr GROUP BY a) dg ON dg.a = g.w LEFT JOIN (SELECT a, count(*) AS n FROM sr GROUP BY a) du ON du.a = g.u GROUP BY seq"
 )
 
 

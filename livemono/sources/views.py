@@ -1,8 +1,6 @@
 """Edge-event views of the given tables: seq, src, dst, weight, ts.
 
-`seq` is the total order of a view's events, dense from 1. It is made without a window over the
-whole: a range partition sorts, each partition numbers its rows, and the partitions' running
-counts, one row per partition, are added.
+`seq` is the total order of a view's events, dense from 1.
 """
 
 from __future__ import annotations
@@ -12,7 +10,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
 from livemono.functions.ids import text_vertex, vertex
-from livemono.plans.lineage import once, written
+from livemono.plans.lineage import numbered, once
 
 COLUMNS = ("seq", "src", "dst", "weight", "ts")
 
@@ -21,18 +19,6 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
-def numbered(rows: DataFrame, *order: str | Column) -> DataFrame:
-    """rows with seq = place in the given total order, from 1."""
-    parts = int(rows.sparkSession.conf.get("spark.sql.shuffle.partitions"))
-    ordered = rows.repartitionByRange(parts, *order).sortWithinPartitions(*order)
-    local = written(ordered.select("*", F.monotonically_increasing_id().alias("_m")), "numbered")
-    part, row = F.shiftright("_m", 33), F.col("_m").bitwiseAND((1 << 33) - 1)
-    counts = local.groupBy(part.alias("_p")).agg(F.count(F.lit(1)).alias("_n"))
-    before = Window.orderBy("_p").rowsBetween(Window.unboundedPreceding, -1)  # one row per partition
-    base = counts.select("_p", F.coalesce(F.sum("_n").over(before), F.lit(0)).alias("_b"))
-    return local.withColumn("_p", part).join(F.broadcast(base), "_p").withColumn("seq", F.col("_b") + row + 1).drop("_m", "_p", "_b")
-
-
 def _activity(spark, d):
     e = table(spark, d, "events")
     k = F.get_json_object("props", "$.k").cast("long")

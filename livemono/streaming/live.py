@@ -6,19 +6,23 @@ import time
 from collections.abc import Iterator
 
 import pandas as pd
+from pyspark.errors import AnalysisException
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
 from livemono.operators.graph import LiveGraph
-from livemono.plans.lineage import shared_dir, written
+from livemono.plans.lineage import shared_dir, shared_path, written
 
 
 class LiveStream:
     """Feeds each micro-batch to a LiveGraph; a batch counts once, whatever is run again.
 
-    After every batch the state and the edges are on the shared folder (versions are written
-    tables); `restore` goes on from what a run has committed."""
+    After every batch a manifest of the graph's tables, which lie on the shared folder, is committed; `restore` goes
+    on from the last one, sources that are not due yet included. Without a commit it starts as the graph was given."""
+
+    COMMIT = "batch long, manifest string"
 
     def __init__(self, graph: LiveGraph, path: str):
         self.graph, self.path, self.done = graph, path, -1
@@ -26,25 +30,20 @@ class LiveStream:
     def batch(self, rows: DataFrame, batch_id: int) -> None:
         if batch_id <= self.done:
             return
-        self.graph.ingest(written(rows.select("seq", "src", "dst", "weight"), "batch"))
+        self.graph.ingest(written(rows.select(*[c for c in ("seq", "src", "dst", "weight", "op") if c in rows.columns]), "batch"))
         self.save(batch_id)
         self.done = batch_id
 
     def save(self, batch_id: int) -> None:
-        at = f"{self.path}/v={batch_id}"
-        self.graph._state.write.mode("overwrite").parquet(f"{at}/state")
-        self.graph.parts[-1].write.mode("overwrite").parquet(f"{at}/edges") if self.graph.parts else None
-        spark = self.graph.spark
-        spark.createDataFrame([(batch_id, self.graph.last_seq, self.graph.events)], "batch long, last_seq long, events long").coalesce(1).write.mode("append").parquet(f"{self.path}/commits")
+        self.graph.spark.createDataFrame([(batch_id, self.graph.manifest())], self.COMMIT).coalesce(1).write.mode("append").parquet(f"{self.path}/commits")
 
     def restore(self) -> LiveStream:
-        spark = self.graph.spark
-        rows = spark.read.parquet(f"{self.path}/commits").orderBy("batch").collect()
-        self.graph.parts = [spark.read.parquet(f"{self.path}/v={r['batch']}/edges") for r in rows]
-        last = rows[-1]
-        self.graph._state = spark.read.parquet(f"{self.path}/v={last['batch']}/state")
-        self.graph.last_seq, self.graph.events, self.done = last["last_seq"], last["events"], last["batch"]
-        self.graph.sources = []
+        try:
+            last = self.graph.spark.read.schema(self.COMMIT).parquet(f"{self.path}/commits").orderBy(F.desc("batch")).first()
+        except AnalysisException:  # nothing has been committed yet
+            return self
+        self.graph.resume(last["manifest"])
+        self.done = last["batch"]
         return self
 
     def run(self, stream: DataFrame, checkpoint: str) -> LiveStream:
@@ -53,19 +52,35 @@ class LiveStream:
         return self
 
 
-def as_files(rows: DataFrame, n: int, order: str, label: str) -> str:
-    """rows as n files for a file stream, one after the other, so that the source (which goes by age) sees them in order."""
-    import uuid
-
-    path = f"{shared_dir(rows.sparkSession)}/livemono/{label}-{uuid.uuid4().hex[:12]}"
-    last = rows.agg(F.max(order)).first()[0] or 0
-    for i in range(n):
-        part = rows.filter((F.col(order) > last * i // n) & (F.col(order) <= last * (i + 1) // n))
-        part.coalesce(1).sortWithinPartitions(order).write.mode("append").parquet(path)
+def as_files(rows: DataFrame, label: str) -> str:
+    """rows (with `file`) as files for a file stream, one after the other, so that the source (which goes by age) sees them in
+    order; inside a file they lie shuffled."""
+    path = shared_path(rows.sparkSession, label)
+    for i in sorted(r["file"] for r in rows.select("file").distinct().collect()):
+        part = rows.filter(F.col("file") == i).drop("file")
+        part.coalesce(1).sortWithinPartitions(F.md5(F.col(part.columns[0]).cast("string").cast("binary"))).write.mode("append").parquet(path)
         time.sleep(0.05)
     return path
 
 
+def late_flags(stream: DataFrame) -> DataFrame:
+    """Rows of a stream with `late`: older (ts) than the newest of all batches before theirs. A batch that is run again
+    overwrites its own rows and reads the newest from those before it."""
+    spark, base = stream.sparkSession, shared_path(stream.sparkSession, "late")
+    schema = T.StructType([*stream.schema.fields, T.StructField("late", T.BooleanType())])
+
+    def step(rows: DataFrame, batch_id: int) -> None:
+        newest = None
+        if batch_id:
+            before = spark.read.schema(schema).parquet(*[f"{base}/out/{i}" for i in range(batch_id)])
+            newest = before.agg(F.max("ts")).first()[0]
+        flag = F.lit(False) if newest is None else F.col("ts") < F.lit(newest)
+        rows.withColumn("late", F.coalesce(flag, F.lit(False))).write.mode("overwrite").parquet(f"{base}/out/{batch_id}")
+
+    stream.writeStream.foreachBatch(step).option("checkpointLocation", f"{base}/checkpoint").trigger(availableNow=True).start().awaitTermination()
+    return spark.read.schema(schema).option("recursiveFileLookup", "true").parquet(f"{base}/out")
+
+
 def stream_of(spark: SparkSession, path: str, schema, files: int = 1) -> DataFrame:
     return spark.readStream.schema(schema).option("maxFilesPerTrigger", files).parquet(path)
 

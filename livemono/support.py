@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import uuid
+
 import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame
@@ -40,7 +42,7 @@ def _(s, d):
     """Pairs as text, written and read again with a declared schema."""
 
     def make() -> DataFrame:
-        path = f"{shared_dir(s)}/livemono/pairs-{abs(hash(d))}"
+        path = f"{shared_dir(s)}/livemono/pairs-{uuid.uuid4().hex[:12]}"
         load_view(s, d, "activity").select("src", "dst").write.mode("overwrite").csv(path, sep=" ")
         return s.read.csv(path, sep=" ", schema="src long, dst long")
 
@@ -189,9 +191,11 @@ def _(s, d):
     return load_view(s, d, "supply").groupBy(F.col("src").alias("v")).agg(F.countDistinct("dst").alias("n"))
 
 
-@query("agg_distinct_approx")
+@query("agg_distinct_approx", f"WITH ev AS ({VIEWS['supply']}) SELECT src AS v, count(DISTINCT dst) AS exact, true AS near FROM ev GROUP BY src")
 def _(s, d):
-    return load_view(s, d, "supply").groupBy(F.col("src").alias("v")).agg(F.approx_count_distinct("dst", 0.02).alias("n"))
+    """Approximate distinct neighbours, at most five standard errors of 2 % from the exact number."""
+    both = load_view(s, d, "supply").groupBy(F.col("src").alias("v")).agg(F.approx_count_distinct("dst", 0.02).alias("n"), F.countDistinct("dst").alias("exact"))
+    return both.select("v", "exact", (F.abs(F.col("n") - F.col("exact")) <= F.ceil(F.col("exact") * 0.1)).alias("near"))
 
 
 RANKED = f"WITH ev AS ({VIEWS['supply']}), k AS (SELECT src % 16 AS kind, {MD5.format('src')} % 4 AS \"rank\" FROM (SELECT src FROM ev UNION ALL SELECT dst FROM ev)) "
@@ -422,35 +426,66 @@ def _(s, d):
 # ---- streams ------------------------------------------------------------------------------
 
 
-def event_files(s, d, n: int = 3) -> tuple[str, T.StructType]:
-    """activity as files in order of time; with 1 % of the events twice, the second time one file later."""
-    key = (d, f"files-{n}")
+FILES = 4
+
+
+def in_files(s, d) -> DataFrame:
+    """activity with the file it arrives in: by place, but 2 % one file late, and 1 % once more in the file after."""
+    ev = load_view(s, d, "activity")
+    n = ev.count()
+    drawn = lambda what, one_in: F.pmod(md5_long(F.concat(F.lit(f"{what}:"), F.col("seq").cast("string"))), F.lit(one_in)) == 0
+    place = F.floor((F.col("seq") - 1) * FILES / n).cast("int")
+    at = ev.withColumn("file", F.when(drawn("late", 50) & (place < FILES - 1), place + 1).otherwise(place))
+    again = at.filter(drawn("again", 100) & (F.col("file") < FILES - 1)).withColumn("file", F.col("file") + 1)
+    return at.unionByName(again).select("seq", "src", "dst", "weight", F.col("ts").cast("timestamp").alias("ts"), "file")
+
+
+def drawn_sql(what: str, one_in: int) -> str:
+    return MD5.format(f"('{what}:' || seq)") + f" % {one_in} = 0"
+
+
+IN_FILES = (
+    f"WITH ev AS ({VIEWS['activity']}), p AS (SELECT *, (seq - 1) * {FILES} // (SELECT count(*) FROM ev) AS place FROM ev), "
+    f"l AS (SELECT *, CASE WHEN {drawn_sql('late', 50)} AND place < {FILES - 1} THEN place + 1 ELSE place END AS file FROM p), "
+    f"f AS (SELECT seq, ts, file FROM l UNION ALL SELECT seq, ts, file + 1 FROM l WHERE {drawn_sql('again', 100)} AND file < {FILES - 1}), "
+    "top AS (SELECT file, max(ts) AS m FROM f GROUP BY file), "
+    "seen AS (SELECT f.*, (SELECT max(m) FROM top WHERE top.file < f.file) AS newest, (SELECT max(m) FROM top WHERE top.file < f.file - 1) AS before FROM f) "
+)
+
+
+def event_files(s, d, disorder: bool = False) -> tuple[str, T.StructType]:
+    """activity as files, one a micro-batch: in order of time, or as in_files deals it, shuffled inside each file."""
+    key = (d, disorder)
     if key not in _files:
-        ev = load_view(s, d, "activity").select("seq", "src", "dst", "weight", F.col("ts").cast("timestamp").alias("ts"))
-        _files[key] = (st.as_files(ev, n, "seq", "stream"), ev.schema)
+        rows = in_files(s, d) if disorder else load_view(s, d, "activity").select("seq", "src", "dst", "weight", F.col("ts").cast("timestamp").alias("ts"))
+        if not disorder:
+            rows = rows.withColumn("file", F.floor((F.col("seq") - 1) * 3 / rows.count()).cast("int"))
+        schema = rows.drop("file").schema
+        _files[key] = (st.as_files(rows, "stream"), schema)
     return _files[key]
 
 
 _files: dict = {}
 
 
-def stream(s, d) -> DataFrame:
-    path, schema = event_files(s, d)
+def stream(s, d, disorder: bool = False) -> DataFrame:
+    path, schema = event_files(s, d, disorder)
     return st.stream_of(s, path, schema)
 
 
 @query("stream_live_bfs", state_sql("SELECT v, x AS level FROM r"))
 def _(s, d):
     g = LiveGraph(s, hops=3).register(rules.bfs()).init("level", source_of(s, d, "activity"))
-    base = f"{shared_dir(s)}/livemono/live-{abs(hash((d, id(g))))}"
+    base = f"{shared_dir(s)}/livemono/live-{uuid.uuid4().hex[:12]}"
     return st.LiveStream(g, base).run(stream(s, d), f"{base}/checkpoint").graph.state()
 
 
 @query("stream_live_cc", state_sql("SELECT v, x AS label FROM r", LABEL, "activity", None))
 def _(s, d):
+    """Late, repeated and shuffled events: components do not mind."""
     g = LiveGraph(s, hops=3).register(rules.components())
-    base = f"{shared_dir(s)}/livemono/live-{abs(hash((d, id(g))))}"
-    return st.LiveStream(g, base).run(stream(s, d), f"{base}/checkpoint").graph.state()
+    base = f"{shared_dir(s)}/livemono/live-{uuid.uuid4().hex[:12]}"
+    return st.LiveStream(g, base).run(stream(s, d, True), f"{base}/checkpoint").graph.state()
 
 
 @query("stream_degree", ACT + f"SELECT v, count(*) AS degree FROM ({ENDS.format('', 'ev')}) GROUP BY v")
@@ -459,24 +494,31 @@ def _(s, d):
     return st.drained(ends.groupBy("v").agg(F.count(F.lit(1)).alias("degree")), "complete")
 
 
-@query("stream_watermark_counts", "SELECT date_trunc('day', ts) AS day, count(*) AS n FROM events GROUP BY 1")
+@query("stream_watermark_counts", IN_FILES + "SELECT date_trunc('day', ts) AS day, count(*) AS n FROM seen WHERE (before IS NULL OR date_trunc('day', ts) + INTERVAL 1 DAY > before - INTERVAL 1 DAY) AND date_trunc('day', ts) + INTERVAL 1 DAY <= (SELECT max(ts) FROM ev) - INTERVAL 1 DAY GROUP BY 1")
 def _(s, d):
-    counts = stream(s, d).withWatermark("ts", "1 day").groupBy(F.window("ts", "1 day")).agg(F.count(F.lit(1)).alias("n"))
-    return st.drained(counts.select(F.col("window.start").cast("timestamp_ntz").alias("day"), "n"), "complete")
+    """Counts of days that the watermark has closed; events behind the watermark of the batch before theirs are dropped."""
+    counts = stream(s, d, True).withWatermark("ts", "1 day").groupBy(F.window("ts", "1 day")).agg(F.count(F.lit(1)).alias("n"))
+    return st.drained(counts.select(F.col("window.start").cast("timestamp_ntz").alias("day"), "n"))
 
 
 @query("stream_dedup", ACT + "SELECT seq, src, dst FROM ev")
 def _(s, d):
-    """Every event twice; the second is dropped inside the watermark."""
-    twice = stream(s, d).select("seq", "src", "dst", F.col("ts"), F.explode(F.array(F.lit(1), F.lit(2))).alias("copy"))
-    return st.drained(twice.withWatermark("ts", "1 day").dropDuplicatesWithinWatermark(["seq"]).select("seq", "src", "dst"))
+    """Events that come again in a later file are dropped while the watermark remembers them."""
+    return st.drained(stream(s, d, True).withWatermark("ts", "60 days").dropDuplicatesWithinWatermark(["seq"]).select("seq", "src", "dst"))
 
 
-@query("stream_late", ACT + "SELECT seq, seq <= 100 AS late FROM ev")
+@query("stream_late", IN_FILES + "SELECT seq, coalesce(ts < newest, false) AS late FROM seen")
 def _(s, d):
-    """Events far behind the newest are kept (an add-only state takes them) and flagged."""
-    newest = load_view(s, d, "activity").filter("seq > 100").agg(F.min("ts").cast("timestamp").alias("edge")).first()["edge"]
-    return st.drained(stream(s, d).select("seq", (F.col("ts") < F.lit(newest)).alias("late")))
+    """Events older than the newest of all batches before theirs are kept (an add-only state takes them) and flagged."""
+    return st.late_flags(stream(s, d, True).select("seq", "ts")).select("seq", "late")
+
+
+@query("stream_stream_join", ACT + "SELECT a.seq, b.seq AS next FROM ev a JOIN ev b ON a.src = b.src AND b.ts > a.ts AND b.ts <= a.ts + INTERVAL 1 HOUR")
+def _(s, d):
+    """Each event with the same vertex's events of the hour after it: two streams, each with a watermark."""
+    a = stream(s, d).select("seq", "src", F.col("ts").alias("at")).withWatermark("at", "1 day")
+    b = stream(s, d).select(F.col("seq").alias("next"), F.col("src").alias("who"), F.col("ts").alias("then")).withWatermark("then", "1 day")
+    return st.drained(a.join(b, F.expr("src = who AND then > at AND then <= at + INTERVAL 1 HOUR")).select("seq", "next"))
 
 
 @query("stream_static_join", ACT + "SELECT seq, l.x AS level FROM (" + With(VIEWS["activity"]).fix("r", BFS).select("SELECT v, x FROM r") + ") l JOIN ev ON ev.src = l.v")
@@ -491,17 +533,9 @@ def _(s, d):
 
 @query("stream_triggers", state_sql("SELECT v FROM r"))
 def _(s, d):
-    """Vertices announced when first reached, once each, by a sink that sees every batch's new states."""
-    g = LiveGraph(s, hops=3).register(rules.bfs()).init("level", source_of(s, d, "activity"))
-    base = f"{shared_dir(s)}/livemono/triggers-{abs(hash((d, id(g))))}"
-    told = f"{base}/told"
-
-    class Announcing(st.LiveStream):
-        def batch(self, rows, batch_id):
-            old = self.graph.state() if self.graph._state is not None else None
-            super().batch(rows, batch_id)
-            new = self.graph.state() if old is None else self.graph.state().join(old, "v", "left_anti")
-            new.select("v").write.mode("append").parquet(told)
-
-    Announcing(g, base).run(stream(s, d), f"{base}/checkpoint")
-    return s.read.parquet(told)
+    """Vertices announced when first reached, once each, by the action of a trigger on a live stream."""
+    base = f"{shared_dir(s)}/livemono/triggers-{uuid.uuid4().hex[:12]}"
+    tell = lambda fired: fired.select("v").write.mode("append").parquet(f"{base}/told")
+    g = LiveGraph(s, hops=3).register(rules.bfs()).init("level", source_of(s, d, "activity")).on(tl.Trigger("reached", lambda x: x >= 1), "level", tell)
+    st.LiveStream(g, base).run(stream(s, d), f"{base}/checkpoint")
+    return s.read.parquet(f"{base}/told")
