@@ -8,7 +8,7 @@ the word. Since a text's prefix has exactly one BPE encoding, the first chain th
 end is the exact result of merging.
 
 Defined results: null text is empty and gives no ids; every row has a result, repeated rows
-alike; other columns are ignored; an empty table gives an empty result.
+alike, a null doc_id stays null; other columns are ignored; an empty table gives an empty result.
 """
 
 from __future__ import annotations

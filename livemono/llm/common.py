@@ -48,6 +48,15 @@ def stored(df: DataFrame, label: str) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+#: Stands for a null doc_id where a file format has none; the least long, which no document may have as its id.
+NO_ID = -(1 << 63)
+
+
+def id_of(df: DataFrame) -> Column:
+    """doc_id as long, null as NO_ID."""
+    return F.coalesce(F.col("doc_id").cast("long"), F.lit(NO_ID))
+
+
 def text_of(df: DataFrame, text: str = "text") -> Column:
     """The text column as string, null as the empty text."""
     return F.coalesce(F.col(text).cast("string"), F.lit(""))

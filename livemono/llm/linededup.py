@@ -11,7 +11,7 @@ every page costs no task more than its distinct lines. The boilerplate of a host
 its size, and joined by shuffle (with Spark's skew split) beyond that.
 
 Defined results: null text gives an empty text and no lines; a null host is a host of its own;
-repeated rows count as pages each; an empty table gives an empty result; other columns are kept.
+repeated rows, those without doc_id too, count as pages each; an empty table gives an empty result; other columns are kept.
 """
 
 from __future__ import annotations

@@ -8,7 +8,8 @@ read fails or its checksum differs. Member bytes never pass through the driver.
 
 The lossless form of a payload is a PNG image of 8-bit grey samples, WIDTH in a row.
 
-Defined results: null text is empty: one row of padding; equal texts give equal values; repeated
+Defined results: null text is empty: one row of padding; a null doc_id is read back as null (the
+least long stands for it in the archive); equal texts give equal values; repeated
 rows stay; an empty table gives an empty archive directory and no rows; other columns are ignored.
 """
 
@@ -27,7 +28,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.datasource import DataSource, DataSourceArrowWriter, DataSourceReader, InputPartition, WriterCommitMessage
 
-from livemono.llm.common import fresh_dir, table, text_of
+from livemono.llm.common import NO_ID, fresh_dir, id_of, table, text_of
 from livemono.llm.files import open_new, place, read_all, read_range, retried
 
 # Fixed values of the formats.
@@ -149,17 +150,25 @@ class ArchiveReader(DataSourceReader):
             return
         index = index_of(part.uri, part.size)
         index = index[(index["at"] >= part.lo) & (index["at"] < part.hi)]
-        ids, ats, held, n = [], [], [], 0
-        for e in index.tolist():
-            ids.append(e[0])
-            ats.append(e[1])
-            held.append(member(part.uri, e[1], e[2], e[3]))
-            n += e[2]
-            if n >= BATCH:
-                yield self._batch(ids, ats, held)
-                ids, ats, held, n = [], [], [], 0
-        if ids:
-            yield self._batch(ids, ats, held)
+        ends = np.cumsum(index["size"].astype(np.int64))
+        lo = 0
+        while lo < len(index):
+            # members lie one after the other: a batch of them is one request
+            before = int(ends[lo - 1]) if lo else 0
+            hi = max(lo + 1, int(np.searchsorted(ends, before + BATCH, "right")))
+            run = index[lo:hi].tolist()
+            begin, size = run[0][1], run[-1][1] + run[-1][2] - run[0][1]
+            try:
+                whole = retried(lambda b=begin, n=size: read_range(part.uri, b, n))
+            except OSError:
+                whole = b""
+            held = []
+            for _, at, n, crc in run:
+                data = whole[at - begin : at - begin + n]
+                # a member that did not come, or came damaged, is fetched again by its offset, alone
+                held.append(data if len(data) == n and zlib.crc32(data) == crc else member(part.uri, at, n, crc))
+            yield self._batch([e[0] for e in run], [e[1] for e in run], held)
+            lo = hi
 
     @staticmethod
     def _batch(ids: list[int], ats: list[int], held: list[bytes]) -> pa.RecordBatch:
@@ -211,7 +220,7 @@ def encode_media(docs: DataFrame) -> DataFrame:
                 media = [to_png(padded(t.as_py().encode())) for t in part.column("text")]
                 yield pa.RecordBatch.from_pydict({"id": part.column("doc_id"), "media": pa.array(media, pa.binary())})
 
-    return docs.select(F.coalesce(F.col("doc_id").cast("long"), F.lit(-1)).alias("doc_id"), text_of(docs).alias("text")).mapInArrow(run, "id long, media binary")
+    return docs.select(id_of(docs).alias("doc_id"), text_of(docs).alias("text")).mapInArrow(run, "id long, media binary")
 
 
 def media_features(media: DataFrame) -> DataFrame:
@@ -226,7 +235,8 @@ def media_features(media: DataFrame) -> DataFrame:
                 samples = from_png(stored_form)
                 payload = samples.tobytes()
                 rows.append((len(payload.rstrip(bytes([PAD]))), len(payload), hashlib.sha256(payload).hexdigest(), zlib.crc32(payload[-32:]), len(stored_form), hashlib.sha256(stored_form).hexdigest(), features(samples)))
-            yield pa.RecordBatch.from_pydict({"doc_id": batch.column("id"), **{k: pa.array([r[i] for r in rows], t) for i, (k, t) in enumerate(kinds.items())}})
+            ids = batch.column("id").to_numpy()
+            yield pa.RecordBatch.from_pydict({"doc_id": pa.array(ids, mask=ids == NO_ID), **{k: pa.array([r[i] for r in rows], t) for i, (k, t) in enumerate(kinds.items())}})
 
     return media.select("id", "media").mapInArrow(run, "doc_id long, n_bytes long, payload_bytes long, payload_sha256 string, tail_crc32 long, media_bytes long, media_sha256 string, feature string")
 

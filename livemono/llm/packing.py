@@ -10,7 +10,7 @@ length where it goes; a piece's k is its rank in its task plus the tasks' runnin
 document meets another, and a length that a third of all pieces share is dealt like any other.
 
 Defined results: null text is empty, a piece of the end id alone; every row has pieces, repeated
-rows too; an empty table gives an empty result; other columns are ignored.
+rows too, a null doc_id stays null; an empty table gives an empty result; other columns are ignored.
 """
 
 from __future__ import annotations

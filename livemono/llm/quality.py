@@ -6,7 +6,8 @@ n-gram's coverage. For the short lengths (2 to 4) the share of the single most f
 counts; for the long ones every repeat after the first. Duplicate lines count likewise.
 
 Defined results: null or empty text has zeros everywhere and fails the base rule (fewer than 20
-words). Repeated rows give repeated results; other columns are ignored. One text is held whole;
+words). Of several n-grams that are the most frequent, the first in the text counts. A null doc_id stays
+null. Repeated rows give repeated results; other columns are ignored. One text is held whole;
 memory is in proportion to the longest text and 2 MB slices of the others.
 """
 
@@ -94,7 +95,8 @@ def measure(data: np.ndarray, off: np.ndarray, rules: RepetitionRules) -> dict[s
                 g = window_hashes(h, k)
                 values, counts = np.unique(g, return_counts=True)
                 if counts.max() > 1:
-                    x = c[cover(g == values[counts.argmax()], k, n)].sum() / max(total, 1)
+                    often = values[counts == counts.max()]  # of several that are as frequent, the one that comes first
+                    x = c[cover(g == g[np.isin(g, often).argmax()], k, n)].sum() / max(total, 1)
                     top = max(top, x)
                     found[f"top_{k}"] = (x, most)
         for k, most in rules.coverage.items():

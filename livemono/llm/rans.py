@@ -13,8 +13,8 @@ written by Spark's commit protocol) are read, so a task that is run again leaves
 results. Documents come in ascending order by a range partition, so no task holds more than its
 range, and a segment is cut at the first document end after SEGMENT ids.
 
-Defined results: null text is empty: its ids are the end id alone; equal doc_ids keep all their
-rows, ordered by text; an empty table gives no file and no rows; other columns are ignored.
+Defined results: null text is empty: its ids are the end id alone; a null doc_id comes first and is
+read back as null (the least long stands for it); equal doc_ids keep all their rows, ordered by text; an empty table gives no file and no rows; other columns are ignored.
 """
 
 from __future__ import annotations
@@ -33,7 +33,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
 from livemono.llm.bpe import runs
-from livemono.llm.common import fresh_dir, stored, table, text_of
+from livemono.llm.common import NO_ID, fresh_dir, id_of, stored, table, text_of
 from livemono.llm.files import open_new, read_range, retried
 from livemono.llm.tokens import TOKENIZER, fast_encoder, tokenizer_path
 
@@ -206,22 +206,25 @@ def write_ids(docs: DataFrame, folder: str, tokenizer: str = TOKENIZER, end_id:
         yield pa.RecordBatch.from_arrays([pa.array([m[i] for m in made], k) for i, k in enumerate(kinds)], names=list(names))
 
     parts = int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions"))
-    rows = docs.select(F.coalesce(F.col("doc_id").cast("long"), F.lit(-1)).alias("doc_id"), text_of(docs).alias("text"))
+    rows = docs.select(id_of(docs).alias("doc_id"), text_of(docs).alias("text"))
     ordered = rows.repartitionByRange(parts, "doc_id").sortWithinPartitions("doc_id", "text")
     return stored(ordered.mapInArrow(run, "path string, at long, n_bytes long, n_docs long, n_tokens long, first_doc long, seg long"), "manifest")
 
 
 def read_ids(manifest: DataFrame, digest: bool = False) -> DataFrame:
     """doc_id, start, n_tokens and ids (or ids_crc32), decoded segment by segment in parallel."""
-    order = Window.orderBy("first_doc", "path", "seg").rowsBetween(Window.unboundedPreceding, -1)
-    placed = manifest.withColumn("base", F.coalesce(F.sum("n_tokens").over(order), F.lit(0)))
+    # files are in the order of their documents: one row a file is summed up, and segments inside their file
+    files = manifest.groupBy("path").agg(F.min(F.struct("first_doc", "path")).alias("o"), F.sum("n_tokens").alias("n"))
+    begin = F.coalesce(F.sum("n").over(Window.orderBy("o").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
+    inside = F.coalesce(F.sum("n_tokens").over(Window.partitionBy("path").orderBy("seg").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
+    placed = manifest.withColumn("inside", inside).join(files.select("path", begin.alias("begin")), "path").withColumn("base", F.col("begin") + F.col("inside"))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for row in batch.to_pylist():
                 doc, size, ids = retried(lambda r=row: decode_segment(read_range(r["path"], r["at"], r["n_bytes"])))
                 stop = np.concatenate(([0], np.cumsum(size)))
-                part = {"doc_id": pa.array(doc), "start": pa.array(stop[:-1] + row["base"]), "n_tokens": pa.array(size)}
+                part = {"doc_id": pa.array(doc, mask=doc == NO_ID), "start": pa.array(stop[:-1] + row["base"]), "n_tokens": pa.array(size)}
                 if digest:
                     part["ids_crc32"] = pa.array([zlib.crc32(ids[a:b]) for a, b in pairwise(stop.tolist())], pa.int64())
                 else:

@@ -12,7 +12,8 @@ Counts by place come from the sample's tasks as dense blocks; only the chosen pl
 sample's values there reach the driver.
 
 Defined results: null or empty text scores as a text without features; with one class or none in
-the training labels every score is the smoothed share of toxic rows; repeated rows score alike;
+the training labels every score is the smoothed share of toxic rows; repeated rows score alike; rows
+without doc_id are scored, never learned from, and not held out;
 other columns are never read.
 """
 

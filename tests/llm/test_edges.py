@@ -16,6 +16,7 @@ ROWS = [
     (5, "a b c d e f g h i j k l m n o p", "en", "h"),
     (None, "a b c d e f g h i j k l m n o p", "en", "h"),
     (None, None, None, None),
+    (-1, "minus one is an id like any other", "en", "h"),
     (6, LONG, "en", "h"),
     (7, "é   日本 <|im_end|> <|endoftext|> x" * 3, "en", "h"),
 ]
@@ -62,9 +63,13 @@ def test_files(spark, rows):
     d = docs(spark, rows)
     folder = fresh_dir(spark, "t")
     media.write_archives(media.encode_media(d), folder)
-    assert media.media_features(media.read_archives(spark, folder, 1000)).count() == len(rows)
+    back = media.media_features(media.read_archives(spark, folder, 1000)).collect()
+    told = lambda ids: sorted(ids, key=str)
+    assert told((r["doc_id"], r["n_bytes"]) for r in back) == told((i, len((t or "").encode())) for i, t, *_ in rows)
     got = rans.read_ids(rans.write_ids(d, fresh_dir(spark, "t"))).collect()
-    assert len(got) == len(rows)
+    assert told(r["doc_id"] for r in got) == told(i for i, *_ in rows)
+    placed = sorted(got, key=lambda r: r["start"])
+    assert [r["start"] for r in placed] == [sum(r["n_tokens"] for r in placed[:i]) for i in range(len(placed))]
     assert all(r["ids"][-1] == rans.END_ID and len(r["ids"]) == r["n_tokens"] for r in got)
 
 
