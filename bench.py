@@ -2,13 +2,15 @@
 
 BENCH_SF_DIR (default /root/testdata/sf0.1) names the tables, BENCH_CPUS the local cores.
 Views are loaded before the clock starts; a query's seconds cover ingest, propagation and a count
-of the state.
+of the state. Live and construction-only runs over `purchase` take BATCHES batches; sources lie in the
+largest component.
 """
 
 from __future__ import annotations
 
 import json
 import os
+import tempfile
 import time
 
 from pyspark.sql import SparkSession
@@ -16,6 +18,7 @@ from pyspark.sql import functions as F
 
 SF = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1")
 CPUS = os.environ.get("BENCH_CPUS", str(os.cpu_count() or 4))
+BATCHES = 10
 
 
 def main() -> None:
@@ -24,11 +27,13 @@ def main() -> None:
         .config("spark.driver.memory", "12g").config("spark.sql.session.timeZone", "UTC").config("spark.ui.showConsoleProgress", "false").getOrCreate()
     )
     spark.sparkContext.setLogLevel("ERROR")
+    if not spark.conf.get("spark.checkpoint.dir", None):
+        spark.conf.set("spark.checkpoint.dir", f"file://{tempfile.mkdtemp(prefix='bench-')}")
     from livemono import queries as q
-    from livemono.operators import rules, snapshots, static_graph
+    from livemono.operators import rules, snapshots, static_graph, topology
     from livemono.operators.graph import LiveGraph, in_batches, oriented
     from livemono.operators.ingest import construct_only
-    from livemono.operators.metrics import work_per_event
+    from livemono.operators.metrics import disk_bytes, edges_at, events_per_second, overhead, repeat, work_per_event
     from livemono.plans.lineage import written
     from livemono.plans.ship import ship
     from livemono.sources.views import load_view, rmat
@@ -43,42 +48,51 @@ def main() -> None:
         return out
 
     views = {v: load_view(spark, SF, v) for v in ("activity", "purchase")}
-    views["rmat12"] = written(rmat(spark, 12), "rmat")
+    for scale in (12, 14):
+        views[f"rmat{scale}"] = written(rmat(spark, scale), "rmat")
     events = {v: df.count() for v, df in views.items()}
     first = {v: df.filter("seq = 1").first()["src"] for v, df in views.items()}
     rates: dict[str, float] = {}
     work: dict[str, dict] = {}
     made = {"bfs": rules.bfs, "sssp": rules.sssp, "cc": rules.components, "st": rules.reach_mask}
 
-    def live(view: str, kind: str) -> None:
+    def live(view: str, kind: str, batches: int = 2, hops: int = 3) -> None:
         def step():
-            g = LiveGraph(spark, hops=3).register(made[kind]())
+            g = LiveGraph(spark, hops=hops).register(made[kind]())
             if kind != "cc":
                 g.init(g.rules[0].name, first[view])
-            in_batches(g, views[view], 2).state().count()
+            in_batches(g, views[view], batches).state().count()
             return g
 
         g = clock(f"live_{kind}_{view}", step)
-        rates[f"live_{kind}_{view}"] = round(events[view] / took[f"live_{kind}_{view}"])
+        rates[f"live_{kind}_{view}"] = round(events_per_second(events[view], took[f"live_{kind}_{view}"]))
         work[f"{kind}_{view}"] = {k: round(x, 3) for k, x in work_per_event(g.log, events[view]).items()}
 
     clock("warm_up", lambda: in_batches(LiveGraph(spark, hops=2).register(rules.bfs()).init("level", first["activity"]), views["activity"].filter("seq <= 2000"), 1).state().count())
-    for view in ("activity", "purchase"):
-        clock(f"construct_{view}", lambda v=view: construct_only(views[v], 2).count())
-        for kind in made if view == "activity" else ("bfs",):
-            live(view, kind)
-    for view in ("rmat12",):
-        live(view, "bfs")
+    clock("construct_activity", lambda: construct_only(views["activity"], 2).count())
+    clock("construct_purchase", lambda: construct_only(views["purchase"], BATCHES).count())
+    for kind in made:
+        live("activity", kind)
+    live("purchase", "bfs", BATCHES, 2)
+    live("rmat12", "bfs")
+    live("rmat14", "bfs")
     csr = clock("static_build_purchase", lambda: written(static_graph.build_csr(views["purchase"]), "csr"))
     clock("static_bfs_purchase", lambda: static_graph.static_bfs(static_graph.csr_edges(csr), first["purchase"]).count())
     cut = events["activity"] // 2
     g = LiveGraph(spark, hops=3).register(rules.bfs()).init("level", first["activity"])
     g.ingest(views["activity"].filter(F.col("seq") <= cut))
-    clock("cut_live", lambda: written(g.state(), "cut").count())
+    took["cut_live"] = round(repeat(3, lambda: written(g.state(), "cut").count()), 3)
+    nearly = views["activity"].filter((F.col("seq") > cut) & (F.col("seq") <= cut * 5 // 4))
+    twin = LiveGraph(spark, hops=3).register(rules.bfs()).resume(g.manifest())
+    clock("batch_without_cut", lambda: twin.ingest(nearly))
+    g.cut(cut * 9 // 8)
+    clock("batch_with_cut", lambda: g.ingest(nearly))
     clock("cut_recompute", lambda: static_graph.static_run(rules.bfs(), oriented(views["activity"].filter(F.col("seq") <= cut)), first["activity"]).count())
     clock("cuts_series_3", lambda: snapshots.series(rules.bfs(), views["activity"], q.cut_list(spark, SF, "activity"), first["activity"]).count())
-    for k in (1, 32):
-        sources = q.pick_sources(spark, SF, "purchase", k)
+    labels = static_graph.contract(oriented(views["purchase"]))
+    inside = topology.sources_inside(labels, 60)
+    for k in (1, 8, 60):
+        sources = inside[:k]
 
         def step(sources=sources):
             g = LiveGraph(spark, hops=3).register(rules.reach_mask())
@@ -92,10 +106,15 @@ def main() -> None:
         "live_over_dynamic_plus_static": took["live_bfs_purchase"] / (took["construct_purchase"] + took["static_bfs_purchase"]),
         "static_build_over_construct": took["static_build_purchase"] / took["construct_purchase"],
         "recompute_over_live_cut": took["cut_recompute"] / took["cut_live"],
-        "sources_32_over_1": took["multi_st_32"] / took["multi_st_1"],
+        "sources_8_over_1": took["multi_st_8"] / took["multi_st_1"],
+        "sources_60_over_1": took["multi_st_60"] / took["multi_st_1"],
+        "batch_with_cut_over_without": took["batch_with_cut"] / took["batch_without_cut"],
+        "live_rate_over_construct_rate": overhead(1 / took["live_bfs_purchase"], 1 / took["construct_purchase"]),
+        "rmat14_rate_over_rmat12": rates["live_bfs_rmat14"] / rates["live_bfs_rmat12"],
     }
     total = round(sum(s for n, s in took.items() if n != "warm_up"), 3)
-    print(json.dumps({"metric": "headline_total", "value": total, "unit": "sec", "queries": took, "sf": os.path.basename(SF.rstrip("/")), "events_per_second": rates, "ratios": {k: round(x, 3) for k, x in ratios.items()}, "work_per_event": work}))
+    sizes = {"edges_at_cuts": [r["pairs"] for r in edges_at(views["activity"], q.cut_list(spark, SF, "activity")).orderBy("cut_id").collect()], "purchase_bytes": disk_bytes(views["purchase"])}
+    print(json.dumps({"metric": "headline_total", "value": total, "unit": "sec", "queries": took, "sf": os.path.basename(SF.rstrip("/")), "events_per_second": rates, "ratios": {k: round(x, 3) for k, x in ratios.items()}, "work_per_event": work, "sizes": sizes, "batches": BATCHES}))
     spark.stop()
 
 

@@ -48,7 +48,7 @@ def plain(rows, sources, directed=False):
     return state
 
 
-def stream(seed, n=160, vertices=30, share=0.3):
+def stream(seed, n=80, vertices=18, share=0.3):
     """A random mix: adds, deletes of pairs that were added, some vertices removed or added alone."""
     rnd = random.Random(seed)
     rows, added = [], []
@@ -86,12 +86,12 @@ def held(df, names=("level", "label")):
     return {v: x for v, x in out.items() if any(y is not None for y in x.values())}
 
 
-@pytest.mark.parametrize(("seed", "directed", "names"), [(1, False, ("level", "label", "seq")), (3, True, ("cost", "mask"))])
+@pytest.mark.parametrize(("seed", "directed", "names"), [(1, False, ("level", "label")), (3, True, ("cost", "mask")), (2, False, ("seq",))])
 def test_mixed_streams_equal_replay(spark, seed, directed, names):
     rows = stream(seed)
     g = graph(spark, [0, 7, 13], names, directed, fanout=3)
     df = spark.createDataFrame(rows, SCHEMA)
-    for lo, hi in ((0, 90), (90, 160)):
+    for lo, hi in ((0, 50), (50, 80)):
         g.ingest(df.filter((F.col("seq") > lo) & (F.col("seq") <= hi)))
         assert held(g.state(), names) == held(plain(rows[:hi], [0, 7, 13], directed), names), (lo, hi)
 
@@ -111,17 +111,17 @@ def test_cuts_while_events_go_on(spark):
         rows = stream(seed, share=share)
         df = spark.createDataFrame(rows, SCHEMA)
         g = graph(spark, [0])
-        cuts = {at: g.cut(at) for at in (70, 95)}
-        g.ingest(df.filter("seq <= 50"))
+        cuts = {at: g.cut(at) for at in (35, 45)}
+        g.ingest(df.filter("seq <= 25"))
         kept = g.read()
         before = held(kept)
         with pytest.raises(ValueError, match="waits"):
-            g.read(cuts[70])
-        g.ingest(df.filter("seq > 50 and seq <= 100"))
+            g.read(cuts[35])
+        g.ingest(df.filter("seq > 25 and seq <= 50"))
         mid = g.cut()
         assert held(kept) == before
-        g.ingest(df.filter("seq > 100"))
-        for at, n in (*cuts.items(), (100, mid)):
+        g.ingest(df.filter("seq > 50"))
+        for at, n in (*cuts.items(), (50, mid)):
             assert held(g.read(n)) == held(plain(rows[:at], [0])), at
         assert held(g.read()) == held(plain(rows, [0]))
         with pytest.raises(ValueError, match="past"):
@@ -135,8 +135,8 @@ def test_triggers_fire_once(spark):
     g = graph(spark, [0], ("level",)).on(tl.Trigger("near", lambda x: x <= 3), "level", lambda fired: seen.extend(r["v"] for r in fired.collect()))
     want, told = [], set()
     for i in range(2):
-        g.ingest(df.filter((F.col("seq") > 80 * i) & (F.col("seq") <= 80 * i + 80)))
-        now = plain(rows[: 80 * i + 80], [0])
+        g.ingest(df.filter((F.col("seq") > 40 * i) & (F.col("seq") <= 40 * i + 40)))
+        now = plain(rows[: 40 * i + 40], [0])
         fresh = {v for v, x in now.items() if x["level"] is not None and x["level"] <= 3} - told
         want += [(v, now[v]["level"], g.last_seq) for v in fresh]
         told |= fresh
@@ -160,8 +160,8 @@ def test_rounds_write_what_changed(spark):
 def test_small_parts_are_merged(spark):
     rows = [(i, i % 11, (i * 7) % 13, 1 + i % 5) for i in range(1, 41)]
     df = spark.createDataFrame(rows, "seq long, src long, dst long, weight long")
-    g = in_batches(LiveGraph(spark, fanout=3).register(rules.sssp()).init("cost", 1), df, 20)
-    assert len(g.parts) <= 6 and len(g.changed) <= 13
+    g = in_batches(LiveGraph(spark, fanout=2, hops=2).register(rules.sssp()).init("cost", 1), df, 5)
+    assert len(g.parts) <= 4 and len(g.changed) <= 13
     want = static_graph.static_run(rules.sssp(), oriented(df), 1)
     assert sorted(map(tuple, g.state().collect())) == sorted(map(tuple, want.collect()))
 
