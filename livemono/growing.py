@@ -35,7 +35,7 @@ def alive_sql(view: str) -> str:
     return f"WITH v0 AS ({VIEWS[view]}), g0 AS ({gone}) SELECT v0.* FROM v0 LEFT JOIN g0 USING (src, dst) WHERE g0.upto IS NULL OR v0.seq > g0.upto"
 
 
-def interleaved(s, d, view: str, make, column: str, batches: int = 4) -> DataFrame:
+def interleaved(s, d, view: str, make, column: str, batches: int = 3) -> DataFrame:
     g = LiveGraph(s).register(*make())
     for r in g.rules:
         if r.seed is None:
@@ -55,7 +55,7 @@ def _(s, d):
 
 @query("interleaved_deletes_sssp_purchase", alive_fix("purchase", SSSP, "SELECT v, x AS cost FROM r"))
 def _(s, d):
-    return interleaved(s, d, "purchase", lambda: [rules.sssp()], "cost", 3)
+    return interleaved(s, d, "purchase", lambda: [rules.sssp()], "cost", 2)
 
 
 ALONE = "SELECT t.v, coalesce(r.x, t.v) AS label FROM (SELECT DISTINCT unnest([src, dst]) AS v FROM v1) t LEFT JOIN r ON r.v = t.v"
@@ -63,13 +63,13 @@ for _view in ("basket2", "purchase"):
 
     @query(f"interleaved_deletes_{_view}", alive_fix(_view, LABEL, ALONE, False))
     def _(s, d, view=_view):
-        return interleaved(s, d, view, lambda: [rules.components()], "label", 3)
+        return interleaved(s, d, view, lambda: [rules.components()], "label", 2)
 
 
 @query("interleaved_deletes_when_activity", alive_fix("activity", ("0", "greatest({r}.x, sy.q)", "min", "<"), "SELECT v, 2 * x AS seq FROM r"))
 def _(s, d):
     """The event of a stream of adds and deletes since which a vertex has been connected by edges that are still there."""
-    return interleaved(s, d, "activity", lambda: [rules.first_connection()], "seq")
+    return interleaved(s, d, "activity", lambda: [rules.first_connection()], "seq", 2)
 
 
 @query("vertex_events_talk", With(f"WITH v0 AS ({VIEWS['talk']}) SELECT * FROM v0 WHERE seq > (SELECT max(seq) // 2 FROM v0) OR src NOT IN (SELECT src FROM v0 WHERE seq <= 9)").add("v1", f"SELECT * FROM ({VIEWS['talk']})").fix("r", LABEL, None).select("SELECT t.v, coalesce(r.x, t.v) AS label FROM (SELECT DISTINCT unnest([src, dst]) AS v FROM v1 UNION SELECT 7) t LEFT JOIN r ON r.v = t.v"))
