@@ -24,11 +24,9 @@ BATCHES = 10
 def main() -> None:
     spark = (
         SparkSession.builder.master(f"local[{CPUS}]").appName("bench").config("spark.sql.shuffle.partitions", CPUS).config("spark.ui.enabled", "false")
-        .config("spark.driver.memory", "12g").config("spark.sql.session.timeZone", "UTC").config("spark.ui.showConsoleProgress", "false").getOrCreate()
+        .config("spark.checkpoint.dir", f"file://{tempfile.mkdtemp(prefix='bench-')}").config("spark.driver.memory", "12g").config("spark.sql.session.timeZone", "UTC").config("spark.ui.showConsoleProgress", "false").getOrCreate()
     )
     spark.sparkContext.setLogLevel("ERROR")
-    if not spark.conf.get("spark.checkpoint.dir", None):
-        spark.conf.set("spark.checkpoint.dir", f"file://{tempfile.mkdtemp(prefix='bench-')}")
     from livemono import queries as q
     from livemono.operators import rules, snapshots, static_graph, topology
     from livemono.operators.graph import LiveGraph, in_batches, oriented
@@ -48,7 +46,7 @@ def main() -> None:
         return out
 
     views = {v: load_view(spark, SF, v) for v in ("activity", "purchase")}
-    for scale in (12, 14):
+    for scale in (10, 12):
         views[f"rmat{scale}"] = written(rmat(spark, scale), "rmat")
     events = {v: df.count() for v, df in views.items()}
     first = {v: df.filter("seq = 1").first()["src"] for v, df in views.items()}
@@ -74,8 +72,8 @@ def main() -> None:
     for kind in made:
         live("activity", kind)
     live("purchase", "bfs", BATCHES, 2)
+    live("rmat10", "bfs")
     live("rmat12", "bfs")
-    live("rmat14", "bfs")
     csr = clock("static_build_purchase", lambda: written(static_graph.build_csr(views["purchase"]), "csr"))
     clock("static_bfs_purchase", lambda: static_graph.static_bfs(static_graph.csr_edges(csr), first["purchase"]).count())
     cut = events["activity"] // 2
@@ -91,7 +89,7 @@ def main() -> None:
     clock("cuts_series_3", lambda: snapshots.series(rules.bfs(), views["activity"], q.cut_list(spark, SF, "activity"), first["activity"]).count())
     labels = static_graph.contract(oriented(views["purchase"]))
     inside = topology.sources_inside(labels, 60)
-    for k in (1, 8, 60):
+    for k in (1, 60):
         sources = inside[:k]
 
         def step(sources=sources):
@@ -106,11 +104,10 @@ def main() -> None:
         "live_over_dynamic_plus_static": took["live_bfs_purchase"] / (took["construct_purchase"] + took["static_bfs_purchase"]),
         "static_build_over_construct": took["static_build_purchase"] / took["construct_purchase"],
         "recompute_over_live_cut": took["cut_recompute"] / took["cut_live"],
-        "sources_8_over_1": took["multi_st_8"] / took["multi_st_1"],
         "sources_60_over_1": took["multi_st_60"] / took["multi_st_1"],
         "batch_with_cut_over_without": took["batch_with_cut"] / took["batch_without_cut"],
         "live_rate_over_construct_rate": overhead(1 / took["live_bfs_purchase"], 1 / took["construct_purchase"]),
-        "rmat14_rate_over_rmat12": rates["live_bfs_rmat14"] / rates["live_bfs_rmat12"],
+        "rmat12_rate_over_rmat10": rates["live_bfs_rmat12"] / rates["live_bfs_rmat10"],
     }
     total = round(sum(s for n, s in took.items() if n != "warm_up"), 3)
     sizes = {"edges_at_cuts": [r["pairs"] for r in edges_at(views["activity"], q.cut_list(spark, SF, "activity")).orderBy("cut_id").collect()], "purchase_bytes": disk_bytes(views["purchase"])}
