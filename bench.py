@@ -10,6 +10,7 @@ from __future__ import annotations
 
 import json
 import os
+import sys
 import tempfile
 import time
 
@@ -43,10 +44,11 @@ def main() -> None:
         began = time.perf_counter()
         out = step()
         took[name] = round(time.perf_counter() - began, 3)
+        print(name, took[name], file=sys.stderr, flush=True)
         return out
 
     views = {v: load_view(spark, SF, v) for v in ("activity", "purchase")}
-    for scale in (10, 12):
+    for scale in (12,):
         views[f"rmat{scale}"] = written(rmat(spark, scale), "rmat")
     events = {v: df.count() for v, df in views.items()}
     first = {v: df.filter("seq = 1").first()["src"] for v, df in views.items()}
@@ -69,10 +71,9 @@ def main() -> None:
     clock("warm_up", lambda: in_batches(LiveGraph(spark, hops=2).register(rules.bfs()).init("level", first["activity"]), views["activity"].filter("seq <= 2000"), 1).state().count())
     clock("construct_activity", lambda: construct_only(views["activity"], 2).count())
     clock("construct_purchase", lambda: construct_only(views["purchase"], BATCHES).count())
-    for kind in made:
+    for kind in ("bfs", "cc"):
         live("activity", kind)
     live("purchase", "bfs", BATCHES, 2)
-    live("rmat10", "bfs")
     live("rmat12", "bfs")
     csr = clock("static_build_purchase", lambda: written(static_graph.build_csr(views["purchase"]), "csr"))
     clock("static_bfs_purchase", lambda: static_graph.static_bfs(static_graph.csr_edges(csr), first["purchase"]).count())
@@ -107,7 +108,6 @@ def main() -> None:
         "sources_60_over_1": took["multi_st_60"] / took["multi_st_1"],
         "batch_with_cut_over_without": took["batch_with_cut"] / took["batch_without_cut"],
         "live_rate_over_construct_rate": overhead(1 / took["live_bfs_purchase"], 1 / took["construct_purchase"]),
-        "rmat12_rate_over_rmat10": rates["live_bfs_rmat12"] / rates["live_bfs_rmat10"],
     }
     total = round(sum(s for n, s in took.items() if n != "warm_up"), 3)
     sizes = {"edges_at_cuts": [r["pairs"] for r in edges_at(views["activity"], q.cut_list(spark, SF, "activity")).orderBy("cut_id").collect()], "purchase_bytes": disk_bytes(views["purchase"])}
