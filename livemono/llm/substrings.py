@@ -10,8 +10,11 @@ Buckets follow from the bytes of all texts, so a bucket stays the same size howe
 table is. It is folded run by run: of each window only the occurrences in the least doc_id of a run
 stay, all others are reported as they lose; runs of like size are folded together, so each window is
 sorted a number of times that is logarithmic in the bucket. A passage that a third of all texts repeat
-thus needs memory for its distinct windows only; the distinct windows around one minimiser, however,
-are held by one task (about 40 bytes each). Reported windows go back as word ranges per doc_id.
+thus needs memory for its distinct windows only. A minimiser around which there are more windows than
+HOT mean buckets hold is split: its windows travel one by one, each to the bucket of its own hash.
+Such minimisers are counted over all texts beforehand; a slice of texts reports those that hold at
+least half of that share of it, so no hot one is missed, and there are at most 2 / HOT of them for each
+bucket (a byte for each MB of text). Reported windows go back as word ranges per doc_id.
 
 Defined results: null or empty text has no words and nothing removed; texts under WINDOW words
 lose nothing; within one doc_id repeats are kept, among its rows too, and every row's ranges hold
@@ -43,7 +46,10 @@ FOLD = 1_000_000
 #: Bytes of text for which there is a partition of buckets, at least; and buckets of a partition.
 PART_BYTES = 4 << 20
 BUCKETS_PER_PARTITION = 2
+#: Windows around a minimiser, in mean buckets, from which on it is split.
+HOT = 8
 LAST = (1 << 63) - 1
+NONE = np.zeros(0, np.uint64)
 
 
 def joined(data: np.ndarray, start: np.ndarray, end: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -68,23 +74,39 @@ def least_of_runs(g: np.ndarray, n: int) -> np.ndarray:
     return np.minimum(out[: len(out) - rest], out[rest:]) if rest else out
 
 
+def minimisers(w: Words, owner: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """First word and minimiser of every window; owner: the text of each word."""
+    n = len(w.start)
+    at = np.flatnonzero(owner[: n - WINDOW + 1] == owner[WINDOW - 1 :]) if n >= WINDOW else np.zeros(0, np.int64)
+    return at, least_of_runs(window_hashes(w.hashes(), MER, 3), WINDOW - MER + 1)[at] if len(at) else NONE
+
+
+def runs_of(key: np.ndarray, at: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Where runs of consecutive windows of one key begin, and how many windows each has."""
+    new = np.ones(len(at), bool)
+    new[1:] = (key[1:] != key[:-1]) | (at[1:] != at[:-1] + 1)
+    first = np.flatnonzero(new)
+    return first, np.diff(np.append(first, len(at)))
+
+
 class SuperKmers:
-    """Super-k-mers of one run of texts: bucket, text number, first word, windows; and their packed strings, in bucket order."""
+    """Super-k-mers of one run of texts: bucket, text number, first word, windows; and their packed strings, in bucket order.
+
+    hot: minimisers, sorted, whose windows go by their own hashes."""
 
-    def __init__(self, data: np.ndarray, off: np.ndarray, buckets: int):
+    def __init__(self, data: np.ndarray, off: np.ndarray, buckets: int, hot: np.ndarray = NONE):
         w = Words(data, off)
-        n = len(w.start)
         owner = np.repeat(np.arange(len(off) - 1), np.diff(w.first))
-        at = np.flatnonzero(owner[: n - WINDOW + 1] == owner[WINDOW - 1 :]) if n >= WINDOW else np.zeros(0, np.int64)
+        at, key = minimisers(w, owner)
         if not len(at):
             self.bucket = np.zeros(0, np.int64)
             return
-        least = least_of_runs(window_hashes(w.hashes(), MER, 3), WINDOW - MER + 1)[at]
-        new = np.ones(len(at), bool)
-        new[1:] = (least[1:] != least[:-1]) | (at[1:] != at[:-1] + 1)
-        first = np.flatnonzero(new)
-        n_windows = np.diff(np.append(first, len(at)))
-        word, bucket = at[first], (mix(least[first]) % np.uint64(buckets)).astype(np.int64)
+        if len(hot):
+            far = hot[np.minimum(np.searchsorted(hot, key), len(hot) - 1)] == key
+            if far.any():
+                key[far] = window_hashes(w.hashes(P1), WINDOW, 21)[at[far]]
+        first, n_windows = runs_of(key, at)
+        word, bucket = at[first], (mix(key[first]) % np.uint64(buckets)).astype(np.int64)
         order = np.argsort(bucket, kind="stable")
         word, n_windows, self.bucket = word[order], n_windows[order], bucket[order]
         self.owner, self.n_windows = owner[word], n_windows.astype(np.uint32)
@@ -98,7 +120,29 @@ class SuperKmers:
         self.text = text[shift]
 
 
-def super_kmers(docs: DataFrame, buckets: int) -> DataFrame:
+def hot_minimisers(docs: DataFrame, buckets: int) -> np.ndarray:
+    """text → minimisers with more than HOT times a bucket's share of all windows (and some of above half of it), sorted."""
+    share = HOT / 2 / buckets
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for _, _, data, off in text_slices(batch, "text"):
+                w = Words(data, off)
+                at, least = minimisers(w, np.repeat(np.arange(len(off) - 1), np.diff(w.first)))
+                first, size = runs_of(least, at)
+                kinds, back = np.unique(least[first], return_inverse=True)
+                n = np.bincount(back, size, len(kinds)).astype(np.int64)
+                many = n >= share * len(at)
+                # the null row carries the slice's windows
+                yield pa.RecordBatch.from_pydict({"least": pa.array([None, *kinds[many].view(np.int64).tolist()], pa.int64()), "n": pa.array([len(at), *n[many].tolist()], pa.int64())})
+
+    counts = stored(docs.select("text").mapInArrow(run, "least long, n long").groupBy("least").agg(F.sum("n").alias("n")), "minimisers")
+    total = counts.filter("least is null").agg(F.coalesce(F.sum("n"), F.lit(0))).first()[0]
+    hot = counts.filter(F.col("least").isNotNull() & (F.col("n") >= share * total)).select("least").toPandas()["least"]
+    return np.sort(hot.to_numpy(np.int64).view(np.uint64))
+
+
+def super_kmers(docs: DataFrame, buckets: int, hot: np.ndarray = NONE) -> DataFrame:
     """doc_id, row, text → bucket, block: the bucket's share of a task's super-k-mers, compressed."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -118,7 +162,7 @@ def super_kmers(docs: DataFrame, buckets: int) -> DataFrame:
         for batch in batches:
             ids, own = (batch.column(c).to_numpy(zero_copy_only=False) for c in ("doc_id", "row"))
             for lo, hi, data, off in text_slices(batch, "text"):
-                k = SuperKmers(data, off, buckets)
+                k = SuperKmers(data, off, buckets, hot)
                 if len(k.bucket):
                     cut = np.concatenate(([0], np.flatnonzero(np.diff(k.bucket)) + 1, [len(k.bucket)])).tolist()
                     doc, row = ids[lo:hi][k.owner], own[lo:hi][k.owner]
@@ -234,7 +278,8 @@ def drop_repeats(docs: DataFrame, digest: bool = False) -> DataFrame:
     size = docs.agg(F.coalesce(F.sum(F.octet_length(text_of(docs))), F.lit(0))).first()[0]
     parts = max(int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions")), -(-size // PART_BYTES))
     rows = docs.select(F.coalesce(F.col("doc_id").cast("long"), F.lit(LAST)).alias("doc_id"), text_of(docs).alias("text"), F.xxhash64(text_of(docs)).alias("row"))
-    found = repeated_ranges(super_kmers(rows, BUCKETS_PER_PARTITION * parts), parts).withColumn("r", F.struct("start", "stop"))
+    buckets = BUCKETS_PER_PARTITION * parts
+    found = repeated_ranges(super_kmers(rows, buckets, hot_minimisers(rows, buckets)), parts).withColumn("r", F.struct("start", "stop"))
     found = stored(found.groupBy(F.col("doc_id").alias("__lm_id"), F.col("row").alias("__lm_row")).agg(F.collect_list("r").alias("__lm_cut")), "repeats")
     keep = [c for c in docs.columns if c not in ("n_words", "n_removed")]
     base = docs.select("doc_id", "text") if digest else docs.select(*keep)
