@@ -9,7 +9,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from livemono.llm.common import stored
+from livemono.llm.common import lean, stored
 
 #: Links that one task contracts in memory.
 LOCAL = 1_000_000
@@ -49,7 +49,7 @@ def components(links: DataFrame) -> DataFrame:
     """
     links = stored(links.filter("a <> b").select("a", "b"), "links")
     parts = max(1, -(-links.count() // LOCAL))
-    stars = stored(links.coalesce(parts).mapInArrow(_contract, "id long, component long"), "stars")
+    stars = stored(links.coalesce(parts).mapInArrow(lean(_contract), "id long, component long"), "stars")
     return stars if parts == 1 else _meet(stars)
 
 

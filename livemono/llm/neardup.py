@@ -45,7 +45,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from livemono.llm.common import stored, table, text_of
+from livemono.llm.common import lean, stored, table, text_of
 from livemono.llm.components import components, local_roots
 from livemono.llm.textkit import LOWER, Words, constants, mix, text_slices, window_hashes
 
@@ -108,7 +108,7 @@ def signatures(docs: DataFrame) -> DataFrame:
                     sig.append(signature(s).tobytes() if len(s) else None)
                 yield pa.RecordBatch.from_pydict({"doc_id": batch.column("doc_id")[lo:hi], "nameless": batch.column("nameless")[lo:hi], "n_shingles": pa.array(n, pa.int64()), "digest": pa.array(digest, pa.binary()), "sig": pa.array(sig, pa.binary())})
 
-    return keyed(docs).mapInArrow(run, "doc_id long, nameless boolean, n_shingles long, digest binary, sig binary")
+    return keyed(docs).mapInArrow(lean(run), "doc_id long, nameless boolean, n_shingles long, digest binary, sig binary")
 
 
 def keyed(docs: DataFrame) -> DataFrame:
@@ -155,7 +155,7 @@ def forest(reps: DataFrame) -> DataFrame:
                     columns = {f"k{i}": pa.array(region_keys(order, d)) for i, d in enumerate(DEPTHS)}
                     yield pa.RecordBatch.from_pydict({"rep": part.column("rep"), **columns, "tail": rows_of(tail), "sketch": sketch})
 
-    return reps.mapInArrow(run, "rep long, " + ", ".join(f"k{i} long" for i in range(len(DEPTHS))) + ", tail binary, sketch binary")
+    return reps.mapInArrow(lean(run), "rep long, " + ", ".join(f"k{i} long" for i in range(len(DEPTHS))) + ", tail binary, sketch binary")
 
 
 def regions(trees: DataFrame, limits: Limits) -> DataFrame:
@@ -273,7 +273,7 @@ def candidates(rows: DataFrame, limits: Limits) -> DataFrame:
 
     parts = int(rows.sparkSession.conf.get("spark.sql.shuffle.partitions"))
     dealt = rows.repartition(parts, "key").sortWithinPartitions("key", "tail", "rep")
-    found = dealt.mapInArrow(run, "kind int, a long, b long, agree long, wide boolean")
+    found = dealt.mapInArrow(lean(run), "kind int, a long, b long, agree long, wide boolean")
     return found.groupBy("kind", "a", "b").agg(F.max("agree").alias("agree"), F.min("wide").alias("wide"))
 
 
@@ -292,7 +292,7 @@ def packed_sets(docs: DataFrame) -> DataFrame:
                     items.append(s.astype("<u8").view(np.uint8).reshape(-1, 8)[:, :WIDE].tobytes())
                 yield pa.RecordBatch.from_pydict({"id": batch.column("doc_id")[lo:hi], "n": pa.array(n, pa.int64()), "items": pa.array(items, pa.binary())})
 
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), text_of(docs).alias("text")).mapInArrow(run, "id long, n long, items binary")
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), text_of(docs).alias("text")).mapInArrow(lean(run), "id long, n long, items binary")
 
 
 def wide(b: bytes) -> np.ndarray:
@@ -318,7 +318,7 @@ def confirmed(pairs: DataFrame, sets: DataFrame) -> DataFrame:
             yield batch.select(["a", "b"]).filter(pa.array(keep, pa.bool_()))
 
     sized = F.lit(100) * F.least("p", "q") >= F.lit(PERCENT) * F.greatest("p", "q")
-    return pairs.select("a", "b").join(left, "a").join(right, "b").filter(sized).select("a", "b", "x", "y").mapInArrow(run, "a long, b long")
+    return pairs.select("a", "b").join(left, "a").join(right, "b").filter(sized).select("a", "b", "x", "y").mapInArrow(lean(run), "a long, b long")
 
 
 def small(df: DataFrame, rows: int) -> DataFrame:
@@ -398,7 +398,7 @@ def lively(members: DataFrame) -> DataFrame:
             found = np.unique(np.concatenate((p[met.any(axis=1)], t[met.any(axis=0)])))
             yield pa.RecordBatch.from_pydict({"k0": pa.array(tile.column("k0").to_numpy()[found]), "rep": pa.array(rep[found])})
 
-    return in_order(members).mapInArrow(run, "k0 long, rep long").distinct()
+    return in_order(members).mapInArrow(lean(run), "k0 long, rep long").distinct()
 
 
 def intersections(x: list[np.ndarray], y: list[np.ndarray]) -> np.ndarray:
@@ -450,7 +450,7 @@ def linked(members: DataFrame) -> DataFrame:
                 ids, root = local_roots(rep[p[i]], rep[t[j]])
                 yield pa.RecordBatch.from_pydict({"a": pa.array(ids[ids != root]), "b": pa.array(root[ids != root])})
 
-    return in_order(members).mapInArrow(run, "a long, b long")
+    return in_order(members).mapInArrow(lean(run), "a long, b long")
 
 
 def join_wide(members: DataFrame, classes: DataFrame, docs: DataFrame, sets: DataFrame, where: DataFrame, limits: Limits) -> DataFrame:
@@ -463,7 +463,7 @@ def join_wide(members: DataFrame, classes: DataFrame, docs: DataFrame, sets: Dat
             if len(batch):
                 yield pa.RecordBatch.from_pydict({"rep": batch.column("rep"), "n": batch.column("n"), "sketch": rows_of(sketches(batch)[1])})
 
-    faces = faces.mapInArrow(run, "rep long, n long, sketch binary")
+    faces = faces.mapInArrow(lean(run), "rep long, n long, sketch binary")
     placed = stored(placed.join(faces, "rep"), "placed")
     dealt = tiles(placed, limits)
     live = None if dealt is None else stored(lively(dealt), "lively")

@@ -27,7 +27,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
 from livemono.llm.bpe import runs
-from livemono.llm.common import stored, table, text_of
+from livemono.llm.common import lean, stored, table, text_of
 from livemono.llm.tokens import TOKENIZER, fast_encoder, tokenizer_path
 
 CAPACITY, END_ID = 1024, 2
@@ -173,7 +173,7 @@ def cut_pieces(docs: DataFrame, capacity: int = CAPACITY, tokenizer: str = TOKEN
             yield pa.RecordBatch.from_pydict(columns)
 
     kinds = "doc_id long, piece int, start long, length long, ids_crc32 long, task long, rank long" + ", ids array<int>" * with_ids
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), text_of(docs).alias("text")).mapInArrow(run, kinds)
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), text_of(docs).alias("text")).mapInArrow(lean(run, encodes=True), kinds)
 
 
 def pack(docs: DataFrame, capacity: int = CAPACITY, tokenizer: str = TOKENIZER, end_id: int = END_ID, with_ids: bool = False) -> DataFrame:
@@ -197,7 +197,7 @@ def pack(docs: DataFrame, capacity: int = CAPACITY, tokenizer: str = TOKENIZER,
             yield pa.RecordBatch.from_pydict({**{c: batch.column(c) for c in keep}, "sequence_id": pa.array(to["seq"][i] + rank - to["from"][i]), "offset": pa.array(to["offset"][i])})
 
     kinds = ", ".join(f"{f.name} {f.dataType.simpleString()}" for f in ranked.schema if f.name != "rank")
-    return ranked.mapInArrow(run, kinds + ", sequence_id long, offset long")
+    return ranked.mapInArrow(lean(run, encodes=True), kinds + ", sequence_id long, offset long")
 
 
 def op9_pattern_packing(spark: SparkSession, sf_dir: str) -> DataFrame:

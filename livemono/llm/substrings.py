@@ -35,7 +35,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from livemono.llm.common import stored, table, text_of
+from livemono.llm.common import lean, stored, table, text_of
 from livemono.llm.textkit import P1, P2, Words, mix, text_slices, window_hashes
 
 WINDOW, MER = 13, 3
@@ -136,7 +136,7 @@ def hot_minimisers(docs: DataFrame, buckets: int) -> np.ndarray:
                 # the null row carries the slice's windows
                 yield pa.RecordBatch.from_pydict({"least": pa.array([None, *kinds[many].view(np.int64).tolist()], pa.int64()), "n": pa.array([len(at), *n[many].tolist()], pa.int64())})
 
-    counts = stored(docs.select("text").mapInArrow(run, "least long, n long").groupBy("least").agg(F.sum("n").alias("n")), "minimisers")
+    counts = stored(docs.select("text").mapInArrow(lean(run), "least long, n long").groupBy("least").agg(F.sum("n").alias("n")), "minimisers")
     total = counts.filter("least is null").agg(F.coalesce(F.sum("n"), F.lit(0))).first()[0]
     hot = counts.filter(F.col("least").isNotNull() & (F.col("n") >= share * total)).select("least").toPandas()["least"]
     return np.sort(hot.to_numpy(np.int64).view(np.uint64))
@@ -175,7 +175,7 @@ def super_kmers(docs: DataFrame, buckets: int, hot: np.ndarray = NONE) -> DataFr
         if held:
             yield send()
 
-    return docs.mapInArrow(run, "bucket long, block binary")
+    return docs.mapInArrow(lean(run), "bucket long, block binary")
 
 
 def windows_of(block: bytes) -> tuple[np.ndarray, ...]:
@@ -267,7 +267,7 @@ def repeated_ranges(blocks: DataFrame, parts: int) -> DataFrame:
                 n += len(held[-1][0])
         yield from (ranges(*x) for x in runs.add(held, True))
 
-    return blocks.repartition(parts, "bucket").sortWithinPartitions("bucket").mapInArrow(run, "doc_id long, row long, start long, stop long")
+    return blocks.repartition(parts, "bucket").sortWithinPartitions("bucket").mapInArrow(lean(run), "doc_id long, row long, start long, stop long")
 
 
 def drop_repeats(docs: DataFrame, digest: bool = False) -> DataFrame:
@@ -315,7 +315,7 @@ def drop_repeats(docs: DataFrame, digest: bool = False) -> DataFrame:
     kinds = "doc_id long, n_words long, n_removed long, kept_sha256 string" if digest else ", ".join([*(f"`{f.name}` {f.dataType.simpleString()}" for f in both.schema.fields[: len(names)]), "n_words long, n_removed long"])
     if digest:
         both = both.withColumn("doc_id", F.col("doc_id").cast("long"))
-    return both.mapInArrow(run, kinds)
+    return both.mapInArrow(lean(run), kinds)
 
 
 def op2_super_kmers(spark: SparkSession, sf_dir: str) -> DataFrame:
