@@ -2,8 +2,9 @@
 
 A window is WINDOW consecutive words of one text. Its minimiser is the least hash of the runs
 of MER words in it. Consecutive windows that share a minimiser form one super-k-mer: its words
-travel once, as one packed string, to the minimiser's bucket, where equal windows must meet.
-Super-k-mers of a task go out per bucket in compressed blocks. In a bucket all windows are
+travel once, as one packed string, to the minimiser's bucket, where equal windows must meet; of one
+with a single window only the hash travels, which is smaller. Super-k-mers of a task go out per bucket
+in blocks: numbers by their byte places and words are compressed apart. In a bucket all windows are
 sorted by 128 bits of hash; a window also found in a text with a smaller doc_id is removed.
 
 Buckets follow from the bytes of all texts, so a bucket stays the same size however large the
@@ -27,8 +28,7 @@ from __future__ import annotations
 
 import hashlib
 import struct
-from collections import defaultdict
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -41,6 +41,8 @@ from livemono.llm.textkit import P1, P2, Words, mix, text_slices, window_hashes
 WINDOW, MER = 13, 3
 #: Bytes of text whose super-k-mers are gathered before they are sent.
 GATHER = 32 << 20
+#: Bytes of blocks sent at once, and zstandard's level for them.
+SEND, LEVEL = 4 << 20, 5
 #: Windows of a bucket sorted at once.
 FOLD = 1_000_000
 #: Bytes of text for which there is a partition of buckets, at least; and buckets of a partition.
@@ -50,6 +52,8 @@ BUCKETS_PER_PARTITION = 2
 HOT = 8
 LAST = (1 << 63) - 1
 NONE = np.zeros(0, np.uint64)
+#: Powers and seed of a window's two hashes.
+HASHES = ((P1, 21), (P2, 22))
 
 
 def joined(data: np.ndarray, start: np.ndarray, end: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -92,7 +96,8 @@ def runs_of(key: np.ndarray, at: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
 class SuperKmers:
     """Super-k-mers of one run of texts: bucket, text number, first word, windows; and their packed strings, in bucket order.
 
-    hot: minimisers, sorted, whose windows go by their own hashes."""
+    one: both hashes of the windows of those that have a single one, and whose string is empty. hot: minimisers, sorted, whose
+    windows go by their own hashes."""
 
     def __init__(self, data: np.ndarray, off: np.ndarray, buckets: int, hot: np.ndarray = NONE):
         w = Words(data, off)
@@ -104,21 +109,45 @@ class SuperKmers:
         if len(hot):
             far = hot[np.minimum(np.searchsorted(hot, key), len(hot) - 1)] == key
             if far.any():
-                key[far] = window_hashes(w.hashes(P1), WINDOW, 21)[at[far]]
+                key[far] = window_hashes(w.hashes(HASHES[0][0]), WINDOW, HASHES[0][1])[at[far]]
         first, n_windows = runs_of(key, at)
         word, bucket = at[first], (mix(key[first]) % np.uint64(buckets)).astype(np.int64)
         order = np.argsort(bucket, kind="stable")
         word, n_windows, self.bucket = word[order], n_windows[order], bucket[order]
         self.owner, self.n_windows = owner[word], n_windows.astype(np.uint32)
         self.pos = (word - w.first[self.owner]).astype(np.uint32)
+        single = n_windows == 1
+        self.one = np.stack([window_hashes(w.hashes(p), WINDOW, seed)[word[single]] for p, seed in HASHES], 1)
+        self.ones = np.concatenate(([0], np.cumsum(single)))
         text, at = joined(data, w.start, w.end)
         lo, hi = at[word], at[word + n_windows + WINDOW - 1]
-        size = hi - lo
+        size = np.where(single, 0, hi - lo)
         self.off = np.concatenate(([0], np.cumsum(size)))
         shift = np.repeat(lo - self.off[:-1], size)
         shift += np.arange(self.off[-1])
         self.text = text[shift]
 
+    def part(self, a: int, b: int) -> tuple[np.ndarray, ...]:
+        """Text number, first word, windows, string and hashes of the super-k-mers from a to b."""
+        return self.owner[a:b], self.pos[a:b], self.n_windows[a:b], self.text[self.off[a] : self.off[b]], self.one[self.ones[a] : self.ones[b]]
+
+
+def places(x: np.ndarray) -> bytes:
+    """Numbers as bytes: the first byte of each, then the second of each, and so on."""
+    return np.ascontiguousarray(x.view(np.uint8).reshape(len(x), -1).T).tobytes()
+
+
+def numbers(raw: bytes, kind: str, n: int, at: int) -> np.ndarray:
+    """The n numbers whose `places` begin at a byte of raw."""
+    size = np.dtype(kind).itemsize
+    return np.ascontiguousarray(np.frombuffer(raw, np.uint8, n * size, at).reshape(size, n).T).view(kind).reshape(n)
+
+
+def block_of(press: Callable[[bytes], bytes], doc: np.ndarray, row: np.ndarray, pos: np.ndarray, n: np.ndarray, text: np.ndarray, one: np.ndarray) -> bytes:
+    """A bucket's super-k-mers as bytes; doc_ids, which mostly rise, as their steps."""
+    head = press(places(np.diff(doc.astype("<i8"), prepend=np.int64(0))) + row.astype("<i8").tobytes() + places(pos.astype("<u4")) + places(n.astype("<u4")))
+    return struct.pack("<QQ", len(doc), len(head)) + head + one.astype("<u8").tobytes() + press(text.tobytes())
+
 
 def hot_minimisers(docs: DataFrame, buckets: int) -> np.ndarray:
     """text → minimisers with more than HOT times a bucket's share of all windows (and some of above half of it), sorted."""
@@ -148,48 +177,61 @@ def super_kmers(docs: DataFrame, buckets: int, hot: np.ndarray = NONE) -> DataFr
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         import zstandard
 
-        held: dict[int, list[tuple[np.ndarray, ...]]] = defaultdict(list)
-        pressed, seen = zstandard.ZstdCompressor(level=1), 0
-
-        def send() -> pa.RecordBatch:
-            names, blocks = sorted(held), []
-            for b in names:
-                doc, row, pos, n, text = (np.concatenate(x) for x in zip(*held[b], strict=True))
-                blocks.append(pressed.compress(struct.pack("<Q", len(doc)) + doc.astype("<i8").tobytes() + row.astype("<i8").tobytes() + pos.tobytes() + n.tobytes() + text.tobytes()))
+        held: list[tuple[SuperKmers, np.ndarray, np.ndarray]] = []
+        press, seen = zstandard.ZstdCompressor(level=LEVEL).compress, 0
+
+        def send() -> Iterator[pa.RecordBatch]:
+            names = np.unique(np.concatenate([k.bucket for k, _, _ in held]))
+            edges = [(np.searchsorted(k.bucket, names).tolist(), np.searchsorted(k.bucket, names, "right").tolist()) for k, _, _ in held]
+            own, blocks, size = [], [], 0
+            for i, b in enumerate(names.tolist()):
+                parts = []
+                for (k, doc, row), (first, end) in zip(held, edges, strict=True):
+                    if first[i] < end[i]:
+                        owner, *rest = k.part(first[i], end[i])
+                        parts.append((doc[owner], row[owner], *rest))
+                own.append(b)
+                blocks.append(block_of(press, *(np.concatenate(x) for x in zip(*parts, strict=True))))
+                size += len(blocks[-1])
+                if size >= SEND or i == len(names) - 1:
+                    yield pa.RecordBatch.from_pydict({"bucket": pa.array(own, pa.int64()), "block": pa.array(blocks, pa.binary())})
+                    own, blocks, size = [], [], 0
             held.clear()
-            return pa.RecordBatch.from_pydict({"bucket": pa.array(names, pa.int64()), "block": pa.array(blocks, pa.binary())})
 
         for batch in batches:
-            ids, own = (batch.column(c).to_numpy(zero_copy_only=False) for c in ("doc_id", "row"))
+            ids, rows = (batch.column(c).to_numpy(zero_copy_only=False) for c in ("doc_id", "row"))
             for lo, hi, data, off in text_slices(batch, "text"):
                 k = SuperKmers(data, off, buckets, hot)
                 if len(k.bucket):
-                    cut = np.concatenate(([0], np.flatnonzero(np.diff(k.bucket)) + 1, [len(k.bucket)])).tolist()
-                    doc, row = ids[lo:hi][k.owner], own[lo:hi][k.owner]
-                    for a, b in zip(cut[:-1], cut[1:], strict=True):
-                        held[int(k.bucket[a])].append((doc[a:b], row[a:b], k.pos[a:b], k.n_windows[a:b], k.text[k.off[a] : k.off[b]].copy()))
+                    held.append((k, ids[lo:hi].copy(), rows[lo:hi].copy()))
                 seen += len(data)
-                if seen >= GATHER:
-                    yield send()
+                if seen >= GATHER and held:
+                    yield from send()
                     seen = 0
         if held:
-            yield send()
+            yield from send()
 
     return docs.mapInArrow(lean(run), "bucket long, block binary")
 
 
-def windows_of(block: bytes) -> tuple[np.ndarray, ...]:
+def windows_of(opened: Callable[[bytes], bytes], block: bytes) -> tuple[np.ndarray, ...]:
     """Two hashes, doc, first word and row of every window of a block."""
-    (k,) = struct.unpack_from("<Q", block)
-    doc, row = np.frombuffer(block, "<i8", k, 8), np.frombuffer(block, "<i8", k, 8 + 8 * k)
-    pos, n = np.frombuffer(block, "<u4", k, 8 + 16 * k), np.frombuffer(block, "<u4", k, 8 + 20 * k)
-    text = np.frombuffer(block, np.uint8, offset=8 + 24 * k)
+    k, size = struct.unpack_from("<QQ", block)
+    head = opened(block[16 : 16 + size])
+    doc, row = np.cumsum(numbers(head, "<i8", k, 0)), np.frombuffer(head, "<i8", k, 8 * k)
+    pos, n = numbers(head, "<u4", k, 16 * k), numbers(head, "<u4", k, 20 * k)
+    single = n == 1
+    one = np.frombuffer(block, "<u8", 2 * int(single.sum()), 16 + size).reshape(-1, 2)
+    text = np.frombuffer(opened(block[16 + size + one.nbytes :]), np.uint8)
+    order = np.concatenate((np.flatnonzero(~single), np.flatnonzero(single)))
+    doc, row, pos, n = doc[order], row[order], pos[order], n[order]
+    many = n[: len(n) - len(one)]
     w = Words(text, np.array([0, len(text)]))
-    words = n.astype(np.int64) + WINDOW - 1
+    words = many.astype(np.int64) + WINDOW - 1
     begin = np.cumsum(words) - words
     within = np.arange(int(n.sum())) - np.repeat(np.cumsum(n, dtype=np.int64) - n, n)
-    at = np.repeat(begin, n) + within
-    h = [window_hashes(w.hashes(p), WINDOW, seed)[at] for p, seed in ((P1, 21), (P2, 22))]
+    at = np.repeat(begin, many) + within[: int(many.sum())]
+    h = [np.concatenate((window_hashes(w.hashes(p), WINDOW, seed)[at], one[:, j])) for j, (p, seed) in enumerate(HASHES)]
     return h[0], h[1], np.repeat(doc, n), np.repeat(pos, n).astype(np.int64) + within, np.repeat(row, n)
 
 
@@ -254,7 +296,7 @@ def repeated_ranges(blocks: DataFrame, parts: int) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         import zstandard
 
-        opened, bucket, runs, held, n = zstandard.ZstdDecompressor(), None, Runs(), [], 0
+        opened, bucket, runs, held, n = zstandard.ZstdDecompressor().decompress, None, Runs(), [], 0
         for batch in batches:
             for b, block in zip(batch.column("bucket").to_pylist(), batch.column("block"), strict=True):
                 if held and (b != bucket or n >= FOLD):
@@ -263,7 +305,7 @@ def repeated_ranges(blocks: DataFrame, parts: int) -> DataFrame:
                 if b != bucket:
                     yield from (ranges(*x) for x in runs.add([], True))
                     bucket, runs = b, Runs()
-                held.append(windows_of(opened.decompress(block.as_py())))
+                held.append(windows_of(opened, block.as_py()))
                 n += len(held[-1][0])
         yield from (ranges(*x) for x in runs.add(held, True))
 
