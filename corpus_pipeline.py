@@ -6,6 +6,9 @@ the last return the columns of documents, with text and n_chars as the stage lea
 
 from __future__ import annotations
 
+import functools
+from collections.abc import Callable
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -14,6 +17,22 @@ from livemono.llm.common import stored, table
 
 #: SQL cannot express the classifier, the forest or the fitted plan; the tests hold the stages against brute force.
 ORACLE_SQL = None
+#: Rows of documents that a task hands to Python at once, at most. A batch is held several times over outside the executor's
+#: heap and once in the worker, and memory grown for one stage stays for those that follow.
+BATCH_ROWS = 1000
+
+
+def short_batches(stage: Callable[..., DataFrame]) -> Callable[..., DataFrame]:
+    """stage, in a session whose batches have at most BATCH_ROWS rows; results do not depend on it."""
+
+    @functools.wraps(stage)
+    def run(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+        name = "spark.sql.execution.arrow.maxRecordsPerBatch"
+        if not 0 < int(spark.conf.get(name)) <= BATCH_ROWS:
+            spark.conf.set(name, BATCH_ROWS)
+        return stage(spark, docs, sf_dir)
+
+    return run
 
 
 def _as_documents(out: DataFrame, docs: DataFrame) -> DataFrame:
@@ -22,6 +41,7 @@ def _as_documents(out: DataFrame, docs: DataFrame) -> DataFrame:
     return out.select(*docs.columns)
 
 
+@short_batches
 def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents that the classifier marks toxic go."""
     model = toxicity.fit(docs, table(spark, sf_dir, "labels"))
@@ -29,11 +49,13 @@ def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     return marked.filter("__lm_predicted = 0").select(*docs.columns)
 
 
+@short_batches
 def drop_boilerplate(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Lines that too many documents of a source share go; every document stays."""
     return _as_documents(linededup.drop_boilerplate_lines(docs), docs)
 
 
+@short_batches
 def drop_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Of each group of near duplicates the document with the least doc_id stays."""
     keyed = docs.withColumn("__lm_key", neardup.row_key(docs))
@@ -42,11 +64,13 @@ def drop_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> D
     return keyed.join(gone, "__lm_key", "left_anti").select(*docs.columns)
 
 
+@short_batches
 def drop_repeated_passages(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Words that an earlier document's windows hold go; every document stays, with what is left."""
     return _as_documents(substrings.drop_repeats(docs), docs)
 
 
+@short_batches
 def pack_sequences(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Pieces of all documents, placed in sequences."""
     return packing.pack(docs)

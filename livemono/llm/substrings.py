@@ -39,8 +39,8 @@ from livemono.llm.common import lean, stored, table, text_of
 from livemono.llm.textkit import P1, P2, Words, mix, text_slices, window_hashes
 
 WINDOW, MER = 13, 3
-#: Bytes of text whose super-k-mers are gathered before they are sent.
-GATHER = 32 << 20
+#: Bytes of super-k-mers that are gathered before they are sent: 33 MB of text, or 8 MB where all windows travel alone.
+GATHER = 60 << 20
 #: Bytes of blocks sent at once, and zstandard's level for them.
 SEND, LEVEL = 4 << 20, 5
 #: Windows of a bucket sorted at once.
@@ -94,42 +94,46 @@ def runs_of(key: np.ndarray, at: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
 
 
 class SuperKmers:
-    """Super-k-mers of one run of texts: bucket, text number, first word, windows; and their packed strings, in bucket order.
+    """Super-k-mers of one run of texts, in bucket order: bucket, text number, first word, windows, and the bytes of `text`, the
+    run's words, that each spans. Neighbours overlap by WINDOW - 1 words, so strings are cut out of `text` only when they are sent.
 
     one: both hashes of the windows of those that have a single one, and whose string is empty. hot: minimisers, sorted, whose
     windows go by their own hashes."""
 
     def __init__(self, data: np.ndarray, off: np.ndarray, buckets: int, hot: np.ndarray = NONE):
         w = Words(data, off)
-        owner = np.repeat(np.arange(len(off) - 1), np.diff(w.first))
+        owner = np.repeat(np.arange(len(off) - 1, dtype=np.uint32), np.diff(w.first))
         at, key = minimisers(w, owner)
         if not len(at):
-            self.bucket = np.zeros(0, np.int64)
+            self.bucket = np.zeros(0, np.int32)
             return
         if len(hot):
             far = hot[np.minimum(np.searchsorted(hot, key), len(hot) - 1)] == key
             if far.any():
                 key[far] = window_hashes(w.hashes(HASHES[0][0]), WINDOW, HASHES[0][1])[at[far]]
         first, n_windows = runs_of(key, at)
-        word, bucket = at[first], (mix(key[first]) % np.uint64(buckets)).astype(np.int64)
+        word, bucket = at[first], (mix(key[first]) % np.uint64(buckets)).astype(np.int32)
+        del at, key
         order = np.argsort(bucket, kind="stable")
         word, n_windows, self.bucket = word[order], n_windows[order], bucket[order]
         self.owner, self.n_windows = owner[word], n_windows.astype(np.uint32)
         self.pos = (word - w.first[self.owner]).astype(np.uint32)
         single = n_windows == 1
         self.one = np.stack([window_hashes(w.hashes(p), WINDOW, seed)[word[single]] for p, seed in HASHES], 1)
-        self.ones = np.concatenate(([0], np.cumsum(single)))
-        text, at = joined(data, w.start, w.end)
-        lo, hi = at[word], at[word + n_windows + WINDOW - 1]
-        size = np.where(single, 0, hi - lo)
-        self.off = np.concatenate(([0], np.cumsum(size)))
-        shift = np.repeat(lo - self.off[:-1], size)
-        shift += np.arange(self.off[-1])
-        self.text = text[shift]
+        self.ones = np.concatenate(([0], np.cumsum(single))).astype(np.uint32)
+        self.text, at = joined(data, w.start, w.end)
+        kind = np.min_scalar_type(len(self.text))
+        self.lo, self.hi = at[word].astype(kind), at[np.where(single, word, word + n_windows + WINDOW - 1)].astype(kind)
 
     def part(self, a: int, b: int) -> tuple[np.ndarray, ...]:
         """Text number, first word, windows, string and hashes of the super-k-mers from a to b."""
-        return self.owner[a:b], self.pos[a:b], self.n_windows[a:b], self.text[self.off[a] : self.off[b]], self.one[self.ones[a] : self.ones[b]]
+        text = memoryview(self.text)
+        cut = b"".join([text[lo:hi] for lo, hi in zip(self.lo[a:b].tolist(), self.hi[a:b].tolist(), strict=True)])
+        return self.owner[a:b], self.pos[a:b], self.n_windows[a:b], np.frombuffer(cut, np.uint8), self.one[self.ones[a] : self.ones[b]]
+
+    def nbytes(self) -> int:
+        """Bytes held until they are sent."""
+        return sum(x.nbytes for x in vars(self).values())
 
 
 def places(x: np.ndarray) -> bytes:
@@ -204,8 +208,8 @@ def super_kmers(docs: DataFrame, buckets: int, hot: np.ndarray = NONE) -> DataFr
                 k = SuperKmers(data, off, buckets, hot)
                 if len(k.bucket):
                     held.append((k, ids[lo:hi].copy(), rows[lo:hi].copy()))
-                seen += len(data)
-                if seen >= GATHER and held:
+                    seen += k.nbytes()
+                if seen >= GATHER:
                     yield from send()
                     seen = 0
         if held:
